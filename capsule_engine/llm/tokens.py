@@ -10,9 +10,23 @@ from __future__ import annotations
 import os
 import re
 
+import numpy as np
+
 #: str.split() also splits at these; the tokenizer doesn't take them for white space.
 _SEPARATORS = re.compile("[\x1c-\x1f]")
-CACHE_WORDS = 300_000
+CACHE_WORDS = 500_000
+#: Runs of letters that neither composition nor lower-casing changes in length or turns into anything else.
+_PLAIN = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
+_JOINED = 256
+
+
+class _Kept(dict):
+    """The worker's words; those of the current block that didn't fit are looked up beside them."""
+
+    extra: dict[str, bytes] = {}
+
+    def __missing__(self, word: str) -> bytes:
+        return self.extra[word]
 
 
 def default_tokenizer() -> str:
@@ -31,7 +45,8 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.kept: dict[str, bytes] = {}
+        self.kept = _Kept()
+        self.ends: "np.ndarray | None" = None
 
     @classmethod
     def of(cls, path: str) -> "WordEncoder":
@@ -40,26 +55,43 @@ class WordEncoder:
         return cls._instances[path]
 
     def _encode(self, words: list[str]) -> list[bytes]:
-        import numpy as np
-
         return [np.array(e.ids, dtype="<u4").tobytes() for e in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
 
+    def _encode_plain(self, words: list[str]) -> list[bytes]:
+        """Words of plain letters, many in one text: each ends with the only id of its own whose piece ends a word."""
+        if self.ends is None:
+            vocab = self.tokenizer.get_vocab(with_added_tokens=True)
+            self.ends = np.zeros(max(vocab.values()) + 1, bool)
+            self.ends[[i for piece, i in vocab.items() if piece.endswith("</w>")]] = True
+        out: list[bytes] = []
+        chunks = [words[i : i + _JOINED] for i in range(0, len(words), _JOINED)]
+        for chunk, e in zip(chunks, self.tokenizer.encode_batch_fast([" ".join(c) for c in chunks], add_special_tokens=False)):
+            ids = np.array(e.ids, dtype="<u4")
+            stops = np.flatnonzero(self.ends[ids]) + 1
+            if stops.size != len(chunk) or (ids.size and stops[-1] != ids.size):
+                out += self._encode(chunk)
+                continue
+            raw, at = ids.tobytes(), 0
+            for stop in (stops * 4).tolist():
+                out.append(raw[at:stop])
+                at = stop
+        return out
+
     def _learn(self, words: set[str], known: dict[str, bytes]) -> None:
-        """Adds the ids of words to known. An ASCII word is looked up in lower case, and without its last . or ,"""
+        """Adds the ids of words to known. A word of plain letters is encoded in lower case, and without its last . or ,"""
         form: dict[str, tuple[str, str]] = {}
         for w in words:
             stem, tail = (w[:-1], w[-1]) if w[-1] in ".," else (w, "")
-            if stem.isalpha():
-                form[w] = (stem.lower() if stem.isascii() else stem, tail)
-            else:
-                form[w] = (w, "")
-        lookup = known if known is not self.kept else {}
+            form[w] = (stem.lower(), tail) if _PLAIN.fullmatch(stem) else (w, "")
+        kept = self.kept
         wanted = {s for s, _ in form.values()} | {t for _, t in form.values() if t}
-        new = [s for s in wanted if s not in self.kept and s not in lookup]
-        got = dict(zip(new, self._encode(new)))
-        get = lambda s: got.get(s) or self.kept.get(s) or lookup.get(s, b"")
+        got = {s: kept[s] for s in wanted if dict.__contains__(kept, s)}
+        plain = [s for s in wanted if s not in got and _PLAIN.fullmatch(s)]
+        odd = [s for s in wanted if s not in got and not _PLAIN.fullmatch(s)]
+        got.update(zip(plain, self._encode_plain(plain)))
+        got.update(zip(odd, self._encode(odd)))
         for w, (stem, tail) in form.items():
-            known[w] = get(stem) + (get(tail) if tail else b"")
+            known[w] = got[stem] + got[tail] if tail else got[stem]
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
         known = self.kept
@@ -68,25 +100,15 @@ class WordEncoder:
         for words in split:
             if words:
                 missing.update(words)
-        missing = {w for w in missing if w not in known}
-        extra: dict[str, bytes] = {}
+        missing = {w for w in missing if not dict.__contains__(known, w)}
+        known.extra = {}
         if missing:
-            if len(known) + len(missing) <= CACHE_WORDS:
-                self._learn(missing, known)
-            else:
-                self._learn(missing, extra)
-        out = []
-        for text, words in zip(texts, split):
-            if words is None:
-                out.append(self._encode([text])[0])
-            elif not extra:
-                out.append(b"".join(map(known.__getitem__, words)))
-            else:
-                out.append(b"".join([known[w] if w in known else extra[w] for w in words]))
-        return out
+            self._learn(missing, known if len(known) + len(missing) <= CACHE_WORDS else known.extra)
+        get = known.__getitem__
+        return [self._encode([text])[0] if words is None else b"".join(map(get, words)) for text, words in zip(texts, split)]
 
 
-def encoded_batches(batches, path: str, chars: int = 4_000_000):
+def encoded_batches(batches, path: str, chars: int = 8_000_000):
     """(ids of rows, encoded texts) for Arrow batches of (doc_id, text), in blocks of about so many characters."""
     encoder = WordEncoder.of(path)
     for batch in batches:
