@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, packing, simhash, token_files
+from . import chroma, glob_urls, mixing, multi_index, packing, rank_language, simhash, template_html, token_files, toxicity
 from ._common import table
 
 
@@ -26,7 +26,53 @@ def op4_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", simhash.as_hex(F.col("fp")).alias("fingerprint"), "component_id")
 
 
-QUERIES = {f.__name__: f for f in (op1_nnls_packing, op2_pareto_mixing, op3_token_files, op4_simhash_pigeonring)}
+def op5_chroma_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The vectors of `embeddings`, rendered as recordings of 64 tones, are the media column."""
+    prints = chroma.fingerprints(table(spark, sf_dir, "embeddings"), "vec_id", "embedding", chroma.render)
+    return chroma.align(prints)
+
+
+def op6_template_html(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return template_html.extract(table(spark, sf_dir, "pages"))
+
+
+def op7_rank_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    held_out = rank_language.id_remainder(F.col("doc_id"), 3) == 1
+    profiles = rank_language.learn(docs, ~held_out)
+    return rank_language.identify(docs, profiles).select("doc_id", held_out.alias("held_out"), "lang_pred", "score")
+
+
+def op8_glob_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return glob_urls.judge(table(spark, sf_dir, "pages"))
+
+
+def op9_subword_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    texts, marks = toxicity.training_rows(docs, table(spark, sf_dir, "labels"), rank_language.id_remainder(F.col("l_id"), 5) != 0)
+    scored = toxicity.score(docs, toxicity.fit(texts, marks))
+    return scored.select("doc_id", (rank_language.id_remainder(F.col("doc_id"), 5) == 0).alias("held_out"), "score", "predicted")
+
+
+def op10_multi_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return multi_index.search(table(spark, sf_dir, "embeddings"))
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_nnls_packing,
+        op2_pareto_mixing,
+        op3_token_files,
+        op4_simhash_pigeonring,
+        op5_chroma_fingerprints,
+        op6_template_html,
+        op7_rank_language,
+        op8_glob_urls,
+        op9_subword_toxicity,
+        op10_multi_index,
+    )
+}
 
 _MIX_SQL = r"""
 WITH d AS (
@@ -63,4 +109,23 @@ SELECT doc_id, size, source_size, target,
 FROM c
 """
 
-ORACLE_SQL = {"op2_pareto_mixing": _MIX_SQL}
+_URL_SQL = r"""
+WITH u AS (
+  SELECT page_id, CASE WHEN strpos(coalesce(url, ''), '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages
+), c AS (
+  SELECT page_id, regexp_extract(rest, '^[^?#]*') AS rest FROM u
+), p AS (
+  SELECT page_id, translate(regexp_extract(rest, '^[^/]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+    CASE WHEN strpos(rest, '/') > 0 THEN substr(rest, strpos(rest, '/')) ELSE '' END AS path FROM c
+), r AS (
+  SELECT * FROM (VALUES ('block', 'net', '/'), ('allow', 'example.net', '/en/'), ('block', 'example.com', '/de/'), ('allow', 'org', '/fr/')) v(act, rhost, rpath)
+), m AS (
+  SELECT page_id, host, path, (SELECT r.rhost || r.rpath FROM r WHERE ('.' || host) LIKE ('%.' || r.rhost) AND starts_with(path, r.rpath) ORDER BY length(r.rhost || r.rpath) DESC LIMIT 1) AS rule FROM p
+)
+SELECT page_id, host, path, rule, CASE WHEN rule IS NOT NULL THEN (SELECT act FROM r WHERE r.rhost || r.rpath = rule)
+  WHEN ('.' || host || path) LIKE '%.ads-track.%' OR ('.' || host || path) LIKE '%.free-bets.%' OR ('.' || host || path) LIKE '%.casino%' OR ('.' || host || path) LIKE '%.doubleclick.%' THEN 'block'
+  ELSE 'allow' END AS verdict
+FROM m
+"""
+
+ORACLE_SQL = {"op2_pareto_mixing": _MIX_SQL, "op8_glob_urls": _URL_SQL}

@@ -14,19 +14,23 @@ import numpy as np
 
 #: str.split() also splits at these; the tokenizer doesn't take them for white space.
 _SEPARATORS = re.compile("[\x1c-\x1f]")
-CACHE_WORDS = 500_000
+CACHE_WORDS = 600_000
 #: Runs of letters that neither composition nor lower-casing changes in length or turns into anything else.
 _PLAIN = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
 _JOINED = 256
 
 
 class _Kept(dict):
-    """The worker's words; those of the current block that didn't fit are looked up beside them."""
+    """The worker's words. One that isn't there gets an empty buffer, to be filled once the block's new words are encoded."""
 
-    extra: dict[str, bytes] = {}
+    def __init__(self):
+        self.new: dict[str, bytearray] = {}
 
-    def __missing__(self, word: str) -> bytes:
-        return self.extra[word]
+    def __missing__(self, word: str) -> bytearray:
+        held = self.new.get(word)
+        if held is None:
+            held = self.new[word] = bytearray()
+        return held
 
 
 def default_tokenizer() -> str:
@@ -77,35 +81,34 @@ class WordEncoder:
                 at = stop
         return out
 
-    def _learn(self, words: set[str], known: dict[str, bytes]) -> None:
-        """Adds the ids of words to known. A word of plain letters is encoded in lower case, and without its last . or ,"""
+    def _learn(self, new: dict[str, bytearray]) -> None:
+        """Fills the buffers of new words. A word of plain letters is encoded in lower case, and without its last . or ,"""
+        kept = self.kept
+        known = kept.keys()
         form: dict[str, tuple[str, str]] = {}
-        for w in words:
+        for w in new:
             stem, tail = (w[:-1], w[-1]) if w[-1] in ".," else (w, "")
             form[w] = (stem.lower(), tail) if _PLAIN.fullmatch(stem) else (w, "")
-        kept = self.kept
         wanted = {s for s, _ in form.values()} | {t for _, t in form.values() if t}
-        got = {s: kept[s] for s in wanted if dict.__contains__(kept, s)}
-        plain = [s for s in wanted if s not in got and _PLAIN.fullmatch(s)]
-        odd = [s for s in wanted if s not in got and not _PLAIN.fullmatch(s)]
+        got = {s: kept[s] for s in wanted & known}
+        plain, odd = [], []
+        for s in wanted - known:
+            (plain if _PLAIN.fullmatch(s) else odd).append(s)
         got.update(zip(plain, self._encode_plain(plain)))
         got.update(zip(odd, self._encode(odd)))
         for w, (stem, tail) in form.items():
-            known[w] = got[stem] + got[tail] if tail else got[stem]
+            new[w] += got[stem] + got[tail] if tail else got[stem]
+        if len(kept) + len(new) <= CACHE_WORDS:
+            kept.update((w, bytes(x)) for w, x in new.items())
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
         known = self.kept
-        split = [None if _SEPARATORS.search(t) else t.split() for t in texts]
-        missing: set[str] = set()
-        for words in split:
-            if words:
-                missing.update(words)
-        missing = {w for w in missing if not dict.__contains__(known, w)}
-        known.extra = {}
-        if missing:
-            self._learn(missing, known if len(known) + len(missing) <= CACHE_WORDS else known.extra)
+        known.new = {}
         get = known.__getitem__
-        return [self._encode([text])[0] if words is None else b"".join(map(get, words)) for text, words in zip(texts, split)]
+        parts = [None if _SEPARATORS.search(t) else list(map(get, t.split())) for t in texts]
+        if known.new:
+            self._learn(known.new)
+        return [self._encode([text])[0] if words is None else b"".join(words) for text, words in zip(texts, parts)]
 
 
 def encoded_batches(batches, path: str, chars: int = 8_000_000):

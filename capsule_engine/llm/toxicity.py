@@ -8,6 +8,7 @@ together by gradient steps in numpy. A misspelt word shares n-grams with the wor
 from __future__ import annotations
 
 import re
+import uuid
 from dataclasses import dataclass
 from zlib import crc32
 
@@ -83,7 +84,7 @@ def _segments(texts: list[str], labels: np.ndarray, window: int):
     return bags, np.array(owner)
 
 
-def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int = 4, window: int = 64, epochs: int = 40, rate: float = 0.1, decay: float = 1e-4, least: float = 3.0, seed: int = 5) -> Model:
+def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int = 4, window: int = 64, epochs: int = 100, rate: float = 0.1, decay: float = 1e-4, least: float = 2.5, seed: int = 5) -> Model:
     """Joint training of table and softmax with adaptive gradient steps over all windows.
 
     A window is averaged over `window` places, empty ones included, so that a few words stay a few words. A label holds
@@ -174,13 +175,15 @@ def training_rows(docs: DataFrame, labels: DataFrame, train: Column, sample: int
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, score, predicted for every row; null and empty texts get the prior's score."""
     held = docs.sparkSession.sparkContext.broadcast((model.buckets, model.lean, model.bias, model.window))  # buckets entries
+    name = uuid.uuid4().hex
 
     def run(batches):
-        own = _MODELS.get("m")
-        if own is None or own[0] != held.id:
-            own = _MODELS["m"] = (held.id, Model(*held.value))
+        if name not in _MODELS:
+            _MODELS.clear()
+            _MODELS[name] = Model(*held.value)  # with its known words, for all tasks of the worker
+        own = _MODELS[name]
         for batch in batches:
-            got = np.array([own[1].score(x.as_py()) for x in batch.column(1)], float)
+            got = np.array([own.score(x.as_py()) for x in batch.column(1)], float)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(got), pa.array((got >= 0.5).astype(np.int32))], ["doc_id", "score", "predicted"])
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, "doc_id long, score double, predicted int")
