@@ -48,69 +48,103 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = (1, 2, 3), cap:
     return shared.withColumn("found", level).select("source", "source_size", F.when(F.col("found").isNull(), F.lit(cap) * F.col("source_size")).otherwise(F.col("found") * F.col("weight")).alias("target"))
 
 
-def mix(docs: DataFrame, seed: int = 17, weights: tuple[int, ...] = (1, 2, 3), cap: float = 3.0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weight: Column | None = None) -> DataFrame:
-    """One row per document: doc_id, source, size, source_size, target, copies, taken (= copies * size).
+def _marked(docs: DataFrame, id_col: str, text_col: str, source_col: str, weight: Column | None) -> DataFrame:
+    """docs with the four columns that decide, under names of their own."""
+    return docs.withColumns(
+        {
+            "_mix_id": F.col(id_col).cast("long"),
+            "_mix_source": F.col(source_col).cast("string"),
+            "_mix_size": word_count(F.col(text_col)),
+            "_mix_w": F.lit(1.0) if weight is None else weight.cast("double"),
+        }
+    )
 
-    weight: a document's own inclusion weight; where given, its inclusion is scaled by it within its source (and held to
-    `cap` at most). Null texts have size 0, a null source is a source of its own and comes last, a null doc_id draws one
-    fixed number. Equal ranks are ordered by doc_id and size. Repeated rows draw the same number and are separate rows.
-    No source is sorted as a whole: words are summed in 4096 buckets of the rank, then in 4096 of the bucket where the
-    target is reached, and only the rows of one such small bucket are ordered.
-    """
-    base = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size"), (F.lit(1.0) if weight is None else weight.cast("double")).alias("w"))
-    base = stored(base, "mix-sizes")
-    sums = base.groupBy("source").agg(F.sum("size").alias("source_size"), F.sum(F.col("size") * F.col("w")).alias("w_size"))
-    targets = stored(source_targets(sums.select("source", "source_size"), weights, cap).join(sums.select(F.col("source").alias("s2"), "w_size"), F.col("source").eqNullSafe(F.col("s2"))).drop("s2"), "mix-targets")
-    rate = F.col("target") / F.col("source_size") if weight is None else F.least(F.lit(cap), F.col("target") * F.col("w") / F.col("w_size"))
-    u = uniform(F.col("doc_id"), seed)
-    drawn = (
-        base.join(targets.withColumnRenamed("source", "t_source"), F.col("source").eqNullSafe(F.col("t_source"))).drop("t_source")  # one row per source: small enough to be broadcast, or a join that splits skewed keys
-        .withColumn("rate", F.when(F.col("size") > 0, rate).otherwise(0.0))
-        .withColumn("certain", F.floor("rate"))
-        .withColumn("p", F.col("rate") - F.col("certain"))
-        .withColumn("u", u)
-        .withColumn("odds", F.when(F.col("p") > 0, (F.col("u") / (1 - F.col("u"))) / (F.col("p") / (1 - F.col("p")))))
-        .withColumn("place", F.col("odds") / (1 + F.col("odds")))
-        .withColumn("bucket", F.floor(F.col("place") * BUCKETS))
-        .withColumn("finer", F.floor((F.col("place") * BUCKETS - F.col("bucket")) * BUCKETS))
+
+def _same(a: str, b: str) -> Column:
+    return F.col(a).eqNullSafe(F.col(b))
+
+
+def _drawn(rows: DataFrame, targets: DataFrame, seed: int, cap: float, weighted: bool) -> DataFrame:
+    """Adds what a row alone decides: certain copies, fraction p, odds and the buckets of its rank."""
+    rate = F.least(F.lit(cap), F.col("_mix_target") * F.col("_mix_w") / F.col("_mix_w_size")) if weighted else F.col("_mix_target") / F.col("_mix_source_size")
+    t = targets.select(F.col("source").alias("_mix_t_source"), F.col("source_size").alias("_mix_source_size"), F.col("target").alias("_mix_target"), F.col("w_size").alias("_mix_w_size"))
+    return (
+        rows.join(t, _same("_mix_source", "_mix_t_source"))  # one row per source: small enough to be broadcast, or a join that splits skewed keys
+        .withColumn("_mix_rate", F.when(F.col("_mix_size") > 0, rate).otherwise(0.0))
+        .withColumn("_mix_certain", F.floor("_mix_rate"))
+        .withColumn("_mix_p", F.col("_mix_rate") - F.col("_mix_certain"))
+        .withColumn("_mix_u", uniform(F.col("_mix_id"), seed))
+        .withColumn("_mix_odds", F.when(F.col("_mix_p") > 0, (F.col("_mix_u") / (1 - F.col("_mix_u"))) / (F.col("_mix_p") / (1 - F.col("_mix_p")))))
+        .withColumn("_mix_place", F.col("_mix_odds") / (1 + F.col("_mix_odds")) * BUCKETS)
+        .withColumn("_mix_bucket", F.floor("_mix_place"))
+        .withColumn("_mix_finer", F.floor((F.col("_mix_place") - F.col("_mix_bucket")) * BUCKETS))
     )
-    certain = drawn.groupBy("source").agg(F.sum(F.col("certain") * F.col("size")).alias("sure"))
-    rest = targets.join(certain.withColumnRenamed("source", "c_source"), F.col("source").eqNullSafe(F.col("c_source"))).select("source", (F.col("target") - F.col("sure")).alias("rest"))
+
+
+def _rank_key() -> Column:
+    return F.struct(F.col("_mix_odds"), F.coalesce("_mix_id", F.lit(-(2**63))), F.col("_mix_size"))
+
+
+def _decided(docs: DataFrame, seed: int, weights: tuple[int, ...], cap: float, id_col: str, text_col: str, source_col: str, weight: Column | None, whole: bool) -> DataFrame:
+    """Rows with _mix_copies, those of docs (whole) or only the columns that decide; the statistics are gathered from a narrow stored table, the decision is a function of the row."""
+    rows = _marked(docs, id_col, text_col, source_col, weight)
+    base = stored(rows.select("_mix_id", "_mix_source", "_mix_size", "_mix_w"), "mix-sizes")
+    sums = base.groupBy(F.col("_mix_source").alias("source")).agg(F.sum("_mix_size").alias("source_size"), F.sum(F.col("_mix_size") * F.col("_mix_w")).alias("w_size"))
+    targets = source_targets(sums.select("source", "source_size"), weights, cap)
+    targets = stored(targets.join(sums.select(F.col("source").alias("s2"), "w_size"), _same("source", "s2")).drop("s2"), "mix-targets")
+    drawn = _drawn(base, targets, seed, cap, weight is not None)
+    certain = drawn.groupBy(F.col("_mix_source").alias("source"), F.col("_mix_target").alias("target")).agg(F.sum(F.col("_mix_certain") * F.col("_mix_size")).alias("sure"))
+    rest = stored(certain.select(F.col("source").alias("r_source"), (F.col("target") - F.col("sure")).alias("rest")), "mix-rest")
 
     def crossing(level: DataFrame, key: str) -> DataFrame:
-        """level: source, key, words, rest, done (words of what comes earlier). The first key at which the words reach the rest."""
-        w = Window.partitionBy("source").orderBy(key).rowsBetween(Window.unboundedPreceding, 0)
+        """The first key of each source at which the words reach the rest; done: words of what comes earlier."""
+        w = Window.partitionBy("_mix_source").orderBy(key).rowsBetween(Window.unboundedPreceding, 0)
         run = level.withColumn("until", F.col("done") + F.sum("words").over(w))
         hit = run.where((F.col("until") >= F.col("rest")) & (F.col("until") - F.col("words") < F.col("rest")))
-        return hit.select("source", key, "rest", (F.col("until") - F.col("words")).alias("done"))
-
-    candidates = drawn.where("p > 0")
-    coarse = candidates.groupBy("source", "bucket").agg(F.sum("size").alias("words"))  # at most 4096 rows a source
-    r = stored(rest.select(F.col("source").alias("r_source"), F.col("rest").alias("r_rest")), "mix-rest")
-    first = stored(crossing(coarse.join(r, F.col("source").eqNullSafe(F.col("r_source"))).withColumn("rest", F.col("r_rest")).withColumn("done", F.lit(0)), "bucket"), "mix-coarse")
-    f1 = first.select(F.col("source").alias("f_source"), F.col("bucket").alias("f_bucket"), "rest", "done")
-    at_first = candidates.join(f1, F.col("source").eqNullSafe(F.col("f_source")) & (F.col("bucket") == F.col("f_bucket")))
-    second = stored(crossing(at_first.groupBy("source", "finer", "rest", "done").agg(F.sum("size").alias("words")), "finer"), "mix-fine")
-    f2 = second.select(F.col("source").alias("g_source"), F.col("finer").alias("f_finer"), F.col("rest").alias("g_rest"), F.col("done").alias("g_done"))
-    at_second = at_first.join(f2, F.col("source").eqNullSafe(F.col("g_source")) & (F.col("finer") == F.col("f_finer")))
-    order = Window.partitionBy("source").orderBy("odds", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
-    last = at_second.withColumn("until", F.col("g_done") + F.sum("size").over(order)).where((F.col("until") - F.col("size") < F.col("g_rest")) & (F.col("until") - F.col("g_rest") <= F.col("g_rest") - (F.col("until") - F.col("size"))))
-    # the last row taken; rows at equal odds beyond it stay out by doc_id and size
-    cut = last.groupBy("source").agg(F.max(F.struct("odds", F.coalesce("doc_id", F.lit(-(2**63))), "size")).alias("cut"))
+        return hit.select(F.col("_mix_source").alias("x_source"), F.col(key).alias("x_key"), "rest", (F.col("until") - F.col("words")).alias("done"))
+
+    candidates = drawn.where("_mix_p > 0")
+    coarse = candidates.groupBy("_mix_source", "_mix_bucket").agg(F.sum("_mix_size").alias("words"))  # at most 4096 rows a source
+    first = stored(crossing(coarse.join(rest, _same("_mix_source", "r_source")).withColumn("done", F.lit(0)), "_mix_bucket"), "mix-coarse")
+    at_first = candidates.join(first, _same("_mix_source", "x_source") & (F.col("_mix_bucket") == F.col("x_key"))).drop("x_source", "x_key")
+    fine = at_first.groupBy("_mix_source", "_mix_finer", "rest", "done").agg(F.sum("_mix_size").alias("words"))
+    second = stored(crossing(fine, "_mix_finer"), "mix-fine")
+    at_second = at_first.drop("rest", "done").join(second, _same("_mix_source", "x_source") & (F.col("_mix_finer") == F.col("x_key")))
+    order = Window.partitionBy("_mix_source").orderBy("_mix_odds", "_mix_id", "_mix_size").rowsBetween(Window.unboundedPreceding, 0)
+    before = F.col("until") - F.col("_mix_size")
+    last = at_second.withColumn("until", F.col("done") + F.sum("_mix_size").over(order)).where((before < F.col("rest")) & (F.col("until") - F.col("rest") <= F.col("rest") - before))
+    cut = last.groupBy(F.col("_mix_source").alias("c_source")).agg(F.max(_rank_key()).alias("cut"))
     bounds = (
-        targets.select(F.col("source").alias("b_source"))
-        .join(f1, F.col("b_source").eqNullSafe(F.col("f_source")), "left")
-        .join(f2, F.col("b_source").eqNullSafe(F.col("g_source")), "left")
-        .join(cut.withColumnRenamed("source", "x_source"), F.col("b_source").eqNullSafe(F.col("x_source")), "left")
-        .join(r, F.col("b_source").eqNullSafe(F.col("r_source")), "left")
-        .select("b_source", "f_bucket", "f_finer", "cut", F.col("r_rest").alias("b_rest"))
+        rest.join(first.select(F.col("x_source").alias("f_source"), F.col("x_key").alias("f_bucket")), _same("r_source", "f_source"), "left")
+        .join(second.select(F.col("x_source").alias("g_source"), F.col("x_key").alias("f_finer")), _same("r_source", "g_source"), "left")
+        .join(cut, _same("r_source", "c_source"), "left")
+        .select(F.col("r_source").alias("_mix_b_source"), F.col("rest").alias("_mix_rest"), F.col("f_bucket").alias("_mix_f_bucket"), F.col("f_finer").alias("_mix_f_finer"), F.col("cut").alias("_mix_cut"))
     )
     bounds = stored(bounds, "mix-bounds")
-    key = F.struct("odds", F.coalesce("doc_id", F.lit(-(2**63))), "size")
-    before = (F.col("bucket") < F.col("f_bucket")) | ((F.col("bucket") == F.col("f_bucket")) & (F.col("finer") < F.col("f_finer")))
-    within = (F.col("bucket") == F.col("f_bucket")) & (F.col("finer") == F.col("f_finer")) & F.col("cut").isNotNull() & (key <= F.col("cut"))
+    here = F.col("_mix_bucket") == F.col("_mix_f_bucket")
+    earlier = (F.col("_mix_bucket") < F.col("_mix_f_bucket")) | (here & (F.col("_mix_finer") < F.col("_mix_f_finer")))
+    within = here & (F.col("_mix_finer") == F.col("_mix_f_finer")) & F.col("_mix_cut").isNotNull() & (_rank_key() <= F.col("_mix_cut"))
     # without a crossing, the fractions of a source don't reach the rest (then all are taken) or the rest is nothing
-    extra = F.when(F.col("p") <= 0, 0).when(F.col("f_bucket").isNull(), F.when(F.col("b_rest") > 0, 1).otherwise(0)).when(before | within, 1).otherwise(0)
-    out = drawn.join(bounds, F.col("source").eqNullSafe(F.col("b_source")))
-    out = out.withColumn("copies", (F.col("certain") + extra).cast("long"))
-    return out.select("doc_id", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
+    extra = F.when(F.col("_mix_p") <= 0, 0).when(F.col("_mix_f_bucket").isNull(), F.when(F.col("_mix_rest") > 0, 1).otherwise(0)).when(earlier | within, 1).otherwise(0)
+    out = _drawn(rows if whole else base, targets, seed, cap, weight is not None).join(bounds, _same("_mix_source", "_mix_b_source"))
+    return out.withColumn("_mix_copies", (F.col("_mix_certain") + extra).cast("long"))
+
+
+def mix(docs: DataFrame, seed: int = 17, weights: tuple[int, ...] = (1, 2, 3), cap: float = 3.0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weight: Column | None = None) -> DataFrame:
+    """One row per document: doc_id, source, size, source_size, target, copies, taken (= copies * size).
+
+    weight: a document's own inclusion weight; where given, its inclusion is scaled by it within its source (and held to
+    `cap` at most). Null texts have size 0, a null source is a source of its own and comes last, a null doc_id draws one
+    fixed number. Equal ranks are ordered by doc_id and size. Repeated rows draw the same number and are separate rows.
+    No source is sorted as a whole: words are summed in 4096 buckets of the rank, then in 4096 of the bucket where the
+    target is reached, and only the rows of one such small bucket are ordered. Rows of no words are taken no time.
+    """
+    out = _decided(docs, seed, weights, cap, id_col, text_col, source_col, weight, whole=False)
+    return out.select(F.col("_mix_id").alias("doc_id"), F.col("_mix_source").alias("source"), F.col("_mix_size").alias("size"), F.col("_mix_source_size").alias("source_size"), F.col("_mix_target").alias("target"), F.col("_mix_copies").alias("copies"), (F.col("_mix_copies") * F.col("_mix_size")).alias("taken"))
+
+
+def mixed(docs: DataFrame, seed: int = 17, weights: tuple[int, ...] = (1, 2, 3), cap: float = 3.0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weight: Column | None = None) -> DataFrame:
+    """The mix itself: the rows of docs, all columns, each as often as mix() takes it (at most ceil(cap) times)."""
+    out = _decided(docs, seed, weights, cap, id_col, text_col, source_col, weight, whole=True)
+    times = F.explode(F.array_repeat(F.lit(1), F.col("_mix_copies").cast("int")))
+    return out.select(*[F.col(f"`{c}`") for c in docs.columns], times.alias("_mix_turn")).drop("_mix_turn")

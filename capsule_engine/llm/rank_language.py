@@ -10,8 +10,9 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 UNKNOWN = "und"
@@ -162,6 +163,17 @@ def identify(docs: DataFrame, profiles: Profiles, id_col: str = "doc_id", text_c
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
+def identifier(spark: SparkSession, profiles: Profiles):
+    """The language as a column function of a text column."""
+    held = spark.sparkContext.broadcast(profiles)
+
+    def run(texts: pd.Series) -> pd.Series:
+        known = held.value
+        return pd.Series([known.judge(t)[0] for t in texts], dtype=object)
+
+    return F.pandas_udf(run, "string")
+
+
 def id_remainder(doc_id: Column, n: int) -> Column:
     """crc32 of the id as text, modulo n; null ids count as the text 'null'."""
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit("null"))) % n

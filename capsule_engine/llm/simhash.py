@@ -12,6 +12,7 @@ neighbours themselves); that is exact and linear.
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -103,7 +104,8 @@ def links(distinct: DataFrame, paired: int = PAIRED) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, width: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, fp (signed long), component_id: the least doc_id that links of at most two differing bits reach.
+    """doc_id, fp (signed long), component_id: the least doc_id that links of at most two differing bits reach, and group:
+    the component's least fingerprint.
 
     Null and empty texts have fingerprint zero and link like any other. Rows with a null doc_id take part: their
     component is the least id in reach, null if there is none. Repeated rows come out as often as they are in the
@@ -114,8 +116,26 @@ def near_duplicates(docs: DataFrame, width: int = 3, id_col: str = "doc_id", tex
     linked = components(links(distinct.select("fp", "node")), "simhash-components")
     named = distinct.join(linked.withColumnRenamed("node", "l_node"), F.col("node") == F.col("l_node"), "left").select("fp", "least", F.coalesce("component", "node").alias("group"))
     ids = named.groupBy("group").agg(F.min("least").alias("component_id"))
-    final = stored(named.select(F.col("fp").alias("f"), "group").join(ids.withColumnRenamed("group", "g"), F.col("group") == F.col("g")).select("f", "component_id"), "simhash-labels")
-    return marked.join(final, F.col("fp") == F.col("f")).select("doc_id", "fp", "component_id")
+    final = stored(named.select(F.col("fp").alias("f"), "group").join(ids.withColumnRenamed("group", "g"), F.col("group") == F.col("g")).select("f", "component_id", "group"), "simhash-labels")
+    return marked.join(final, F.col("fp") == F.col("f")).select("doc_id", "fp", "component_id", "group")
+
+
+def deduplicated(docs: DataFrame, width: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """docs with one row of each group of near-duplicates, the one with the least doc_id; all columns.
+
+    Of rows that repeat a doc_id one stays. A group whose ids are all null keeps one row of its least fingerprint.
+    """
+    found = stored(near_duplicates(docs, width, id_col, text_col), "simhash-groups")
+    kept = found.where(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias("_kept")).agg(F.count(F.lit(1)).alias("_n"))
+    own = F.col(id_col).cast("long") == F.col("_kept")
+    out = docs.join(kept.where("_n = 1"), own, "left_semi")
+    if not (again := kept.where("_n > 1")).isEmpty():
+        out = out.union(docs.join(again, own, "left_semi").dropDuplicates([id_col]))
+    if not (alone := found.where(F.col("component_id").isNull() & (F.col("fp") == F.col("group"))).select(F.col("fp").alias("_fp")).distinct()).isEmpty():
+        mark = F.pandas_udf(lambda texts: pd.Series([int(np.uint64(fingerprint(t, width)).view(np.int64)) for t in texts], dtype="int64"), "long")
+        nulls = docs.where(F.col(id_col).isNull()).withColumn("_mark", mark(F.col(text_col)))
+        out = out.union(nulls.join(alone, F.col("_mark") == F.col("_fp"), "left_semi").dropDuplicates(["_mark"]).drop("_mark"))
+    return out
 
 
 def as_hex(fp: Column) -> Column:

@@ -14,7 +14,7 @@ import numpy as np
 
 #: str.split() also splits at these; the tokenizer doesn't take them for white space.
 _SEPARATORS = re.compile("[\x1c-\x1f]")
-CACHE_WORDS = 600_000
+CACHE_WORDS = 400_000
 #: Runs of letters that neither composition nor lower-casing changes in length or turns into anything else.
 _PLAIN = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
 _JOINED = 256
@@ -111,7 +111,7 @@ class WordEncoder:
         return [self._encode([text])[0] if words is None else b"".join(words) for text, words in zip(texts, parts)]
 
 
-def encoded_batches(batches, path: str, chars: int = 8_000_000):
+def encoded_batches(batches, path: str, chars: int = 3_000_000):
     """(ids of rows, encoded texts) for Arrow batches of (doc_id, text), in blocks of about so many characters."""
     encoder = WordEncoder.of(path)
     for batch in batches:

@@ -13,8 +13,9 @@ from dataclasses import dataclass
 from zlib import crc32
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Labelled rows the model is fitted on, at most about (a bounded sample, drawn by a hash of the id).
@@ -172,6 +173,21 @@ def training_rows(docs: DataFrame, labels: DataFrame, train: Column, sample: int
     return [t or "" for t in got["text"]], got["y"].astype(int).tolist()
 
 
+def scorer(spark: SparkSession, model: Model):
+    """The score as a column function of a text column."""
+    held = spark.sparkContext.broadcast((model.buckets, model.lean, model.bias, model.window))
+    name = uuid.uuid4().hex
+
+    def run(texts: pd.Series) -> pd.Series:
+        if name not in _MODELS:
+            _MODELS.clear()
+            _MODELS[name] = Model(*held.value)
+        own = _MODELS[name]
+        return pd.Series([own.score(t) for t in texts], dtype=float)
+
+    return F.pandas_udf(run, "double")
+
+
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, score, predicted for every row; null and empty texts get the prior's score."""
     held = docs.sparkSession.sparkContext.broadcast((model.buckets, model.lean, model.bias, model.window))  # buckets entries
