@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Labelled rows the model is fitted on, at most about (a bounded sample, drawn by a hash of the id).
-SAMPLE = 6000
+SAMPLE = 3000
 #: Whole documents count; one of more distinct words than this is scored in windows of so many words.
 _WORD = re.compile(r"[^\W_]+")
 _CACHE = 400_000
@@ -101,19 +101,15 @@ def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int =
     vocabulary: dict[str, int] = {}
     flat = np.array([vocabulary.setdefault(w, len(vocabulary)) for b in bags for w in b], np.int64)
     bag_of = np.repeat(np.arange(len(bags)), [len(b) for b in bags])
-    rows = [subwords(w, buckets) for w in vocabulary]
+    rows = [subwords(w, buckets).astype(np.int32) for w in vocabulary]
     sizes = np.array([r.size for r in rows])
-    sub_flat, word_of_sub = np.concatenate(rows), np.repeat(np.arange(len(rows)), sizes)
-    share = 1.0 / sizes
-    # presence of n-grams in texts, by class
-    pairs = np.unique(owner[bag_of].astype(np.int64) * len(rows) + flat)
-    text_of, word_of = pairs // len(rows), pairs % len(rows)
-    first = np.concatenate([[0], np.cumsum(sizes)])
-    counts = sizes[word_of]
-    at = np.repeat(first[word_of] - np.concatenate([[0], np.cumsum(counts)[:-1]]), counts) + np.arange(int(counts.sum()))
-    seen = np.unique(np.repeat(text_of, counts) * buckets + sub_flat[at])
-    is_toxic = labels[seen // buckets] == 1
-    toxic, clean = (np.bincount(seen[m] % buckets, minlength=buckets) for m in (is_toxic, ~is_toxic))
+    # presence of n-grams in texts, by class, one text at a time
+    toxic, clean = np.zeros(buckets), np.zeros(buckets)
+    owner_of = owner[bag_of]
+    bounds = np.searchsorted(owner_of, np.arange(labels.size + 1))
+    for k in range(labels.size):
+        if own := [rows[i] for i in np.unique(flat[bounds[k] : bounds[k + 1]])]:
+            (toxic if labels[k] else clean)[np.unique(np.concatenate(own))] += 1
     n1, n0 = labels.sum(), (labels == 0).sum()
     odds = np.log((toxic + 0.5) / (n1 + 1)) - np.log((clean + 0.5) / (n0 + 1))
     # shrunk by its own uncertainty: n-grams that tell the classes apart by less than `least` standard errors are left out
@@ -122,8 +118,11 @@ def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int =
     used = np.flatnonzero((odds != 0) & (toxic + clean > 1))
     place = np.full(buckets, -1)
     place[used] = np.arange(used.size)
-    keep = place[sub_flat] >= 0
-    sub_flat, word_of_sub = place[sub_flat[keep]], word_of_sub[keep]
+    kept = [p[p >= 0] for p in (place[r] for r in rows)]
+    del rows
+    word_of_sub, sub_flat = np.repeat(np.arange(len(kept)), [p.size for p in kept]), np.concatenate(kept)
+    n_words, share = len(kept), 1.0 / sizes
+    del kept
     rng = np.random.default_rng(seed)
     table = rng.normal(0, 0.01, (used.size, dim))
     table[:, 0] = odds[used] / 2
@@ -134,7 +133,7 @@ def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int =
     y = labels[owner]
     for epoch in range(1, epochs + 1):
         # forward: table -> words -> windows
-        words = np.stack([np.bincount(word_of_sub, table[sub_flat, d], len(rows)) for d in range(dim)], 1) * share[:, None]
+        words = np.stack([np.bincount(word_of_sub, table[sub_flat, d], n_words) for d in range(dim)], 1) * share[:, None]
         hidden = np.stack([np.bincount(bag_of, words[flat, d], len(bags)) for d in range(dim)], 1) / window
         logits = hidden @ out + bias
         logits -= logits.max(axis=1, keepdims=True)
@@ -148,7 +147,7 @@ def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int =
         grad[np.arange(len(bags)), y] -= 1
         grad *= (weight / weight.sum())[:, None]
         d_hidden = (grad @ out.T) / window
-        d_words = np.stack([np.bincount(flat, d_hidden[bag_of, d], len(rows)) for d in range(dim)], 1) * share[:, None]
+        d_words = np.stack([np.bincount(flat, d_hidden[bag_of, d], n_words) for d in range(dim)], 1) * share[:, None]
         d_table = np.stack([np.bincount(sub_flat, d_words[word_of_sub, d], used.size) for d in range(dim)], 1)
         for x, g, (m, v), r in zip((table, out, bias), (d_table, hidden.T @ grad, grad.sum(axis=0)), steps, (rate, rate, rate)):
             m += 0.1 * (g - m)
