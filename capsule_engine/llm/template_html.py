@@ -43,6 +43,7 @@ _ATTR = re.compile(r"""([^\s=/"'>]+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""
 _WORDS = re.compile(r"[A-Za-z]+")
 _DIGITS = re.compile(r"\d+")
 _DEEP = 200
+_HELD = 30_000
 
 
 class _Element:
@@ -178,6 +179,14 @@ def _mix(page: int, count: int) -> int:
     return crc32(f"{page}:{count}".encode()) | crc32(f"{count}-{page}".encode()) << 31
 
 
+def _rows(batches):
+    """Rows of Arrow batches as Python values, a few at a time."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, 64):
+            part = batch.slice(at, 64)
+            yield from zip(*(c.to_pylist() for c in part.columns))
+
+
 def page_tokens(html: str) -> tuple[dict[str, int], dict[tuple[str, int], int], dict[str, int]]:
     """Counts of elements by path, of text blocks by (path, hash), and characters of kept text under each path."""
     elements: dict[str, int] = defaultdict(int)
@@ -204,6 +213,7 @@ def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
 
     def run(batches):
         held: dict[tuple, list] = {}
+        names: dict[str, str] = {}
 
         def rows():
             keys = list(held)
@@ -223,19 +233,19 @@ def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
             x[4] += h & 0x7FFFFFFF
             x[5] += chars
 
-        for batch in batches:
-            for page, url, html in zip(*(batch.column(i).to_pylist() for i in range(3))):
-                host = host_of(url)
-                elements, texts, chars = page_tokens(html or "")
-                page = page or 0
-                add((host, "", -1), page, 1, 0)
-                for p, n in elements.items():
-                    add((host, p, -1), page, n, chars.get(p, 0))
-                for (p, t), n in texts.items():
-                    add((host, p, t), page, n, 0)
-                if len(held) > 200_000:
-                    yield rows()
-                    held.clear()
+        for page, url, html in _rows(batches):
+            host = host_of(url)
+            elements, texts, chars = page_tokens(html or "")
+            page = page or 0
+            add((host, "", -1), page, 1, 0)
+            for p, n in elements.items():
+                add((host, names.setdefault(p, p), -1), page, n, chars.get(p, 0))
+            for (p, t), n in texts.items():
+                add((host, names.setdefault(p, p), t), page, n, 0)
+            if len(held) > _HELD:
+                yield rows()
+                held.clear()
+                names.clear()
         yield rows()
 
     raw = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html")).mapInArrow(run, TOKEN)
@@ -312,8 +322,10 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
 
     def run(batches):
         for batch in batches:
-            texts = [main_text(h, s, b) for h, s, b in zip(*(batch.column(i).to_pylist() for i in (2, 3, 4)))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], ["page_id", "url", "text", "n_chars"])
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
+                texts = [main_text(h, s, b) for h, s, b in _rows([part.select(["html", "slot", "boiler"])])]
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], ["page_id", "url", "text", "n_chars"])
 
     joined = rows.withColumn("host", host).join(found, F.col("host") == F.col("t_host"), "left").select("page_id", "url", "html", "slot", "boiler")
     return joined.mapInArrow(run, "page_id long, url string, text string, n_chars long")
