@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from . import capsule_queries
+
 
 def queries() -> dict:
-    return {}
+    return dict(capsule_queries.QUERIES)
 
 
 def oracle_sql() -> dict:
-    return {}
+    return dict(capsule_queries.SQL)
