@@ -45,13 +45,13 @@ def purity(cells: DataFrame) -> DataFrame:
 
 def nmi(cells: DataFrame) -> DataFrame:
     """value: mutual information over the mean of the two entropies."""
-    total = cells.agg(F.sum("n").alias("N"))
+    total = cells.agg(F.sum("n").alias("all"))
     a = cells.groupBy(F.col("cluster").alias("_c")).agg(F.sum("n").alias("na"))
     b = cells.groupBy(F.col("truth").alias("_t")).agg(F.sum("n").alias("nb"))
     joint = cells.join(a, F.col("cluster").eqNullSafe(F.col("_c"))).join(b, F.col("truth").eqNullSafe(F.col("_t"))).crossJoin(total)
-    mi = joint.agg(F.sum(F.col("n") / F.col("N") * F.log(F.col("n") * F.col("N") / (F.col("na") * F.col("nb")))).alias("mi"))
-    ha = a.crossJoin(total).agg((-F.sum(F.col("na") / F.col("N") * F.log(F.col("na") / F.col("N")))).alias("ha"))
-    hb = b.crossJoin(total).agg((-F.sum(F.col("nb") / F.col("N") * F.log(F.col("nb") / F.col("N")))).alias("hb"))
+    mi = joint.agg(F.sum(F.col("n") / F.col("all") * F.log(F.col("n") * F.col("all") / (F.col("na") * F.col("nb")))).alias("mi"))
+    ha = a.crossJoin(total).agg((-F.sum(F.col("na") / F.col("all") * F.log(F.col("na") / F.col("all")))).alias("ha"))
+    hb = b.crossJoin(total).agg((-F.sum(F.col("nb") / F.col("all") * F.log(F.col("nb") / F.col("all")))).alias("hb"))
     return mi.crossJoin(ha).crossJoin(hb).select(F.round(F.when(F.col("ha") + F.col("hb") > 0, 2 * F.col("mi") / (F.col("ha") + F.col("hb"))).otherwise(1.0), 6).alias("value"))
 
 

@@ -30,11 +30,16 @@ def walk_matrix(ids: np.ndarray, reach: np.ndarray, start: int | None = None) ->
         out.append((int(ids[at]), float(best[at])))
         left[at] = False
         np.minimum(best, reach[at], out=best, where=left)
-        masked = np.where(left, best, np.nan)
-        at = int(np.nanargmin(masked)) if left.any() else 0
+        at = _next(best, left)
     return out
 
 
+def _next(best: np.ndarray, left: np.ndarray) -> int:
+    """The unvisited node of least height; the first unvisited one if none is in reach."""
+    at = int(np.where(left, best, np.inf).argmin())
+    return at if left[at] else int(left.argmax())
+
+
 def _matrix(frame: pd.DataFrame, a: str, b: str, value: str, eps: float | None) -> tuple[np.ndarray, np.ndarray]:
     ids = np.unique(np.concatenate([frame[a].to_numpy(np.int64), frame[b].to_numpy(np.int64)]))
     if len(ids) > ONE_TASK:
@@ -96,7 +101,7 @@ def tree(ids: np.ndarray, m: np.ndarray) -> list[tuple[int, int, float]]:
         best[better], source[better] = m[at][better], at
         if not left.any():
             break
-        nxt = int(np.nanargmin(np.where(left, best, np.nan)))
+        nxt = _next(best, left)
         if np.isfinite(best[nxt]):
             out.append((int(ids[source[nxt]]), int(ids[nxt]), float(best[nxt])))
         at = nxt

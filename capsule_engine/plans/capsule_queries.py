@@ -270,7 +270,7 @@ def best_cut(spark, d):
     return skyline.best_cut(skyline.score_lines(_rle(spark, d)[1], 10)).select("line", *r6("t"), "k", *r6("score"))
 
 
-@query("valleys", f"{_SKY} SELECT grp AS \"group\", first_pos, last_pos, round(t - low, 6) AS depth, bars AS n FROM groups_scored WHERE line = (SELECT line FROM best_scored) AND bars >= 5")
+@query("valleys", f"{_SKY} SELECT grp::BIGINT AS \"group\", first_pos, last_pos, round(t - low, 6) AS depth, bars AS n FROM groups_scored WHERE line = (SELECT line FROM best_scored) AND bars >= 5")
 def valleys(spark, d):
     rle = _rle(spark, d)[1]
     cut = skyline.best_cut(skyline.score_lines(rle, 10))
@@ -300,8 +300,8 @@ def recovered_clusters(spark, d):
 
 _RAND = "SELECT round((N * (N - 1) / 2 + 2 * (SELECT sum(n * (n - 1) / 2.0::DOUBLE) FROM cell) - (SELECT sum(m * (m - 1) / 2.0::DOUBLE) FROM (SELECT sum(n) AS m FROM cell GROUP BY cluster)) - (SELECT sum(m * (m - 1) / 2.0::DOUBLE) FROM (SELECT sum(n) AS m FROM cell GROUP BY truth))) / (N * (N - 1) / 2), 6) AS value FROM (SELECT sum(n)::DOUBLE AS N FROM cell)"
 _PURITY = "SELECT round(sum(m) / sum(s), 6)::DOUBLE AS value FROM (SELECT max(n)::DOUBLE AS m, sum(n)::DOUBLE AS s FROM cell GROUP BY cluster)"
-_NMI = """SELECT round(2 * (SELECT sum(c.n / N * ln(c.n * N / (a.n * b.n))) FROM cell c JOIN (SELECT cluster, sum(n)::DOUBLE AS n FROM cell GROUP BY 1) a ON a.cluster = c.cluster JOIN (SELECT truth, sum(n)::DOUBLE AS n FROM cell GROUP BY 1) b ON b.truth IS NOT DISTINCT FROM c.truth)
- / (-(SELECT sum(n / N * ln(n / N)) FROM (SELECT sum(n)::DOUBLE AS n FROM cell GROUP BY cluster)) - (SELECT sum(n / N * ln(n / N)) FROM (SELECT sum(n)::DOUBLE AS n FROM cell GROUP BY truth))), 6) AS value FROM (SELECT sum(n)::DOUBLE AS N FROM cell)"""
+_NMI = """SELECT round(2 * (SELECT sum(c.n / tot * ln(c.n * tot / (a.n * b.n))) FROM cell c JOIN (SELECT cluster, sum(n)::DOUBLE AS n FROM cell GROUP BY 1) a ON a.cluster = c.cluster JOIN (SELECT truth, sum(n)::DOUBLE AS n FROM cell GROUP BY 1) b ON b.truth IS NOT DISTINCT FROM c.truth)
+ / (-(SELECT sum(n / tot * ln(n / tot)) FROM (SELECT sum(n)::DOUBLE AS n FROM cell GROUP BY cluster)) - (SELECT sum(n / tot * ln(n / tot)) FROM (SELECT sum(n)::DOUBLE AS n FROM cell GROUP BY truth))), 6) AS value FROM (SELECT sum(n)::DOUBLE AS tot FROM cell)"""
 
 
 def _agreement(name, fn, sql):
@@ -342,8 +342,6 @@ def single_link_mst(spark, d):
     return walk.single_link(model(spark, d).gaps()).select("step", *r6("height"))
 
 
-_SL = _DIR + """,
-comp AS (SELECT cap, min(root) AS comp FROM (SELECT * FROM cc) GROUP BY cap)"""
 _CC = _DIR + """,
 cc(cap, root) AS (SELECT oid, oid FROM seeds UNION SELECT g.other, c.root FROM cc c JOIN gap g ON g.cap = c.cap AND round(g.gap, 9) <= 0.3),
 comp AS (SELECT cap, min(root) AS comp FROM cc GROUP BY cap)"""

@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from . import capsule_queries
+from . import capsule_queries, relational_queries
 
 
 def queries() -> dict:
-    return dict(capsule_queries.QUERIES)
+    return capsule_queries.QUERIES | relational_queries.QUERIES
 
 
 def oracle_sql() -> dict:
-    return dict(capsule_queries.SQL)
+    return capsule_queries.SQL | relational_queries.SQL
