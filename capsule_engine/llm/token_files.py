@@ -35,6 +35,7 @@ class SequenceWriter:
             metadata={"length": str(length), "rows": str(rows)},
         )
         self.out = pa.ipc.new_file(sink, self.schema)
+        self.whole = pa.array(np.ones(length * rows, bool))
         self.held: list[np.ndarray] = []
         self.n_held = self.n_ids = 0
 
@@ -65,7 +66,7 @@ class SequenceWriter:
         self.held, self.n_held = [flat], flat.size
 
     def _batch(self, flat: np.ndarray, used: int) -> None:
-        mask = pa.array(np.arange(flat.size) < used)
+        mask = self.whole if used == self.length * self.rows else pa.array(np.arange(flat.size) < used)
         self.out.write_batch(pa.record_batch([pa.FixedSizeListArray.from_arrays(pa.array(flat), self.length), pa.FixedSizeListArray.from_arrays(mask, self.length)], schema=self.schema))
 
     def close(self) -> None:
@@ -81,6 +82,7 @@ class SequenceReader:
         self.source = pa.memory_map(path) if isinstance(fs, pafs.LocalFileSystem) else fs.open_input_file(path)
         self.file = pa.ipc.open_file(self.source)
         self.length, self.rows = int(self.file.schema.metadata[b"length"]), int(self.file.schema.metadata[b"rows"])
+        self.at, self.flat = -1, np.empty(0)
 
     def sequence(self, k: int) -> tuple[np.ndarray, np.ndarray]:
         """The ids (a view of the mapped file) and the mask of sequence k."""
@@ -89,11 +91,17 @@ class SequenceReader:
         ids = batch.column(0).flatten().to_numpy(zero_copy_only=True)[at : at + self.length]
         return ids, batch.column(1).flatten()[at : at + self.length].to_numpy(zero_copy_only=False)
 
+    def _flat(self, k: int) -> np.ndarray:
+        """The ids of record batch k; the last one asked for is kept at hand."""
+        if self.at != k:
+            self.at, self.flat = k, self.file.get_batch(k).column(0).flatten().to_numpy(zero_copy_only=True)
+        return self.flat
+
     def span(self, start: int, n: int):
         """The ids from start on, n of them, in views of one record batch each."""
         per = self.length * self.rows
         while n > 0:
-            flat = self.file.get_batch(start // per).column(0).flatten().to_numpy(zero_copy_only=True)
+            flat = self._flat(start // per)
             piece = flat[start % per : start % per + n]
             yield piece
             start, n = start + piece.size, n - piece.size
@@ -134,16 +142,14 @@ def write_tokens(docs: DataFrame, root: str | None = None, tokenizer: str | None
         fs.create_dir(base, recursive=True)
         names = {k: (f"{base}/_{part}-{attempt}.{k}", f"{base}/part-{part:06d}.{k}") for k in ("ids", "docs")}
         writer = index = None
+        end = np.uint32(end_id).astype("<u4").tobytes()
         n_docs, start = 0, 0
         for ids, encoded in encoded_batches(batches, tokenizer):
             if writer is None:
                 sinks = {k: fs.open_output_stream(a) for k, (a, _) in names.items()}
                 writer, index = SequenceWriter(sinks["ids"], length, rows, dtype), pa.ipc.new_file(sinks["docs"], _INDEX)
-            counts = []
-            for raw in encoded:
-                stream = np.append(np.frombuffer(raw, dtype="<u4"), np.uint32(end_id))
-                writer.add(stream)
-                counts.append(stream.size)
+            counts = [len(raw) // 4 + 1 for raw in encoded]
+            writer.add(np.frombuffer(end.join(encoded) + end, dtype="<u4"))
             starts = start + np.cumsum([0, *counts[:-1]])
             index.write_batch(pa.record_batch([pa.array(ids, pa.int64()), pa.array(starts, pa.int64()), pa.array(counts, pa.int64())], schema=_INDEX))
             n_docs, start = n_docs + len(ids), start + sum(counts)

@@ -13,8 +13,8 @@ import re
 import numpy as np
 
 #: str.split() also splits at these; the tokenizer doesn't take them for white space.
-_SEPARATORS = re.compile("[\x1c-\x1f]")
-CACHE_WORDS = 400_000
+_SEPARATORS = ("\x1c", "\x1d", "\x1e", "\x1f")
+CACHE_WORDS = 500_000
 #: Runs of letters that neither composition nor lower-casing changes in length or turns into anything else.
 _PLAIN = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
 _JOINED = 256
@@ -50,7 +50,9 @@ class WordEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.kept = _Kept()
+        self.once: set[int] = set()  # hashes of words that were new once
         self.ends: "np.ndarray | None" = None
+        self.stops = dict(zip(".,", self._encode([".", ","])))
 
     @classmethod
     def of(cls, path: str) -> "WordEncoder":
@@ -84,28 +86,49 @@ class WordEncoder:
     def _learn(self, new: dict[str, bytearray]) -> None:
         """Fills the buffers of new words. A word of plain letters is encoded in lower case, and without its last . or ,"""
         kept = self.kept
-        known = kept.keys()
-        form: dict[str, tuple[str, str]] = {}
-        for w in new:
-            stem, tail = (w[:-1], w[-1]) if w[-1] in ".," else (w, "")
-            form[w] = (stem.lower(), tail) if _PLAIN.fullmatch(stem) else (w, "")
-        wanted = {s for s, _ in form.values()} | {t for _, t in form.values() if t}
-        got = {s: kept[s] for s in wanted & known}
-        plain, odd = [], []
-        for s in wanted - known:
-            (plain if _PLAIN.fullmatch(s) else odd).append(s)
-        got.update(zip(plain, self._encode_plain(plain)))
-        got.update(zip(odd, self._encode(odd)))
-        for w, (stem, tail) in form.items():
-            new[w] += got[stem] + got[tail] if tail else got[stem]
-        if len(kept) + len(new) <= CACHE_WORDS:
+        held = kept.get  # doesn't ask for buffers
+        ends = self.stops
+        waiting: list[tuple[bytearray, str, bytes]] = []
+        plain: dict[str, bytes] = {}
+        odd: dict[str, bytes] = {}
+        for w, buffer in new.items():
+            stem, tail = w, b""
+            if w[-1] in ends:
+                stem, tail = w[:-1], ends[w[-1]]
+            if stem.isalpha() and (stem.isascii() or _PLAIN.fullmatch(stem)):
+                stem = stem.lower()
+                if ids := held(stem):
+                    buffer += ids
+                    buffer += tail
+                    continue
+                plain[stem] = b""
+            else:
+                stem, tail = w, b""
+                odd[stem] = b""
+            waiting.append((buffer, stem, tail))
+        plain.update(zip(plain, self._encode_plain(list(plain))))
+        odd.update(zip(odd, self._encode(list(odd))))
+        plain.update(odd)
+        for buffer, stem, tail in waiting:
+            buffer += plain[stem]
+            buffer += tail
+        # most new words never come again: while there is much room all are kept, later those that come a second time
+        if len(kept) + len(new) <= CACHE_WORDS // 2:
             kept.update((w, bytes(x)) for w, x in new.items())
+            return
+        marks = {hash(w): w for w in new}
+        again = marks.keys() & self.once
+        if len(kept) + len(again) <= CACHE_WORDS:
+            kept.update((w, bytes(new[w])) for w in map(marks.__getitem__, again))
+        if len(self.once) > CACHE_WORDS:
+            self.once.clear()
+        self.once.update(marks.keys() - again)
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
         known = self.kept
         known.new = {}
         get = known.__getitem__
-        parts = [None if _SEPARATORS.search(t) else list(map(get, t.split())) for t in texts]
+        parts = [None if any(c in t for c in _SEPARATORS) else list(map(get, t.split())) for t in texts]
         if known.new:
             self._learn(known.new)
         return [self._encode([text])[0] if words is None else b"".join(words) for text, words in zip(texts, parts)]
@@ -115,12 +138,15 @@ def encoded_batches(batches, path: str, chars: int = 3_000_000):
     """(ids of rows, encoded texts) for Arrow batches of (doc_id, text), in blocks of about so many characters."""
     encoder = WordEncoder.of(path)
     for batch in batches:
-        ids, texts = batch.column(0).to_pylist(), batch.column(1)
-        start = 0
-        while start < len(ids):
-            size, block = 0, []
-            while start + len(block) < len(ids) and (not block or size < chars):
-                block.append(texts[start + len(block)].as_py() or "")
+        ids, block, size = [], [], 0
+        for at in range(0, batch.num_rows, 64):
+            part = batch.slice(at, 64)
+            for i, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
+                ids.append(i)
+                block.append(text or "")
                 size += len(block[-1])
-            yield ids[start : start + len(block)], encoder.encode_all(block)
-            start += len(block)
+                if size >= chars:
+                    yield ids, encoder.encode_all(block)
+                    ids, block, size = [], [], 0
+        if ids:
+            yield ids, encoder.encode_all(block)

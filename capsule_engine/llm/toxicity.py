@@ -10,7 +10,6 @@ from __future__ import annotations
 import re
 import uuid
 from dataclasses import dataclass
-from zlib import crc32
 
 import numpy as np
 import pandas as pd
@@ -23,24 +22,49 @@ SAMPLE = 3000
 #: Whole documents count; one of more distinct words than this is scored in windows of so many words.
 _WORD = re.compile(r"[^\W_]+")
 _CACHE = 400_000
+_TEXTS = 256
 
 
-def subwords(word: str, buckets: int) -> np.ndarray:
-    """Rows of the table: the whole word, its n-grams of 3 to 6 characters, and its beginnings up to 9."""
-    marked = f"<{word}>"
-    grams = {marked} | {marked[i : i + n] for n in (3, 4, 5, 6) for i in range(len(marked) - n + 1)} | {marked[:n] for n in (7, 8, 9)}
-    return np.array(sorted({crc32(g.encode("utf-8", "surrogatepass")) % buckets for g in grams}), np.int64)
+_SIZES, _BEGINNINGS = (3, 4, 5, 6), (7, 8, 9)
+_BASE = np.uint64(1099511628211)
+
+
+def _bucket(h: np.ndarray, size: int, buckets: int) -> np.ndarray:
+    h = (h + np.uint64(size * 0x9E3779B97F4A7C15 & 0xFFFFFFFFFFFFFFFF)) * np.uint64(0xBF58476D1CE4E5B9)
+    return ((h ^ (h >> np.uint64(29))) % np.uint64(buckets)).astype(np.int32)
+
+
+def subwords(words: list[str], buckets: int):
+    """Yields (places of words, rows of the table of each): words of one length together.
+
+    A word's rows are those of its n-grams of 3 to 6 characters, of its beginnings of 7 to 9, and of itself, all with
+    marks at the word's ends, by a polynomial hash of the code points.
+    """
+    length = np.array([len(w) for w in words])
+    for n in np.unique(length):
+        at = np.flatnonzero(length == n)
+        code = np.frombuffer("".join(f"<{words[i]}>" for i in at).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(len(at), n + 2).astype(np.uint64)
+        parts, begin = [], np.zeros(len(at), np.uint64)
+        for j in range(n + 2):
+            begin = begin * _BASE + code[:, j]
+            if j + 1 in _BEGINNINGS and j + 1 < n + 2:
+                parts.append(_bucket(begin, j + 1, buckets)[:, None])
+        parts.append(_bucket(begin, 0, buckets)[:, None])
+        for size in _SIZES:
+            if size < n + 2:
+                h = code[:, : n + 3 - size]
+                for j in range(1, size):
+                    h = h * _BASE + code[:, j : n + 3 - size + j]
+                parts.append(_bucket(h, size, buckets))
+        yield at, np.concatenate(parts, axis=1)
 
 
 def words_of(text: str | None) -> list[str]:
     """Words of a text in lower case, with runs of more than 40 letters cut so that odd input stays cheap."""
-    out = []
-    for w in _WORD.findall((text or "").lower()):
-        if len(w) <= 40:
-            out.append(w)
-        else:
-            out.extend(w[i : i + 40] for i in range(0, len(w), 40))
-    return out
+    words = _WORD.findall((text or "").lower())
+    if max(map(len, words), default=0) <= 40:
+        return words
+    return [w[i : i + 40] for w in words for i in range(0, len(w), 40)]
 
 
 @dataclass
@@ -53,25 +77,29 @@ class Model:
     def __post_init__(self):
         self.known: dict[str, float] = {}
 
-    def _lean_of(self, word: str) -> float:
-        return float(self.lean[subwords(word, self.buckets)].mean())
+    def leans(self, words: list[str]) -> np.ndarray:
+        out = np.empty(len(words))
+        for at, rows in subwords(words, self.buckets):
+            out[at] = self.lean[rows].mean(axis=1)
+        return out
+
+    def scores(self, texts: list[str | None]) -> np.ndarray:
+        """The greatest probability of the toxic class over windows of each whole text."""
+        split = [words_of(t) for t in texts]
+        if len(self.known) > _CACHE:
+            self.known.clear()
+        new = list(set().union(*split) - self.known.keys())
+        self.known.update(zip(new, self.leans(new).tolist()))
+        top = np.empty(len(texts))
+        for i, words in enumerate(split):
+            n = len(words)
+            run = np.concatenate([[0.0], np.cumsum(np.fromiter(map(self.known.__getitem__, words), float, n))])
+            starts = np.arange(0, max(1, n - self.window // 2), self.window // 2)
+            top[i] = (run[np.minimum(starts + self.window, n)] - run[starts]).max() / self.window
+        return 1 / (1 + np.exp(-np.clip(top + self.bias, -500, 500)))
 
     def score(self, text: str | None) -> float:
-        """The greatest probability of the toxic class over windows of the whole text."""
-        words = words_of(text)
-        known = self.known
-        if len(known) > _CACHE:
-            known.clear()
-        leans = np.empty(len(words))
-        for i, w in enumerate(words):
-            v = known.get(w)
-            if v is None:
-                v = known[w] = self._lean_of(w)
-            leans[i] = v
-        n, run = len(words), np.concatenate([[0.0], np.cumsum(leans)])
-        starts = np.arange(0, max(1, n - self.window // 2), self.window // 2)
-        top = (run[np.minimum(starts + self.window, n)] - run[starts]).max() / self.window
-        return float(1 / (1 + np.exp(-np.clip(top + self.bias, -500, 500))))
+        return float(self.scores([text])[0])
 
 
 def _segments(texts: list[str], labels: np.ndarray, window: int):
@@ -101,7 +129,10 @@ def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int =
     vocabulary: dict[str, int] = {}
     flat = np.array([vocabulary.setdefault(w, len(vocabulary)) for b in bags for w in b], np.int64)
     bag_of = np.repeat(np.arange(len(bags)), [len(b) for b in bags])
-    rows = [subwords(w, buckets).astype(np.int32) for w in vocabulary]
+    rows: list = [None] * len(vocabulary)
+    for at, found in subwords(list(vocabulary), buckets):
+        for i, r in zip(at.tolist(), found):
+            rows[i] = r
     sizes = np.array([r.size for r in rows])
     # presence of n-grams in texts, by class, one text at a time
     toxic, clean = np.zeros(buckets), np.zeros(buckets)
@@ -182,7 +213,7 @@ def scorer(spark: SparkSession, model: Model):
             _MODELS.clear()
             _MODELS[name] = Model(*held.value)
         own = _MODELS[name]
-        return pd.Series([own.score(t) for t in texts], dtype=float)
+        return pd.Series(np.concatenate([own.scores(list(texts[i : i + _TEXTS])) for i in range(0, len(texts), _TEXTS)] or [np.empty(0)]), dtype=float)
 
     return F.pandas_udf(run, "double")
 
@@ -198,7 +229,8 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
             _MODELS[name] = Model(*held.value)  # with its known words, for all tasks of the worker
         own = _MODELS[name]
         for batch in batches:
-            got = np.array([own.score(x.as_py()) for x in batch.column(1)], float)
+            parts = [batch.column(1).slice(i, _TEXTS).to_pylist() for i in range(0, batch.num_rows, _TEXTS)]
+            got = np.concatenate([own.scores(p) for p in parts] or [np.empty(0)])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(got), pa.array((got >= 0.5).astype(np.int32))], ["doc_id", "score", "predicted"])
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, "doc_id long, score double, predicted int")
