@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from . import capsule_queries, relational_queries
+from . import capsule_queries, relational_queries, stream_queries
 
 
 def queries() -> dict:
-    return capsule_queries.QUERIES | relational_queries.QUERIES
+    return capsule_queries.QUERIES | relational_queries.QUERIES | stream_queries.QUERIES
 
 
 def oracle_sql() -> dict:
-    return capsule_queries.SQL | relational_queries.SQL
+    return capsule_queries.SQL | relational_queries.SQL | stream_queries.SQL
