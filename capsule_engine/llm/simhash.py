@@ -25,7 +25,7 @@ SEGMENTS = ((0, 22), (22, 21), (43, 21))
 REACH = 2
 #: Members of one key that are paired with each other; larger keys go the linear way.
 PAIRED = 24
-_BLOCK = 200_000
+_BLOCK = 50_000
 
 
 def fingerprint(text: str | None, width: int = 3) -> int:
@@ -51,8 +51,11 @@ def fingerprints(docs: DataFrame, width: int = 3, id_col: str = "doc_id", text_c
 
     def run(batches):
         for batch in batches:
-            fps = np.array([fingerprint(x.as_py(), width) for x in batch.column(1)], np.uint64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps.view(np.int64))], ["doc_id", "fp"])
+            for at in range(0, batch.num_rows, 512):
+                part = batch.slice(at, 512)
+                fps = np.array([fingerprint(x, width) for x in part.column(1).to_pylist()], np.uint64)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(fps.view(np.int64))], ["doc_id", "fp"])
+            pa.default_memory_pool().release_unused()
 
     return text_rows(docs, id_col, text_col).mapInArrow(run, "doc_id long, fp long")
 
