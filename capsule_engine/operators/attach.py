@@ -97,10 +97,14 @@ def distances(view: DataFrame, anchors: Anchors, space: Space) -> DataFrame:
 class _Partial:
     """Additive statistics of one task, by home and other anchor, and its k smallest distances per anchor."""
 
-    def __init__(self, s: int, k: int):
+    def __init__(self, s: int, k: int, near_to: np.ndarray | None = None):
         self.k = k
-        self.sums = np.zeros((6, s, s))
-        self.least = np.full((s, s), np.inf)
+        # the other anchors that a capsule keeps statistics about: all, or the nearest few
+        self.others = np.tile(np.arange(s), (s, 1)) if near_to is None else near_to
+        self.all = near_to is None
+        self.sums = np.zeros((6, *self.others.shape))
+        self.whole = np.zeros((3, s))
+        self.least = np.full(self.others.shape, np.inf)
         self.near: list[np.ndarray] = [np.empty(0) for _ in range(s)]
         self.beyond = np.full((s, k), np.inf)
 
@@ -112,12 +116,15 @@ class _Partial:
         own = d[np.arange(len(home)), home].copy()
         is_anchor = anchors.oids[home] == oids
         own[is_anchor] = 0.0
-        facing = d <= anchors.matrix[home]
+        towards = d if self.all else np.take_along_axis(d, self.others[home], axis=1)
+        facing = towards <= (anchors.matrix[home] if self.all else np.take_along_axis(anchors.matrix, self.others, axis=1)[home])
         facing[is_anchor] = True
         f, v = facing.astype(float), own[:, None]
         for i, x in enumerate((f, f * v, f * v * v, 1 - f, (1 - f) * v, (1 - f) * v * v)):
             self.sums[i, caps] += np.add.reduceat(x, starts, axis=0)
-        self.least[caps] = np.minimum(self.least[caps], np.minimum.reduceat(d, starts, axis=0))
+        self.least[caps] = np.minimum(self.least[caps], np.minimum.reduceat(towards, starts, axis=0))
+        for i, x in enumerate((np.ones_like(own), own, own * own)):
+            self.whole[i, caps] += np.add.reduceat(x, starts)
         for a, b, c in zip(starts, np.append(starts[1:], len(home)), caps):
             x = np.concatenate([self.near[c], own[a:b][~is_anchor[a:b]]])
             self.near[c] = np.sort(np.partition(x, self.k - 1)[: self.k]) if x.size > self.k else np.sort(x)
@@ -129,8 +136,9 @@ class _Partial:
 
     def batch(self, oids: np.ndarray) -> pa.RecordBatch:
         s = len(oids)
-        i, j = np.where(~np.eye(s, dtype=bool) & (self.sums[0] + self.sums[3] > 0)) if s > 1 else (np.empty(0, int),) * 2
-        alone = np.flatnonzero(np.array([self.sums[0, c, c] + self.sums[3, c, c] for c in range(s)]) > 0)
+        i, slot = np.where((self.others != np.arange(s)[:, None]) & (self.sums[0] + self.sums[3] > 0))
+        j = self.others[i, slot]
+        alone = np.flatnonzero(self.whole[0] > 0)
         near = [(oids[c], x) for c in range(s) for x in self.near[c].tolist()]
         beyond = [(oids[c], x) for c in range(s) for x in self.beyond[c].tolist() if np.isfinite(x)]
         n, m, q, r = len(i), len(alone), len(near), len(beyond)
@@ -139,32 +147,42 @@ class _Partial:
         cap = np.concatenate([oids[i], oids[alone], [c for c, _ in near], [c for c, _ in beyond]]).astype(np.int64)
         other = np.concatenate([oids[j], oids[alone], np.zeros(q + r, np.int64)]).astype(np.int64)
 
-        def column(k, whole):
+        def column(k):
             out = np.zeros(total)
-            out[:n] = self.sums[k, i, j]
-            out[n : n + m] = self.sums[k, alone, alone] + (self.sums[k + 3, alone, alone] if whole else 0)
+            out[:n] = self.sums[k, i, slot]
+            if k < 3:
+                out[n : n + m] = self.whole[k, alone]
             return out
 
-        cols = [column(k, k < 3) for k in range(6)]
+        cols = [column(k) for k in range(6)]
         least = np.full(total, np.inf)
-        least[:n] = self.least[i, j]
+        least[:n] = self.least[i, slot]
         d = np.concatenate([np.zeros(n + m), [x for _, x in near], [x for _, x in beyond]])
         arrays = [kind, cap, other, cols[0].astype(np.int64), cols[1], cols[2], cols[3].astype(np.int64), cols[4], cols[5], least, d]
         return pa.RecordBatch.from_arrays([pa.array(x) for x in arrays], [c.split()[0] for c in SCAN.split(", ")])
 
 
-def fused_scan(view: DataFrame, anchors: Anchors, space: Space, k: int = 5) -> DataFrame:
+def nearest_anchors(anchors: Anchors, m: int) -> np.ndarray:
+    """The m nearest other anchors of each, ties to the smaller oid."""
+    s = len(anchors.oids)
+    d = anchors.matrix + np.diag(np.full(s, np.inf))
+    return np.argsort(d, axis=1, kind="stable")[:, : min(m, s - 1)]
+
+
+def fused_scan(view: DataFrame, anchors: Anchors, space: Space, k: int = 5, neighbours: int | None = None) -> DataFrame:
     """One pass: kind 0 pair statistics, 1 statistics of a capsule alone, 2 near distances, 3 distances to any object.
 
     Rows of equal (kind, cap, other) add up over tasks: sums and counts add, the least is the least of them.
+    neighbours: keep the directions to so many nearest anchors only; a task's statistics then grow with s, not s*s.
     """
-    if len(anchors.oids) > DENSE:
+    if len(anchors.oids) > DENSE and neighbours is None:
         raise ValueError(f"{len(anchors.oids)} anchors: above {DENSE}, restrict the directions with neighbours=m")
+    near_to = None if neighbours is None else nearest_anchors(anchors, neighbours)
     held = view.sparkSession.sparkContext.broadcast(anchors)
 
     def run(batches):
         a = held.value
-        partial = _Partial(len(a.oids), k)
+        partial = _Partial(len(a.oids), k, near_to)
         for oids, payload in _blocks(batches, space, len(a.oids)):
             d = np.asarray(space.block(payload, a.payload), float)
             partial.add(oids, d, _home(oids, d, a), a)

@@ -35,7 +35,14 @@ class CapsuleModel:
 
     def extents(self, **changes) -> DataFrame:
         o = {k: self.options[k] for k in ("z", "side", "spread")} | changes
-        return stats.reach_out(self.finished(), **o)
+        out = stats.reach_out(self.finished(), **o)
+        if self.options.get("neighbours") is None:
+            return out
+        # directions that weren't kept: the capsule's widest known reach-out, at most half the way
+        known = out.select(F.col("cap").alias("_c"), F.col("other").alias("_o"), "reach_out")
+        widest = out.groupBy(F.col("cap").alias("_w")).agg(F.max("reach_out").alias("_widest"))
+        full = self.anchor_d.join(known, (F.col("cap") == F.col("_c")) & (F.col("other") == F.col("_o")), "left").join(widest, F.col("cap") == F.col("_w"))
+        return full.select("cap", "other", "anchor_d", F.coalesce("reach_out", F.least("_widest", F.col("anchor_d") / 2)).alias("reach_out"))
 
     def gaps(self, kind: str = "directional", **changes) -> DataFrame:
         if kind == "anchor":
@@ -87,7 +94,7 @@ def core_distances(model: CapsuleModel, min_pts: int, small: str, scope: str, in
     return out.select("cap", "n", "core")
 
 
-def build_capsules(view: DataFrame, s: int, distance: str | Space, *, k: int = 5, seed: int = 7, z: float = 2.0, side: str = "independent", spread: str = "both", min_side: int = 1, seeds: DataFrame | None = None, rows: int | None = None) -> CapsuleModel:
+def build_capsules(view: DataFrame, s: int, distance: str | Space, *, k: int = 5, seed: int = 7, z: float = 2.0, side: str = "independent", spread: str = "both", min_side: int = 1, seeds: DataFrame | None = None, rows: int | None = None, neighbours: int | None = None) -> CapsuleModel:
     """Draws s seeds, then makes one pass over the view for all statistics. Costs N*s distances and the anchors' own.
 
     Two small results reach the driver: the seeds (s rows) and, through Spark, the merged statistics (s*s rows).
@@ -97,11 +104,11 @@ def build_capsules(view: DataFrame, s: int, distance: str | Space, *, k: int = 5
     seeds = draw_seeds(view.select("oid", *sp.payload), s, seed, rows) if seeds is None else seeds
     anchors = Anchors.of(seeds, sp)
     spark = view.sparkSession
-    scan = fused_scan(view, anchors, sp, k)
+    scan = fused_scan(view, anchors, sp, k, neighbours)
     kept = spark.createDataFrame(_one_pass(scan, k), "kind int, cap long, other long, n_f long, ls_f double, ss_f double, n_a long, ls_a double, ss_a double, min_d double, k long, d double")
     pairs = kept.where("kind = 0 AND cap <> other").drop("kind", "k", "d")
     capsules = kept.where("kind = 1").select("cap", F.col("n_f").alias("n"), F.col("ls_f").alias("ls"), F.col("ss_f").alias("ss"))
-    options = {"z": z, "side": side, "spread": spread, "min_side": min_side}
+    options = {"z": z, "side": side, "spread": spread, "min_side": min_side, "neighbours": neighbours}
     return CapsuleModel(sp, k, anchors, seeds, capsules, pairs, kept.where("kind = 2").select("cap", "k", "d"), kept.where("kind = 3").select("cap", "k", "d"), anchors.frame(spark), attach(view, anchors, sp), options)
 
 

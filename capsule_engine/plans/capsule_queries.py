@@ -13,6 +13,7 @@ from ..operators.attach import Anchors, attach, attach_columns
 from ..operators.model import build_capsules, near_profile
 from ..operators.seeding import draw_seeds, seed_rank
 from ..sources import views
+from . import experiments
 from . import oracle as o
 
 S, MIN_PTS = o.S, o.MIN_PTS
@@ -102,13 +103,13 @@ def _both(name, columns, sql_columns):
 
         @query(name + suffix, f"{pre} SELECT {sql_columns} FROM ps")
         def run(spark, d, kw=kw):
-            return model(spark, d, **kw).finished().select(*columns)
+            return model(spark, d, **kw).finished().select(*columns())
 
 
-_both("facing_averted_counts", ["cap", "other", "n_f", "n_a"], "cap, other, n_f, n_a")
-_both("rim_distance", ["cap", "other", *r6("anchor_d", "min_d", "rim")], "cap, other, " + sql6("anchor_d", "min_d") + ", round(anchor_d - min_d, 6) AS rim")
-_both("directional_mean", ["cap", "other", *r6("mean_f", "mean_a")], "cap, other, " + sql6("mean_f", "mean_a"))
-_both("directional_sd", ["cap", "other", *r6("sd_f", "sd_a")], "cap, other, " + sql6("sd_f", "sd_a"))
+_both("facing_averted_counts", lambda: ["cap", "other", "n_f", "n_a"], "cap, other, n_f, n_a")
+_both("rim_distance", lambda: ["cap", "other", *r6("anchor_d", "min_d", "rim")], "cap, other, " + sql6("anchor_d", "min_d") + ", round(anchor_d - min_d, 6) AS rim")
+_both("directional_mean", lambda: ["cap", "other", *r6("mean_f", "mean_a")], "cap, other, " + sql6("mean_f", "mean_a"))
+_both("directional_sd", lambda: ["cap", "other", *r6("sd_f", "sd_a")], "cap, other, " + sql6("sd_f", "sd_a"))
 
 
 @query("additive_stats", f"{_PB2} SELECT cap, other, n_f, {sql6('ls_f', 'ss_f')}, round(sqrt(greatest(0, (n_f * ss_f - ls_f * ls_f) / (n_f * n_f))), 6) AS sd_from_sums FROM ps")
@@ -170,6 +171,17 @@ def _gaps(name, kind, extra):
 _gaps("capsule_gap_directional", "directional", o.extent() + o.GAP)
 _gaps("capsule_gap_anchor_only", "anchor", o.GAP_ANCHOR)
 
+_NEIGHBOURS = """,
+nb AS MATERIALIZED (SELECT cap, other, anchor_d, row_number() OVER (PARTITION BY cap ORDER BY anchor_d, other) AS r FROM anch),
+full_ext AS MATERIALIZED (SELECT nb.cap, nb.other, nb.anchor_d, coalesce(CASE WHEN r <= 8 THEN e.reach_out END, least(max(CASE WHEN r <= 8 THEN e.reach_out END) OVER (PARTITION BY nb.cap), nb.anchor_d / 2)) AS reach_out FROM nb JOIN ext e ON e.cap = nb.cap AND e.other = nb.other)"""
+
+
+@query("capsule_gap_neighbours", f"{_PB2}{o.extent()}{_NEIGHBOURS}{o.GAP.replace('FROM ext a JOIN ext b', 'FROM full_ext a JOIN full_ext b')} SELECT cap, other, round(gap, 6) AS gap FROM gap")
+def capsule_gap_neighbours(spark, d):
+    """Directions to the eight nearest capsules only."""
+    return model(spark, d, neighbours=8).gaps().select("cap", "other", *r6("gap"))
+
+
 _RADIUS = """,
 rad AS MATERIALIZED (SELECT cap, quantile_cont(d, 0.9) AS value FROM att GROUP BY 1),
 rn AS MATERIALIZED (SELECT rad.cap, value, coalesce(near.d, 0.0::DOUBLE) AS near1 FROM rad LEFT JOIN near ON near.cap = rad.cap AND k = 1),
@@ -240,17 +252,21 @@ def skyline_unfolded(spark, d):
 
 
 _RLE_SQL = "first_pos, cap, round(lead_bar, 6) AS lead_bar, round(repeat_bar, 6) AS repeat_bar, repeat_n"
-_RLE = ["first_pos", "cap", *r6("lead_bar", "repeat_bar"), "repeat_n"]
+
+
+def _rle_columns():
+    return ["first_pos", "cap", *r6("lead_bar", "repeat_bar"), "repeat_n"]
+
 
 
 @query("skyline_rle", f"{_SKY} SELECT {_RLE_SQL} FROM rle")
 def skyline_rle(spark, d):
-    return _rle(spark, d)[1].select(*_RLE)
+    return _rle(spark, d)[1].select(*_rle_columns())
 
 
 @query("skyline_append_mode", f"{_DIR}{o.reach()}{o.walk()}{o.rle('append')} SELECT {_RLE_SQL} FROM rle")
 def skyline_append_mode(spark, d):
-    return _rle(spark, d, "append")[1].select(*_RLE)
+    return _rle(spark, d, "append")[1].select(*_rle_columns())
 
 
 @query("cut_fixed", f"{_SKY} SELECT first_pos, bars FROM groups_scored WHERE line = 25 AND bars >= 5")
@@ -379,7 +395,7 @@ def cut_linkage(linkage: DataFrame, caps: DataFrame, t: float) -> DataFrame:
 def single_link_unfolded(spark, d):
     m = model(spark, d)
     order = walk.density_walk(m.gaps().withColumnRenamed("gap", "reach"))
-    return skyline.unfold_rle(order, m.cores()).select(*_RLE)
+    return skyline.unfold_rle(order, m.cores()).select(*_rle_columns())
 
 
 @query("boruvka_mst_weight", f"{_DIR}{o.reach()}{o.walk()} SELECT count(*) AS edges, round(sum(reach), 6) AS weight FROM walk WHERE reach IS NOT NULL")
@@ -651,17 +667,35 @@ def walk_sequences_affine(spark, d):
 
 @query("skyline_sequences_edit", f"{o.skyline_base('us', 'edit')} SELECT {_RLE_SQL} FROM rle")
 def skyline_sequences_edit(spark, d):
-    return _rle(spark, d, view="url_sequences", distance="edit")[1].select(*_RLE)
+    return _rle(spark, d, view="url_sequences", distance="edit")[1].select(*_rle_columns())
 
 
 @query("skyline_baskets", f"{o.skyline_base('ob', 'jaccard_set')} SELECT {_RLE_SQL} FROM rle")
 def skyline_baskets(spark, d):
-    return _rle(spark, d, view="order_baskets", distance="jaccard_set")[1].select(*_RLE)
+    return _rle(spark, d, view="order_baskets", distance="jaccard_set")[1].select(*_rle_columns())
 
 
 @query("skyline_embeddings", f"{o.skyline_base('ev', 'euclid_v')} SELECT {_RLE_SQL} FROM rle")
 def skyline_embeddings(spark, d):
-    return _rle(spark, d, view="embed_vectors", distance="euclid_vectors")[1].select(*_RLE)
+    return _rle(spark, d, view="embed_vectors", distance="euclid_vectors")[1].select(*_rle_columns())
+
+
+@query("score_by_method_s")
+def score_by_method_s(spark, d):
+    """Mean score of capsules and of samples, three seeds each."""
+    grid = experiments.scores(spark, views.planted_bits(spark, d), "jaccard_bits", 10, (20, 50), (1, 2, 3))
+    return experiments.by_method(spark, grid)
+
+
+@query("score_gain_over_sampling")
+def score_gain_over_sampling(spark, d):
+    return experiments.gain(spark, experiments.scores(spark, views.planted_bits(spark, d), "jaccard_bits", 10, (20, 50), (1, 2, 3)))
+
+
+@query("score_directional_vs_ball")
+def score_directional_vs_ball(spark, d):
+    grid = experiments.scores(spark, views.planted_points(spark, d), "euclid_points", 8, (25, 50), (1, 2, 3), ("directional", "ball"))
+    return experiments.by_method(spark, grid)
 
 
 @query("kmeans_embeddings")

@@ -207,18 +207,21 @@ def _(spark, d):
 def _window(name, sql, **columns):
     @query(name, f"SELECT event_id, {sql} FROM events")
     def run(spark, d):
-        return t(spark, d, "events").select("event_id", *[c.alias(n) for n, c in columns.items()])
+        return t(spark, d, "events").select("event_id", *[c().alias(n) for n, c in columns.items()])
+
+
+def _u():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
 
 
-_u = Window.partitionBy("user_id").orderBy("ts", "event_id")
 _U = "(PARTITION BY user_id ORDER BY ts, event_id)"
-_window("rel_win_rank", "rank() OVER (PARTITION BY user_id ORDER BY event_type) AS rk, dense_rank() OVER (PARTITION BY user_id ORDER BY event_type) AS dr", rk=F.rank().over(Window.partitionBy("user_id").orderBy("event_type")).cast("bigint"), dr=F.dense_rank().over(Window.partitionBy("user_id").orderBy("event_type")).cast("bigint"))
-_window("rel_win_ntile", f"ntile(4) OVER {_U} AS q", q=F.ntile(4).over(_u).cast("bigint"))
-_window("rel_win_lag_lead", f"lag(event_id, 1, -1) OVER {_U} AS before, lead(event_id, 2, -1) OVER {_U} AS later", before=F.lag("event_id", 1, -1).over(_u), later=F.lead("event_id", 2, -1).over(_u))
-_window("rel_win_running", "round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 4) AS total", total=F.round(F.sum("value").over(_u.rowsBetween(Window.unboundedPreceding, 0)), 4))
-_window("rel_win_range_ts", "count(*) OVER (PARTITION BY user_id ORDER BY floor(epoch(ts))::BIGINT RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS day_count", day_count=F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(F.expr("timestampdiff(SECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts)")).rangeBetween(-86400, 0)))
-_window("rel_win_first_last", f"first_value(event_type) OVER {_U} AS first_type, coalesce(nth_value(event_id, 2) OVER {_U}, -1) AS second", first_type=F.first("event_type").over(_u), second=F.coalesce(F.nth_value("event_id", 2).over(_u), F.lit(-1)))
-_window("rel_win_percent_rank", f"round(percent_rank() OVER {_U}, 6) AS pr, round(cume_dist() OVER {_U}, 6) AS cd", pr=F.round(F.percent_rank().over(_u), 6), cd=F.round(F.cume_dist().over(_u), 6))
+_window("rel_win_rank", "rank() OVER (PARTITION BY user_id ORDER BY event_type) AS rk, dense_rank() OVER (PARTITION BY user_id ORDER BY event_type) AS dr", rk=lambda: F.rank().over(Window.partitionBy("user_id").orderBy("event_type")).cast("bigint"), dr=lambda: F.dense_rank().over(Window.partitionBy("user_id").orderBy("event_type")).cast("bigint"))
+_window("rel_win_ntile", f"ntile(4) OVER {_U} AS q", q=lambda: F.ntile(4).over(_u()).cast("bigint"))
+_window("rel_win_lag_lead", f"lag(event_id, 1, -1) OVER {_U} AS before, lead(event_id, 2, -1) OVER {_U} AS later", before=lambda: F.lag("event_id", 1, -1).over(_u()), later=lambda: F.lead("event_id", 2, -1).over(_u()))
+_window("rel_win_running", "round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 4) AS total", total=lambda: F.round(F.sum("value").over(_u().rowsBetween(Window.unboundedPreceding, 0)), 4))
+_window("rel_win_range_ts", "count(*) OVER (PARTITION BY user_id ORDER BY floor(epoch(ts))::BIGINT RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS day_count", day_count=lambda: F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy(F.expr("timestampdiff(SECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts)")).rangeBetween(-86400, 0)))
+_window("rel_win_first_last", f"first_value(event_type) OVER {_U} AS first_type, coalesce(nth_value(event_id, 2) OVER {_U}, -1) AS second", first_type=lambda: F.first("event_type").over(_u()), second=lambda: F.coalesce(F.nth_value("event_id", 2).over(_u()), F.lit(-1)))
+_window("rel_win_percent_rank", f"round(percent_rank() OVER {_U}, 6) AS pr, round(cume_dist() OVER {_U}, 6) AS cd", pr=lambda: F.round(F.percent_rank().over(_u()), 6), cd=lambda: F.round(F.cume_dist().over(_u()), 6))
 
 # sort, limit, top
 
