@@ -111,22 +111,26 @@ def _decided(docs: DataFrame, seed: int, weights: tuple[int, ...], cap: float, i
     second = stored(crossing(fine, "_mix_finer"), "mix-fine")
     at_second = at_first.drop("rest", "done").join(second, _same("_mix_source", "x_source") & (F.col("_mix_finer") == F.col("x_key")))
     order = Window.partitionBy("_mix_source").orderBy("_mix_odds", "_mix_id", "_mix_size").rowsBetween(Window.unboundedPreceding, 0)
-    before = F.col("until") - F.col("_mix_size")
-    last = at_second.withColumn("until", F.col("done") + F.sum("_mix_size").over(order)).where((before < F.col("rest")) & (F.col("until") - F.col("rest") <= F.col("rest") - before))
-    cut = last.groupBy(F.col("_mix_source").alias("c_source")).agg(F.max(_rank_key()).alias("cut"))
+    head = at_second.withColumn("until", F.col("done") + F.sum("_mix_size").over(order)).where(F.col("until") <= F.col("rest"))
+    cut = stored(head.groupBy(F.col("_mix_source").alias("c_source")).agg(F.max(_rank_key()).alias("cut"), F.max("until").alias("until")), "mix-cut")
     bounds = (
         rest.join(first.select(F.col("x_source").alias("f_source"), F.col("x_key").alias("f_bucket")), _same("r_source", "f_source"), "left")
-        .join(second.select(F.col("x_source").alias("g_source"), F.col("x_key").alias("f_finer")), _same("r_source", "g_source"), "left")
+        .join(second.select(F.col("x_source").alias("g_source"), F.col("x_key").alias("f_finer"), "done"), _same("r_source", "g_source"), "left")
         .join(cut, _same("r_source", "c_source"), "left")
-        .select(F.col("r_source").alias("_mix_b_source"), F.col("rest").alias("_mix_rest"), F.col("f_bucket").alias("_mix_f_bucket"), F.col("f_finer").alias("_mix_f_finer"), F.col("cut").alias("_mix_cut"))
+        .select(F.col("r_source").alias("_mix_b_source"), F.col("rest").alias("_mix_rest"), F.col("f_bucket").alias("_mix_f_bucket"), F.col("f_finer").alias("_mix_f_finer"), F.col("cut").alias("_mix_cut"), (F.col("rest") - F.coalesce("until", "done")).alias("_mix_gap"))
     )
     bounds = stored(bounds, "mix-bounds")
     here = F.col("_mix_bucket") == F.col("_mix_f_bucket")
     earlier = (F.col("_mix_bucket") < F.col("_mix_f_bucket")) | (here & (F.col("_mix_finer") < F.col("_mix_f_finer")))
     within = here & (F.col("_mix_finer") == F.col("_mix_f_finer")) & F.col("_mix_cut").isNotNull() & (_rank_key() <= F.col("_mix_cut"))
+    taken = F.coalesce(earlier | within, F.lit(False))
+    # the last place: of what the head leaves, the document nearest in size to the gap
+    off = F.abs(F.col("_mix_size") - F.col("_mix_gap"))
+    left = candidates.join(bounds, _same("_mix_source", "_mix_b_source")).where(F.col("_mix_gap").isNotNull() & ~taken & (off < F.col("_mix_gap")))
+    last = stored(left.groupBy(F.col("_mix_source").alias("_mix_l_source")).agg(F.min(F.struct(off.alias("off"), _rank_key().alias("key"))).alias("m")).select("_mix_l_source", F.col("m.key").alias("_mix_last")), "mix-last")
     # without a crossing, the fractions of a source don't reach the rest (then all are taken) or the rest is nothing
-    extra = F.when(F.col("_mix_p") <= 0, 0).when(F.col("_mix_f_bucket").isNull(), F.when(F.col("_mix_rest") > 0, 1).otherwise(0)).when(earlier | within, 1).otherwise(0)
-    out = _drawn(rows if whole else base, targets, seed, cap, weight is not None).join(bounds, _same("_mix_source", "_mix_b_source"))
+    extra = F.when(F.col("_mix_p") <= 0, 0).when(F.col("_mix_f_bucket").isNull(), F.when(F.col("_mix_rest") > 0, 1).otherwise(0)).when(taken | F.coalesce(_rank_key() == F.col("_mix_last"), F.lit(False)), 1).otherwise(0)
+    out = _drawn(rows if whole else base, targets, seed, cap, weight is not None).join(bounds, _same("_mix_source", "_mix_b_source")).join(last, _same("_mix_source", "_mix_l_source"), "left")
     return out.withColumn("_mix_copies", (F.col("_mix_certain") + extra).cast("long"))
 
 

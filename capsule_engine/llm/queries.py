@@ -103,10 +103,17 @@ WITH d AS (
   SELECT *, target - sum(sure * size) OVER (PARTITION BY source) AS rest, CASE WHEN p > 0 THEN (u / (1 - u)) / (p / (1 - p)) END AS odds FROM p
 ), c AS (
   SELECT *, sum(CASE WHEN p > 0 THEN size ELSE 0 END) OVER (PARTITION BY source ORDER BY odds NULLS LAST, doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS until FROM q
+), h AS (
+  SELECT *, p > 0 AND until <= rest AS head FROM c
+), x AS (
+  SELECT source, first(rest) - coalesce(sum(size) FILTER (WHERE head), 0) AS gap FROM h GROUP BY source
+), n AS (
+  SELECT h.source, min(struct_pack(o := abs(size - gap), d := odds, i := doc_id, s := size)) AS best
+  FROM h JOIN x ON h.source IS NOT DISTINCT FROM x.source WHERE p > 0 AND NOT head AND abs(size - gap) < gap GROUP BY 1
 )
-SELECT doc_id, size, source_size, target,
-  ((sure + CASE WHEN p > 0 AND until - size < rest AND until - rest <= rest - (until - size) THEN 1 ELSE 0 END) * size)::BIGINT AS taken
-FROM c
+SELECT h.doc_id, h.size, source_size, target,
+  ((sure + CASE WHEN head OR (p > 0 AND best IS NOT NULL AND odds = best.d AND doc_id = best.i AND h.size = best.s) THEN 1 ELSE 0 END) * h.size)::BIGINT AS taken
+FROM h LEFT JOIN n ON h.source IS NOT DISTINCT FROM n.source
 """
 
 _URL_SQL = r"""

@@ -113,7 +113,7 @@ def _segments(texts: list[str], labels: np.ndarray, window: int):
     return bags, np.array(owner)
 
 
-def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int = 4, window: int = 64, epochs: int = 100, rate: float = 0.1, decay: float = 1e-4, least: float = 2.5, seed: int = 5) -> Model:
+def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int = 4, window: int = 64, epochs: int = 100, rate: float = 0.1, decay: float = 1e-4, least: float | None = None, seed: int = 5) -> Model:
     """Joint training of table and softmax with adaptive gradient steps over all windows.
 
     A window is averaged over `window` places, empty ones included, so that a few words stay a few words. A label holds
@@ -143,6 +143,8 @@ def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int =
             (toxic if labels[k] else clean)[np.unique(np.concatenate(own))] += 1
     n1, n0 = labels.sum(), (labels == 0).sum()
     odds = np.log((toxic + 0.5) / (n1 + 1)) - np.log((clean + 0.5) / (n0 + 1))
+    if least is None:  # more texts bring more n-grams to chance upon
+        least = 1.25 + 0.3 * float(np.log(n1))
     # shrunk by its own uncertainty: n-grams that tell the classes apart by less than `least` standard errors are left out
     error = np.sqrt(1 / (toxic + 0.5) + 1 / (clean + 0.5))
     odds *= np.maximum(0.0, 1 - (least * error / np.maximum(np.abs(odds), 1e-9)) ** 2)
