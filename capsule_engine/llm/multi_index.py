@@ -81,7 +81,7 @@ class MultiIndex:
         return out
 
 
-def fit(sample: np.ndarray, centroids: int = 16, k: int = 10, recall: float = 0.97, trials: int = 200) -> MultiIndex:
+def fit(sample: np.ndarray, centroids: int = 16, k: int = 10, recall: float = 0.98, trials: int = 200) -> MultiIndex:
     """Codebooks from the sample, and the share of rows that finds `recall` of the sample's own k nearest."""
     half = max(1, sample.shape[1] // 2)
     index = MultiIndex(sample.shape[1], half, kmeans(sample[:, :half], centroids), kmeans(sample[:, half:], centroids) if sample.shape[1] > half else np.zeros((1, 0)))
