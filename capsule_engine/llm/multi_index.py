@@ -21,7 +21,7 @@ from ._common import stored
 #: Rows that codebooks and calibration see, at most about (drawn by a hash of the id).
 SAMPLE = 8192
 #: Rows of one cell that a task holds at a time; larger cells are dealt to several tasks.
-BLOCK = 4096
+LEAST_BLOCK, MOST_BLOCK = 512, 16_384
 
 
 def kmeans(x: np.ndarray, k: int, rounds: int = 12, seed: int = 3) -> np.ndarray:
@@ -145,7 +145,8 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, centroids: int = 1
     sizes = {r["cell"]: r["count"] for r in placed.groupBy("cell").count().collect()}  # at most centroids squared
     wanted = index.share * total
     # a crowded cell is dealt out in parts, and its queries go to each of them
-    parts = {c: -(-n // BLOCK) for c, n in sizes.items()}
+    block = min(MOST_BLOCK, max(LEAST_BLOCK, total // 2048))
+    parts = {c: -(-n // block) for c, n in sizes.items()}
 
     def route(batches):
         held = halves.value

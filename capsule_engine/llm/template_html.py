@@ -11,6 +11,7 @@ most of the changing text; pages give up the blocks in that slot, less what menu
 from __future__ import annotations
 
 import html as _html
+import math
 import re
 from collections import defaultdict
 from zlib import crc32
@@ -44,6 +45,7 @@ _WORDS = re.compile(r"[A-Za-z]+")
 _DIGITS = re.compile(r"\d+")
 _DEEP = 200
 _HELD = 30_000
+_SALTS = 16
 
 
 class _Element:
@@ -259,8 +261,11 @@ def templates(tokens: DataFrame, support: float = 0.9, least: int = 3) -> DataFr
     `support` of the host's pages, once on each; elements nest by their paths. Hosts of fewer than `least` pages have no
     template of their own.
     """
-    size = tokens.where("path = ''").select(F.col("host").alias("h"), F.col("pages").alias("host_pages"))
-    frequent = tokens.where("path <> ''").join(size, F.col("host") == F.col("h")).where((F.col("host_pages") >= least) & (F.col("pages") >= F.ceil(F.col("host_pages") * support)))
+    # a host may hold a third of all tokens: its page count is laid out once per salt, and tokens are spread over the salts
+    salts = F.explode(F.sequence(F.lit(0), F.lit(_SALTS - 1)))
+    size = tokens.where("path = ''").select(F.col("host").alias("h"), F.col("pages").alias("host_pages"), salts.alias("h_salt"))
+    seen = tokens.where((F.col("path") != "") & (F.col("pages") >= math.ceil(least * support))).withColumn("salt", F.pmod(F.xxhash64("path", "text"), F.lit(_SALTS)).cast("int"))
+    frequent = seen.join(size, (F.col("host") == F.col("h")) & (F.col("salt") == F.col("h_salt"))).where((F.col("host_pages") >= least) & (F.col("pages") >= F.ceil(F.col("host_pages") * support)))
     # frequent tokens of a host are at most 1/support times those of a page
     classed = frequent.withColumn("class", F.xxhash64("pages", "hash", "sum"))
     grouped = classed.groupBy("host", "host_pages").agg(F.sort_array(F.collect_list(F.struct("path", "text", "pages", "once", "chars", "class"))).alias("tokens"))
