@@ -103,7 +103,7 @@ def speed_up(spark: SparkSession, sf_dir: str, sizes, s: int = 100, k: int = 5)
     return pd.DataFrame(out, columns=["n", "exact", "capsules", "factor"])
 
 
-def sequences(spark: SparkSession, sf_dir: str, s: int = 50, k: int = 5) -> pd.DataFrame:
+def sequences(spark: SparkSession, sf_dir: str, s: int = 50, k: int = 5, exact_below: int = 1000) -> pd.DataFrame:
     """method, seconds, distances on whole sequences under affine-gap alignment."""
     v, sp = views.url_sequences(spark, sf_dir), space("align_cost")
     n = v.count()
@@ -117,7 +117,7 @@ def sequences(spark: SparkSession, sf_dir: str, s: int = 50, k: int = 5) -> pd.D
     drawn = draw_seeds(v, s)
     timed("capsules", n * s + s * (s - 1) // 2, lambda: walk.density_walk(build_capsules(v, s, sp, k=k, seeds=drawn).reach()).toPandas())
     timed("sampling", n * s + s * (s - 1) // 2, lambda: attach(v, Anchors.of(drawn, sp), sp).toPandas())
-    if n <= 3000:
+    if n <= exact_below:
         timed("exact", n * (n - 1), lambda: baselines.walk_exact(v, sp, k).toPandas())
     return pd.DataFrame(out, columns=["method", "seconds", "distances"])
 

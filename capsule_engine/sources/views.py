@@ -26,6 +26,12 @@ def require_object_view(df: DataFrame, payload: tuple[str, ...]) -> DataFrame:
     return df
 
 
+def _spread(ids: DataFrame) -> DataFrame:
+    """An input of fewer splits than cores (one small file) is dealt out by its narrow id column; a large one isn't touched."""
+    n = ids.sparkSession.sparkContext.defaultParallelism
+    return ids if ids._jdf.rdd().getNumPartitions() >= n else ids.repartition(n)
+
+
 def _hashed(tag: str, key: Column) -> Column:
     return F.concat(*[F.md5(F.concat(F.lit(f"{tag}{i}:"), key.cast("string"))) for i in range(4)])
 
@@ -40,7 +46,7 @@ def planted_bits(spark: SparkSession, sf_dir: str) -> DataFrame:
     """100-bit strings as two words: ten clusters (two of them tiny) and a fifth of noise."""
     oid = F.col("event_id")
     truth = F.when(oid < TINY[0], 8).when(oid < sum(TINY), 9).when(oid % 5 == 0, -1).otherwise((oid % 8).cast("int"))
-    base = table(spark, sf_dir, "events").select(oid.cast("bigint").alias("oid"), truth.cast("int").alias("truth"))
+    base = _spread(table(spark, sf_dir, "events").select("event_id")).select(oid.cast("bigint").alias("oid"), truth.cast("int").alias("truth"))
     h, t = _hashed("b", F.col("oid")), _hashed("t", F.col("truth"))
 
     def word(start):
@@ -62,7 +68,7 @@ def planted_points(spark: SparkSession, sf_dir: str) -> DataFrame:
     t = F.col("oid") % 8
     x = F.when(noise, 24 * u1 - 4).otherwise(r * F.cos(a) + 5.5 * (t % 4))
     y = F.when(noise, 14 * u2 - 4).otherwise(r * F.sin(a) + 5.5 * F.floor(t / 4))
-    return table(spark, sf_dir, "events").select(oid.alias("oid")).select("oid", F.round(x, 6).alias("x"), F.round(y, 6).alias("y"), F.when(noise, -1).otherwise(t).cast("int").alias("truth"))
+    return _spread(table(spark, sf_dir, "events").select("event_id")).select(oid.alias("oid")).select("oid", F.round(x, 6).alias("x"), F.round(y, 6).alias("y"), F.when(noise, -1).otherwise(t).cast("int").alias("truth"))
 
 
 def doc_bigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
