@@ -24,6 +24,11 @@ def unfold_rle(walk: DataFrame, cores: DataFrame, mode: str = "lead", run_cols:
     return joined.select(*run, F.coalesce(F.sum(F.col("repeat_n") + 1).over(before), F.lit(0)).alias("first_pos"), "cap", F.col("reach").alias("lead_bar"), F.col("core").alias("repeat_bar"), "repeat_n")
 
 
+def held(per_capsule: DataFrame) -> DataFrame:
+    """A table of one row per capsule, worked out once and kept on the driver, where several results hang on it."""
+    return per_capsule.sparkSession.createDataFrame(per_capsule.collect(), per_capsule.schema)
+
+
 def unfold(walk: DataFrame, cores: DataFrame, mode: str = "lead") -> DataFrame:
     """pos, cap, bar: one row per bar. Grows with the objects; use the run-length form where they are many."""
     rle = unfold_rle(walk, cores, mode)

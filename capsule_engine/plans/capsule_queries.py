@@ -242,7 +242,7 @@ _SKY = o.skyline_base()
 
 def _rle(spark, d, mode="lead", **kw):
     m = model(spark, d, **kw)
-    return m, skyline.unfold_rle(walk.density_walk(m.reach()), m.cores(), mode)
+    return m, skyline.held(skyline.unfold_rle(walk.density_walk(m.reach()), m.cores(), mode))
 
 
 @query("skyline_unfolded", f"{_SKY} SELECT pos, b.cap, round(bar, 6) AS bar FROM (SELECT first_pos + i AS pos, cap, CASE WHEN i = 0 THEN lead_bar ELSE repeat_bar END AS bar FROM rle, LATERAL (SELECT unnest(range(0, repeat_n + 1)) AS i)) b")
@@ -546,7 +546,7 @@ def sample_walk(spark, d):
 def _sample_rle(spark, d, **kw):
     _, _, _, pairs, cores = _sample(spark, d, **kw)
     one = cores.select(F.col("oid").alias("cap"), F.lit(1).cast("bigint").alias("n"), "core")
-    return skyline.unfold_rle(walk.density_walk(baselines.reach_pairs(pairs, cores)), one)
+    return skyline.held(skyline.unfold_rle(walk.density_walk(baselines.reach_pairs(pairs, cores)), one))
 
 
 @query("sample_best_cut", f"{_SAMPLE_SKY} SELECT line, round(t, 6) AS t, k, round(score, 6) AS score FROM best_scored")
