@@ -228,6 +228,17 @@ def register_distance(name: str, payload: tuple[str, ...], column_fn=None, block
     return register_space(Space(name, payload, column_fn, block_fn or _no_block, is_metric, cost))
 
 
+def metered(space: Space, counter) -> Space:
+    """The space with its distances counted: counter is a Spark accumulator (a repeated task counts again)."""
+
+    def block(x, anchors):
+        out = space.block(x, anchors)
+        counter.add(out.size)
+        return out
+
+    return replace(space, block=block)
+
+
 def _no_block(x, anchors):
     raise NotImplementedError("this distance has a column form only: use path='sql'")
 

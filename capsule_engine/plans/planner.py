@@ -11,7 +11,7 @@ from ..operators.attach import DENSE
 @dataclass(frozen=True)
 class PlanChoice:
     """path: 'columns' (built-in expressions, no Python), 'fused' (one Arrow pass with dense statistics),
-    'attach' (labels only) or 'batches' (too many anchors for dense statistics: several passes)."""
+    'attach' (labels only) or 'neighbours' (too many anchors for dense statistics: directions to the nearest only)."""
 
     path: str
     passes: int
@@ -30,8 +30,8 @@ def choose(n_est: int, s: int, space: Space, need_pairs: bool = True, memory: in
         return PlanChoice("attach", 1, rows, 8 * s * rows, "labels need the nearest anchor only")
     if s <= DENSE and dense <= memory // 2:
         return PlanChoice("fused", 1, rows, dense + 8 * s * rows, "one pass, statistics of s*s pairs in each task")
-    groups = -(-s // DENSE)
-    return PlanChoice("batches", groups * groups, rows, memory, "statistics of s*s pairs don't fit a task: blocks of anchor pairs, a pass each")
+    m = max(1, min(s - 1, memory // 2 // (7 * 8 * s)))
+    return PlanChoice("neighbours", 1, rows, 7 * 8 * s * m + 8 * s * rows, f"statistics of s*s pairs don't fit a task: neighbours={m}")
 
 
 def cost_of(n: int, s: int, space: Space, per_second: float = 1e8, cores: int = 1) -> float:

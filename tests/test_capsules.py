@@ -346,3 +346,10 @@ def test_measures(spark):
     assert measures.distance_calls(100, 10) == {"attach": 1000, "anchors": 45}
     sky = spark.createDataFrame([(1.0,), (2.0,)], "bar double")
     assert measures.skyline_l1(sky, sky).first().value == 0
+
+
+def test_a_build_takes_each_distance_once(spark):
+    v = views.planted_bits(spark, "/root/testdata/sf0.001")
+    calls = spark.sparkContext.accumulator(0)
+    build_capsules(v, 10, D.metered(D.space("jaccard_bits"), calls))
+    assert calls.value == 1000 * 10 + 10 * 10  # objects against anchors, and the anchors' own

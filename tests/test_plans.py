@@ -64,7 +64,7 @@ def test_planner():
     assert choose(10**9, 20, bits, need_pairs=False).path == "columns"
     assert choose(10**9, 20, edit, need_pairs=False).path == "attach"
     assert choose(10**12, 1000, bits).path == "fused"
-    assert choose(10**12, 10**5, bits).path == "batches"
+    assert choose(10**12, 10**5, bits).path == "neighbours"
     assert cost_of(2 * 10**6, 100, bits) == pytest.approx(2, rel=0.01)
 
 
