@@ -11,6 +11,8 @@ neighbours themselves); that is exact and linear.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 import pandas as pd
 import pyarrow as pa
@@ -115,11 +117,16 @@ def near_duplicates(docs: DataFrame, width: int = 3, id_col: str = "doc_id", tex
     table. Exact copies share one fingerprint, so pairs are sought between distinct fingerprints only.
     """
     marked = stored(fingerprints(docs, width, id_col, text_col), "simhash-fingerprints")
-    distinct = stored(marked.groupBy("fp").agg(F.min("doc_id").alias("least")).withColumn("node", F.col("fp")), "simhash-distinct")
-    linked = components(links(distinct.select("fp", "node")), "simhash-components")
-    named = distinct.join(linked.withColumnRenamed("node", "l_node"), F.col("node") == F.col("l_node"), "left").select("fp", "least", F.coalesce("component", "node").alias("group"))
+    distinct = stored(marked.select("fp").distinct().withColumn("node", F.col("fp")), "simhash-distinct")
+    return labelled(marked, components(links(distinct), "simhash-components"), "simhash")
+
+
+def labelled(marked: DataFrame, linked: DataFrame, tag: str) -> DataFrame:
+    """marked (doc_id, fp) with the component_id and group of its fp; linked (node, component) joins fingerprints."""
+    distinct = marked.groupBy("fp").agg(F.min("doc_id").alias("least"))
+    named = stored(distinct.join(linked, F.col("fp") == F.col("node"), "left").select("fp", "least", F.coalesce("component", "fp").alias("group")), f"{tag}-named")
     ids = named.groupBy("group").agg(F.min("least").alias("component_id"))
-    final = stored(named.select(F.col("fp").alias("f"), "group").join(ids.withColumnRenamed("group", "g"), F.col("group") == F.col("g")).select("f", "component_id", "group"), "simhash-labels")
+    final = stored(named.select(F.col("fp").alias("f"), "group").join(ids.withColumnRenamed("group", "g"), F.col("group") == F.col("g")).select("f", "component_id", "group"), f"{tag}-labels")
     return marked.join(final, F.col("fp") == F.col("f")).select("doc_id", "fp", "component_id", "group")
 
 
@@ -129,13 +136,18 @@ def deduplicated(docs: DataFrame, width: int = 3, id_col: str = "doc_id", text_c
     Of rows that repeat a doc_id one stays. A group whose ids are all null keeps one row of its least fingerprint.
     """
     found = stored(near_duplicates(docs, width, id_col, text_col), "simhash-groups")
+    return keep_least(docs, found, lambda t: int(np.uint64(fingerprint(t, width)).view(np.int64)), id_col, text_col)
+
+
+def keep_least(docs: DataFrame, found: DataFrame, number: Callable[[str | None], int], id_col: str, text_col: str) -> DataFrame:
+    """The rows of docs that stay; found: doc_id, fp, component_id, group; number: the fp of a text."""
     kept = found.where(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias("_kept")).agg(F.count(F.lit(1)).alias("_n"))
     own = F.col(id_col).cast("long") == F.col("_kept")
     out = docs.join(kept.where("_n = 1"), own, "left_semi")
     if not (again := kept.where("_n > 1")).isEmpty():
         out = out.union(docs.join(again, own, "left_semi").dropDuplicates([id_col]))
     if not (alone := found.where(F.col("component_id").isNull() & (F.col("fp") == F.col("group"))).select(F.col("fp").alias("_fp")).distinct()).isEmpty():
-        mark = F.pandas_udf(lambda texts: pd.Series([int(np.uint64(fingerprint(t, width)).view(np.int64)) for t in texts], dtype="int64"), "long")
+        mark = F.pandas_udf(lambda texts: pd.Series([number(t) for t in texts], dtype="int64"), "long")
         nulls = docs.where(F.col(id_col).isNull()).withColumn("_mark", mark(F.col(text_col)))
         out = out.union(nulls.join(alone, F.col("_mark") == F.col("_fp"), "left_semi").dropDuplicates(["_mark"]).drop("_mark"))
     return out

@@ -335,3 +335,56 @@ def test_toxicity_odd_input(spark, docs, clashing, empty):
         assert 0 <= one.score(None) <= 1
     assert toxicity.score(empty, one).count() == 0
     assert toxicity.training_rows(empty, labels, F.lit(True)) == ([], [])
+
+
+def brute_near_copies(table, least=0.8):
+    """Least doc_id of each document's component under Jaccard of five-word shingles, by plain sets and all pairs that share one."""
+
+    def shingled(text):
+        words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+        return {tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))} if words else set()
+
+    ids, sets, root, held = [i for i, _ in table], [shingled(t) for _, t in table], list(range(len(table))), {}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for i, s in enumerate(sets):
+        for j in {j for g in s or [None] for j in held.setdefault(g, [])}:
+            both = len(s & sets[j])
+            if not s or both >= least * (len(s) + len(sets[j]) - both) - 1e-9:
+                root[max(find(i), find(j))] = min(find(i), find(j))
+        for g in s or [None]:
+            held[g].append(i)
+    out = {}
+    for i, d in enumerate(ids):
+        if d is not None:
+            out[find(i)] = min(d, out.get(find(i), d))
+    return [out.get(find(i)) for i in range(len(ids))]
+
+
+def test_pipeline_stage_drops_what_jaccard_calls_copies(spark, docs, empty):
+    """Before, the stage took 3-word SimHash within two bits and left edited copies of a similarity of 0.8 or more in."""
+    import corpus_pipeline
+    from capsule_engine.llm import near_copies
+
+    rng = random.Random(9)
+    texts = []
+    for _ in range(40):  # edits of few to many words, on both sides of the limit
+        words = [f"w{rng.randrange(500)}" for _ in range(rng.randint(5, 200))]
+        for edits in (0, 0, 1, 2, 3, 5, 9):
+            texts.append(" ".join(f"x{rng.randrange(500)}" if i in rng.sample(range(len(words)), min(edits, len(words))) else w for i, w in enumerate(words)))
+    planted = spark.createDataFrame(rows(texts), DOCS)
+    real = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    for given in (planted, real):
+        table = [(r["doc_id"], r["text"]) for r in given.select("doc_id", "text").collect()]
+        want = sorted(set(brute_near_copies(table)))
+        got = corpus_pipeline.drop_near_duplicates(spark, given, None)
+        assert got.columns == given.columns and sorted(r["doc_id"] for r in got.collect()) == want
+    table = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()]
+    got = sorted((str(r["doc_id"]), str(r["component_id"])) for r in near_copies.near_duplicates(docs).collect())
+    assert got == sorted(zip([str(d) for d, _ in table], map(str, brute_near_copies(table))))
+    assert near_copies.deduplicated(empty).count() == 0
+    assert near_copies.deduplicated(spark.createDataFrame([(None, "a b c d e", "en", "s", 1)] * 3, DOCS)).count() == 1
