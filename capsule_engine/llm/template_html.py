@@ -1,6 +1,6 @@
 """Main text of web pages by equivalence-class template deduction (operator 6).
 
-The tokens of a page are its elements, told apart by their path of tags and classes, and its text blocks. Tokens of a
+The tokens of a page are its elements, told apart by a hash of their path of tags and classes, and its text blocks. Tokens of a
 host that occur equally often on every page have the same occurrence vector and form an equivalence class; vectors are
 compared by order-free hashes of their (page, count) entries, so that a host of any size is summed where its pages lie.
 Classes that stand once on nearly all pages of the host nest into its template: their elements are the frame, their
@@ -17,6 +17,7 @@ from collections import defaultdict
 from zlib import crc32
 
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -35,54 +36,64 @@ DROPPED_WORDS = frozenset(
     "ad ads adv advert adverts advertisement advertising sponsor sponsored promo promotion banner cookie cookies consent gdpr notice notices alert "
     "sidebar side aside widget widgets menu menus navbar nav navigation breadcrumb breadcrumbs pager pagination share sharing social related recommended recommendations "
     "comment comments disqus respond reply replies newsletter subscribe subscription signup login search popup modal overlay footer header masthead copyright toolbar "
-    "skip hidden toc tags byline".split()
+    "skip hidden toc tags byline "
+    "cookienotice cookiebanner cookieconsent cookiebar gdprbanner consentbanner adbanner adcontainer adslot adunit adbox advertbox sponsoredcontent promobox "
+    "sitenav mainnav topnav subnav mainmenu topmenu sitemenu navmenu navigationmenu siteheader sitefooter pageheader pagefooter pagefoot topbar leftsidebar rightsidebar "
+    "sharebar sharebuttons sharelinks socialshare socialsharing sociallinks socialmedia socialbuttons relatedposts relatedarticles relatedlinks relatedcontent "
+    "commentlist commentform commentssection commentsarea newslettersignup newsletterform subscribeform searchform searchbox loginform skiplink backtotop".split()
 )
+#: A class never drops these.
+UNDROPPED = frozenset("article main body html".split())
 MAIN_WORDS = frozenset("article content main post entry story maincontent articlebody postbody entrycontent postcontent".split())
 
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)([^<>"']*(?:"[^"]*"[^<>"']*|'[^']*'[^<>"']*)*)>""", re.S)
 _ATTR = re.compile(r"""([^\s=/"'>]+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""")
-_WORDS = re.compile(r"[A-Za-z]+")
 _DIGITS = re.compile(r"\d+")
-_DEEP = 200
 _HELD = 30_000
 _SALTS = 16
 
 
 class _Element:
-    __slots__ = ("name", "path", "dropped", "main", "inside")
+    """hard: dropped for good; soft: the nearest element, itself included, that only a class or id drops; inside: in the slot."""
 
-    def __init__(self, name, path, dropped, main, inside):
-        self.name, self.path, self.dropped, self.main, self.inside = name, path, dropped, main, inside
+    __slots__ = ("name", "path", "parent", "depth", "holder", "hard", "soft", "main", "inside")
+
+    def __init__(self, name, path, parent, hard, soft, main, inside):
+        self.name, self.path, self.parent, self.hard, self.main, self.inside = name, path, parent, hard, main, inside
+        self.depth = parent.depth + 1 if parent else 0
+        self.soft = self if soft else parent and parent.soft
+        self.holder = self if name in BLOCK or not parent else parent.holder
 
 
 def _attributes(raw: str) -> dict[str, str]:
     return {m[1].lower(): m[2] or m[3] or m[4] or "" for m in _ATTR.finditer(raw)}
 
 
-def _open(parent: _Element, name: str, raw: str) -> _Element:
-    sign, dropped, main = name, name in DROPPED_TAGS, name in ("article", "main")
+def _open(parent: _Element, name: str, raw: str, slot: str | None) -> _Element:
+    sign, hard, soft, main = name, name in DROPPED_TAGS, False, name in ("article", "main")
     if name == "header" and not parent.main:
-        dropped = True
+        hard = True
     if raw and not raw.isspace():
         attrs = _attributes(raw)
         label = " ".join(x for x in (attrs.get("class", ""), attrs.get("id", "")) if x)
         if label:
-            words = {w.lower() for w in _WORDS.findall(label)} | {label.lower()}
-            whole = {re.sub("[-_]", "", x.lower()) for x in label.split()}
-            if name not in ("article", "main", "body", "html"):
-                dropped |= bool(words & DROPPED_WORDS) and not (name in ("h1", "p") and parent.main and not words & {"ad", "ads", "comment", "comments", "notice"})
-            main |= bool(whole & MAIN_WORDS)
-            sign = f"{name}.{_DIGITS.sub('', label.lower())[:80]}"
+            names = {re.sub("[-_]", "", x) for x in label.lower().split()} | {x for x in re.findall("[a-z]+", label.lower()) if x in DROPPED_WORDS}
+            soft = name not in UNDROPPED and bool(names & DROPPED_WORDS) and not (name in ("h1", "p") and parent.main and not names & {"ad", "ads", "comment", "comments", "notice"})
+            main |= bool(names & MAIN_WORDS)
+            sign = f"{name}.{_DIGITS.sub('', label.lower())}"
         role = attrs.get("role", "").lower()
-        dropped |= role in DROPPED_ROLES or attrs.get("aria-hidden", "").lower() == "true" or "hidden" in raw.lower().split() or bool(re.search(r"display\s*:\s*none", attrs.get("style", ""), re.I))
+        hard |= role in DROPPED_ROLES or attrs.get("aria-hidden", "").lower() == "true" or "hidden" in raw.lower().split() or bool(re.search(r"display\s*:\s*none", attrs.get("style", ""), re.I))
         main |= role == "main" or attrs.get("itemprop", "").lower() == "articlebody"
-    return _Element(name, f"{parent.path}/{sign}"[-400:], dropped or parent.dropped, main or parent.main, parent.inside)
+    # a path is a hash of all levels and the last one's name: short at any depth
+    path = f"{xxhash.xxh64_hexdigest(f'{parent.path}/{sign}'.encode('utf-8', 'surrogatepass'))}/{sign[:80]}"
+    return _Element(name, path, parent, hard or parent.hard, soft, main or parent.main, parent.inside or path == slot)
 
 
-def walk(html: str):
+def walk(html: str, slot: str | None = None):
     """Yields ("open", element) and ("block", element, text): the blocks of a page in order, with the element they lie in."""
-    root = _Element("", "", False, False, 0)
+    root = _Element("", "", None, False, False, False, False)
     stack, pieces, held = [root], [], root
+    opened: dict[str, int] = defaultdict(int)  # elements of each name on the stack
     at, end = 0, len(html)
 
     def flush():
@@ -90,12 +101,18 @@ def walk(html: str):
         pieces.clear()
         return text
 
+    def close(k):
+        for e in stack[k:]:
+            opened[e.name] -= 1
+        del stack[k:]
+
     while at < end:
         m = _TAG.search(html, at)
         stop = m.start() if m else end
         if stop > at:
-            text, holder = html[at:stop], _holder(stack)
-            if holder.dropped or not stack[-1].dropped:  # else an inline element that is dropped out of its block
+            text, top = html[at:stop], stack[-1]
+            holder = top.holder
+            if holder.hard or not top.hard and top.soft is holder.soft:  # else an inline element that is dropped out of its block
                 if not pieces:
                     held = holder
                 pieces.append(_html.unescape(text) if "&" in text else text)
@@ -115,22 +132,23 @@ def walk(html: str):
             if block:
                 if text := flush():
                     yield ("block", held, text)
-                _implied(stack, name)
-            inner = _open(stack[-1], name, m[3])
+                _implied(stack, opened, close, name)
+            inner = _open(stack[-1], name, m[3], slot)
             if name in RAW:
-                close = re.compile(rf"</{re.escape(name)}\b[^>]*>", re.I).search(html, at)
+                raw_end = re.compile(rf"</{re.escape(name)}\b[^>]*>", re.I).search(html, at)
                 yield ("open", inner)
-                at = close.end() if close else end
+                at = raw_end.end() if raw_end else end
                 continue
             yield ("open", inner)
-            if name not in VOID and len(stack) < _DEEP:
+            if name not in VOID and len(stack) < 200:
                 stack.append(inner)
+                opened[name] += 1
         else:
-            for k in range(len(stack) - 1, 0, -1):
+            for k in () if not opened[name] else range(len(stack) - 1, 0, -1):
                 if stack[k].name == name:
                     if block and (text := flush()):
                         yield ("block", held, text)
-                    del stack[k:]
+                    close(k)
                     break
                 if not block and stack[k].name in BLOCK:
                     break  # an inline end tag doesn't close blocks
@@ -141,36 +159,68 @@ def walk(html: str):
         yield ("block", held, text)
 
 
-def _holder(stack: list[_Element]) -> _Element:
-    """The innermost block element."""
-    for e in reversed(stack):
-        if e.name in BLOCK:
-            return e
-    return stack[0]
-
-
 _CLOSES = {"li": ("li", ("ul", "ol", "menu")), "dd": ("dd dt", ("dl",)), "dt": ("dd dt", ("dl",)), "tr": ("tr td th", ("table",)), "td": ("td th", ("tr", "table")), "th": ("td th", ("tr", "table")), "option": ("option", ("select",))}
 
 
-def _implied(stack: list[_Element], name: str) -> None:
+def _implied(stack: list[_Element], opened: dict[str, int], close, name: str) -> None:
     """End tags that HTML lets authors leave out."""
-    for k in range(len(stack) - 1, 0, -1):
-        e = stack[k].name
-        if e == "p":
-            del stack[k:]
-            break
-        if e in BLOCK:
-            break
+    holder = stack[-1].holder
+    if holder.name == "p":
+        close(holder.depth)
     if name in _CLOSES:
         ends, limit = _CLOSES[name]
-        for k in range(len(stack) - 1, 0, -1):
-            if stack[k].name in ends.split():
-                del stack[k:]
+        ends = ends.split()
+        for k in range(len(stack) - 1, 0, -1) if any(opened[x] for x in ends) else ():
+            if stack[k].name in ends:
+                close(k)
                 break
             if stack[k].name in limit:
                 break
 
 
+def page_blocks(html: str, slot: str | None = None) -> tuple[list[_Element], list[tuple[_Element, str, bool]]]:
+    """The elements of a page, and its blocks with whether they are kept.
+
+    What a class or id drops takes all inside with it.
+    """
+    opens, blocks = [], []
+    for what, e, *text in walk(html, slot):
+        if what == "open":
+            opens.append(e)
+        else:
+            blocks.append((e, text[0]))
+    total, only = 0, True
+    held: dict[_Element, int] = defaultdict(int)
+    holds = set()
+    for e, text in blocks:
+        if not e.hard:
+            total += len(text)
+            only &= not (e.main and e.soft is None)
+            if e.soft is not None:
+                held[e.soft] += len(text)
+                if e.main and not e.soft.main:  # the article starts inside: a dropped part of an article isn't its holder
+                    holds.add(e.soft)
+    lifted = set()
+    if held:
+        for x in sorted(held.keys() | {y for x in held for y in _outer(x)}, key=lambda x: -x.depth):
+            outer = x.parent.soft
+            if outer is not None:
+                held[outer] += held[x]
+                if x in holds and not outer.main:
+                    holds.add(outer)
+        lifted = set()
+        kept: dict[_Element, bool] = {}
+        for x in sorted(held, key=lambda x: x.depth):
+            kept[x] = x in lifted and (x.parent.soft is None or kept[x.parent.soft])
+    return opens, [(e, text, not e.hard and (e.soft is None or kept[e.soft])) for e, text in blocks]
+
+
+def _outer(x: _Element):
+    """The class-dropped elements around one."""
+    while (x := x.parent.soft) is not None:
+        yield x
+
+
 def host_of(url: str | None) -> str:
     if not url or "://" not in url:
         return ""
@@ -189,22 +239,29 @@ def _rows(batches):
             yield from zip(*(c.to_pylist() for c in part.columns))
 
 
-def page_tokens(html: str) -> tuple[dict[str, int], dict[tuple[str, int], int], dict[str, int]]:
-    """Counts of elements by path, of text blocks by (path, hash), and characters of kept text under each path."""
+def page_tokens(html: str) -> tuple[dict[str, int], dict[tuple[str, int], int], dict[str, int], dict[str, int]]:
+    """Counts of elements by path, of text blocks by (path, hash), characters of kept text within each path, and depths."""
+    opens, blocks = page_blocks(html)
     elements: dict[str, int] = defaultdict(int)
     texts: dict[tuple[str, int], int] = defaultdict(int)
     chars: dict[str, int] = defaultdict(int)
-    for what, e, *text in walk(html):
-        if what == "open":
-            elements[e.path] += 1
-        else:
-            texts[(e.path, crc32(text[0].encode("utf-8", "surrogatepass")))] += 1
-            if not e.dropped:
-                chars[e.path] += len(text[0])
-    return elements, texts, chars
+    outer: dict[str, str] = {}
+    depths: dict[str, int] = {}
+    for e in opens:
+        elements[e.path] += 1
+        outer.setdefault(e.path, e.parent.path)
+        depths.setdefault(e.path, e.depth)
+    for e, text, kept in blocks:
+        texts[(e.path, crc32(text.encode("utf-8", "surrogatepass")))] += 1
+        if kept:
+            chars[e.path] += len(text)
+    for path in reversed(outer):  # an element opens after those it lies in
+        if path in chars:
+            chars[outer[path]] += chars[path]
+    return elements, texts, chars, depths
 
 
-TOKEN = "host string, path string, text long, pages long, once long, pieces long, hash long, sum long, chars long"
+TOKEN = "host string, path string, text long, pages long, once long, pieces long, hash long, sum long, chars long, depth long"
 
 
 def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
@@ -220,13 +277,13 @@ def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
         def rows():
             keys = list(held)
             columns = [pa.array([k[i] for k in keys], t) for i, t in enumerate((pa.string(), pa.string(), pa.int64()))]
-            columns += [pa.array([held[k][i] for k in keys], pa.int64()) for i in range(6)]
-            return pa.RecordBatch.from_arrays(columns, ["host", "path", "text", "pages", "once", "pieces", "hash", "sum", "chars"])
+            columns += [pa.array([held[k][i] for k in keys], pa.int64()) for i in range(7)]
+            return pa.RecordBatch.from_arrays(columns, ["host", "path", "text", "pages", "once", "pieces", "hash", "sum", "chars", "depth"])
 
-        def add(key, page, count, chars):
+        def add(key, page, count, chars, depth):
             x = held.get(key)
             if x is None:
-                x = held[key] = [0, 0, 0, 0, 0, 0]
+                x = held[key] = [0, 0, 0, 0, 0, 0, depth]
             h = _mix(page, count)
             x[0] += 1
             x[1] += count == 1
@@ -237,13 +294,13 @@ def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
 
         for page, url, html in _rows(batches):
             host = host_of(url)
-            elements, texts, chars = page_tokens(html or "")
+            elements, texts, chars, depths = page_tokens(html or "")
             page = page or 0
-            add((host, "", -1), page, 1, 0)
+            add((host, "", -1), page, 1, chars.get("", 0), 0)
             for p, n in elements.items():
-                add((host, names.setdefault(p, p), -1), page, n, chars.get(p, 0))
+                add((host, names.setdefault(p, p), -1), page, n, chars.get(p, 0), depths[p])
             for (p, t), n in texts.items():
-                add((host, names.setdefault(p, p), t), page, n, 0)
+                add((host, names.setdefault(p, p), t), page, n, 0, 0)
             if len(held) > _HELD:
                 yield rows()
                 held.clear()
@@ -251,7 +308,7 @@ def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
         yield rows()
 
     raw = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html")).mapInArrow(run, TOKEN)
-    return raw.groupBy("host", "path", "text").agg(*[F.sum(c).alias(c) for c in ("pages", "once", "pieces")], F.bit_xor("hash").alias("hash"), F.sum("sum").alias("sum"), F.sum("chars").alias("chars"))
+    return raw.groupBy("host", "path", "text").agg(*[F.sum(c).alias(c) for c in ("pages", "once", "pieces")], F.bit_xor("hash").alias("hash"), F.sum("sum").alias("sum"), F.sum("chars").alias("chars"), F.max("depth").alias("depth"))
 
 
 def templates(tokens: DataFrame, support: float = 0.9, least: int = 3) -> DataFrame:
@@ -263,29 +320,25 @@ def templates(tokens: DataFrame, support: float = 0.9, least: int = 3) -> DataFr
     """
     # a host may hold a third of all tokens: its page count is laid out once per salt, and tokens are spread over the salts
     salts = F.explode(F.sequence(F.lit(0), F.lit(_SALTS - 1)))
-    size = tokens.where("path = ''").select(F.col("host").alias("h"), F.col("pages").alias("host_pages"), salts.alias("h_salt"))
+    size = tokens.where("path = ''").select(F.col("host").alias("h"), F.col("pages").alias("host_pages"), F.col("chars").alias("host_chars"), salts.alias("h_salt"))
     seen = tokens.where((F.col("path") != "") & (F.col("pages") >= math.ceil(least * support))).withColumn("salt", F.pmod(F.xxhash64("path", "text"), F.lit(_SALTS)).cast("int"))
     frequent = seen.join(size, (F.col("host") == F.col("h")) & (F.col("salt") == F.col("h_salt"))).where((F.col("host_pages") >= least) & (F.col("pages") >= F.ceil(F.col("host_pages") * support)))
     # frequent tokens of a host are at most 1/support times those of a page
     classed = frequent.withColumn("class", F.xxhash64("pages", "hash", "sum"))
-    grouped = classed.groupBy("host", "host_pages").agg(F.sort_array(F.collect_list(F.struct("path", "text", "pages", "once", "chars", "class"))).alias("tokens"))
+    grouped = classed.groupBy("host", "host_pages", "host_chars").agg(F.sort_array(F.collect_list(F.struct("path", "text", "pages", "once", "chars", "depth", "class"))).alias("tokens"))
 
     def nest(batches):
         for batch in batches:
             slots, boilers = [], []
-            for tokens_ in batch.column(2).to_pylist():
+            for total, tokens_ in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
                 classes: dict[int, list[dict]] = defaultdict(list)
                 for t in tokens_:
                     classes[t["class"]].append(t)
                 frame = {t["path"]: t for ts in classes.values() for t in ts if t["text"] < 0 and t["once"] == t["pages"]}
-                every = {t["path"]: t["chars"] for t in tokens_ if t["text"] < 0}
                 boilers.append([f"{t['path']}\t{t['text']}" for t in tokens_ if t["text"] >= 0])
-                total = sum(every.values())
-                slot = ""
-                for path in sorted(frame, key=len):
-                    inside = sum(c for p, c in every.items() if p == path or p.startswith(path + "/"))
-                    if total and inside >= 0.8 * total and path.startswith(slot):
-                        slot = path
+                # elements that hold so much of the text lie in each other: the deepest is the innermost
+                holders = [t for t in frame.values() if total and t["chars"] >= 0.8 * total]
+                slot = max(holders, key=lambda t: (t["depth"], t["path"]))["path"] if holders else ""
                 slots.append(slot)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(slots, pa.string()), pa.array(boilers, pa.list_(pa.string()))], ["host", "slot", "boiler"])
 
@@ -300,17 +353,17 @@ def main_text(html: str | None, slot: str | None = None, boiler=()) -> str:
     """
     marked, slotted, rest = [], [], []
     boiler = set(boiler or ())
-    for what, e, *text in walk(html or ""):
-        if what != "block" or e.dropped:
+    for e, text, kept in page_blocks(html or "", slot or None)[1]:
+        if not kept:
             continue
         if e.main:
-            marked.append(text[0])
+            marked.append(text)
             continue
-        if boiler and f"{e.path}\t{crc32(text[0].encode('utf-8', 'surrogatepass'))}" in boiler:
+        if boiler and f"{e.path}\t{crc32(text.encode('utf-8', 'surrogatepass'))}" in boiler:
             continue
-        rest.append(text[0])
-        if slot and (e.path == slot or e.path.startswith(slot + "/")):
-            slotted.append(text[0])
+        rest.append(text)
+        if e.inside:
+            slotted.append(text)
     return "\n".join(marked or slotted or rest)
 
 

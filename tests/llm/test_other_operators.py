@@ -240,3 +240,16 @@ def test_pipeline_odd_input(spark, sf):
             out = stage(spark, docs, sf)
             assert name == "packing" or out.columns == docs.columns
             assert out.count() <= 3 * max(1, len(rows))
+
+
+def test_template_slot_holds_deep_blocks(spark):
+    """Paths were cut to 400 characters, so that blocks below long class names fell out of the slot."""
+    rng = random.Random(4)
+    nest = [f"level{'abcdefgh'[k] * 70}" for k in range(8)]
+
+    def article():
+        deep = "".join(f"<div class='{c}'>" for c in nest) + f"<p>deep {''.join(rng.choices('abcdefgh', k=40))}</p>" + "</div>" * len(nest)
+        return f"<p>{' '.join(''.join(rng.choices('abcdefgh', k=5)) for _ in range(40))}</p>{deep}"
+
+    got = template_html.extract(spark.createDataFrame([page(i, article()) for i in range(10)], PAGES)).collect()
+    assert all(r["text"].count("deep") == 1 and r["text"].count("\n") == 1 for r in got)
