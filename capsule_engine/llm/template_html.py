@@ -140,7 +140,7 @@ def walk(html: str, slot: str | None = None):
                 at = raw_end.end() if raw_end else end
                 continue
             yield ("open", inner)
-            if name not in VOID and len(stack) < 200:
+            if name not in VOID:
                 stack.append(inner)
                 opened[name] += 1
         else:

@@ -253,3 +253,11 @@ def test_template_slot_holds_deep_blocks(spark):
 
     got = template_html.extract(spark.createDataFrame([page(i, article()) for i in range(10)], PAGES)).collect()
     assert all(r["text"].count("deep") == 1 and r["text"].count("\n") == 1 for r in got)
+
+
+def test_nests_of_any_depth():
+    """Elements beyond 200 weren't pushed, but their end tags closed outer ones."""
+    nest = "<div>" * 250 + "in" + "</div>" * 250
+    assert html_text(f"<div><article><p>a</p>{nest}<p>b</p></article></div><p>outside</p>") == "a\nin\nb"
+    assert html_text("<div>" * 300 + "<nav>menu</nav><article>x</article>" + "</div>" * 300) == "x"
+    assert html_text("<div>" * 20000 + "x" + "</p>" * 20000) == "x"
