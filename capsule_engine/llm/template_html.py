@@ -30,20 +30,20 @@ BLOCK = frozenset(
     "address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form "
     "h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol option p pre section summary table tbody td tfoot th thead tr ul".split()
 )
-DROPPED_TAGS = frozenset("head nav footer aside form script style noscript template svg iframe object button select option textarea dialog menu canvas audio video map math applet title fieldset label".split())
+DROPPED_TAGS = frozenset("head nav footer aside form script style noscript template svg iframe button select option textarea dialog menu canvas audio video map applet title fieldset label".split())
 DROPPED_ROLES = frozenset("navigation banner contentinfo complementary search form dialog alertdialog alert menu menubar toolbar status tooltip".split())
 DROPPED_WORDS = frozenset(
     "ad ads adv advert adverts advertisement advertising sponsor sponsored promo promotion banner cookie cookies consent gdpr notice notices alert "
     "sidebar side aside widget widgets menu menus navbar nav navigation breadcrumb breadcrumbs pager pagination share sharing social related recommended recommendations "
     "comment comments disqus respond reply replies newsletter subscribe subscription signup login search popup modal overlay footer header masthead copyright toolbar "
-    "skip hidden toc tags byline "
+    "skip hidden toc "
     "cookienotice cookiebanner cookieconsent cookiebar gdprbanner consentbanner adbanner adcontainer adslot adunit adbox advertbox sponsoredcontent promobox "
     "sitenav mainnav topnav subnav mainmenu topmenu sitemenu navmenu navigationmenu siteheader sitefooter pageheader pagefooter pagefoot topbar leftsidebar rightsidebar "
     "sharebar sharebuttons sharelinks socialshare socialsharing sociallinks socialmedia socialbuttons relatedposts relatedarticles relatedlinks relatedcontent "
     "commentlist commentform commentssection commentsarea newslettersignup newsletterform subscribeform searchform searchbox loginform skiplink backtotop".split()
 )
 #: A class never drops these.
-UNDROPPED = frozenset("article main body html".split())
+UNDROPPED = frozenset("article main body html h1 h2 h3 h4 h5 h6".split())
 MAIN_WORDS = frozenset("article content main post entry story maincontent articlebody postbody entrycontent postcontent".split())
 
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)([^<>"']*(?:"[^"]*"[^<>"']*|'[^']*'[^<>"']*)*)>""", re.S)
@@ -77,7 +77,7 @@ def _open(parent: _Element, name: str, raw: str, slot: str | None) -> _Element:
         attrs = _attributes(raw)
         label = " ".join(x for x in (attrs.get("class", ""), attrs.get("id", "")) if x)
         if label:
-            names = {re.sub("[-_]", "", x) for x in label.lower().split()} | {x for x in re.findall("[a-z]+", label.lower()) if x in DROPPED_WORDS}
+            names = {re.sub("[-_]", "", x) for x in label.lower().split()}
             soft = name not in UNDROPPED and bool(names & DROPPED_WORDS) and not (name in ("h1", "p") and parent.main and not names & {"ad", "ads", "comment", "comments", "notice"})
             main |= bool(names & MAIN_WORDS)
             sign = f"{name}.{_DIGITS.sub('', label.lower())}"
@@ -181,7 +181,7 @@ def _implied(stack: list[_Element], opened: dict[str, int], close, name: str) ->
 def page_blocks(html: str, slot: str | None = None) -> tuple[list[_Element], list[tuple[_Element, str, bool]]]:
     """The elements of a page, and its blocks with whether they are kept.
 
-    What a class or id drops takes all inside with it.
+    What a class or id drops stays if it holds most of the page's text, or the page's only article or main.
     """
     opens, blocks = [], []
     for what, e, *text in walk(html, slot):
@@ -208,7 +208,7 @@ def page_blocks(html: str, slot: str | None = None) -> tuple[list[_Element], lis
                 held[outer] += held[x]
                 if x in holds and not outer.main:
                     holds.add(outer)
-        lifted = set()
+        lifted = {x for x, n in held.items() if 2 * n > total or only and x in holds}
         kept: dict[_Element, bool] = {}
         for x in sorted(held, key=lambda x: x.depth):
             kept[x] = x in lifted and (x.parent.soft is None or kept[x.parent.soft])

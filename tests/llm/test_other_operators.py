@@ -261,3 +261,24 @@ def test_nests_of_any_depth():
     assert html_text(f"<div><article><p>a</p>{nest}<p>b</p></article></div><p>outside</p>") == "a\nin\nb"
     assert html_text("<div>" * 300 + "<nav>menu</nav><article>x</article>" + "</div>" * 300) == "x"
     assert html_text("<div>" * 20000 + "x" + "</p>" * 20000) == "x"
+
+
+@pytest.mark.parametrize("wrapper", ["has-sidebar", "no-sidebar", "overflow-hidden", "elementor-widget", "widget", "sidebar content-area"])
+def test_a_class_never_drops_the_article(wrapper):
+    assert html_text(f"<body><div class='sidebar'>links</div><div class='{wrapper}'><article><p>text</p></article></div></body>") == "text"
+
+
+@pytest.mark.parametrize(
+    "html, want",
+    [
+        ("<article><h2 class='section-header'>H</h2><p>x</p></article>", "H\nx"),
+        ("<article><header class='entry-header'><h1>T</h1></header><p>x</p></article>", "T\nx"),
+        ("<article><div class='byline'>by A</div><p>x</p><div class='tags'>t</div></article>", "by A\nx\nt"),
+        ("<article><p>x <math>y</math></p><object>o</object></article>", "x y\no"),
+        ("<div class='widget'><p>" + "long " * 50 + "</p></div><p>y</p>", ("long " * 50).strip() + "\ny"),
+        ("<div class='related'><article>teaser</article></div><article>longer text</article>", "longer text"),
+        ("<article><p>long enough text</p><div class='comments'><p>c</p></div></article>", "long enough text"),
+    ],
+)
+def test_classes_drop_whole_words_only(html, want):
+    assert html_text(html) == want
