@@ -49,6 +49,10 @@ MAIN_WORDS = frozenset("article content main post entry story maincontent articl
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)([^<>"']*(?:"[^"]*"[^<>"']*|'[^']*'[^<>"']*)*)>""", re.S)
 _ATTR = re.compile(r"""([^\s=/"'>]+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""")
 _DIGITS = re.compile(r"\d+")
+#: The whole page is no slot, nor is an element that holds a single block.
+NO_SLOT = frozenset("html body p pre li dd dt td th h1 h2 h3 h4 h5 h6 blockquote figcaption caption summary legend".split())
+#: Share of a host's text that must change from page to page for a template to be deduced.
+SAME = 0.2
 _HELD = 30_000
 _SALTS = 16
 
@@ -239,29 +243,30 @@ def _rows(batches):
             yield from zip(*(c.to_pylist() for c in part.columns))
 
 
-def page_tokens(html: str) -> tuple[dict[str, int], dict[tuple[str, int], int], dict[str, int], dict[str, int]]:
-    """Counts of elements by path, of text blocks by (path, hash), characters of kept text within each path, and depths."""
+def page_tokens(html: str) -> tuple[dict[str, int], dict[tuple[str, int], list[int]], dict[str, int], dict[str, tuple[str, int]]]:
+    """Counts of elements by path; counts and kept characters of text blocks by (path, hash); characters of kept text within
+    each path; outer path and depth of each path."""
     opens, blocks = page_blocks(html)
     elements: dict[str, int] = defaultdict(int)
-    texts: dict[tuple[str, int], int] = defaultdict(int)
+    texts: dict[tuple[str, int], list[int]] = defaultdict(lambda: [0, 0])
     chars: dict[str, int] = defaultdict(int)
-    outer: dict[str, str] = {}
-    depths: dict[str, int] = {}
+    outer: dict[str, tuple[str, int]] = {}
     for e in opens:
         elements[e.path] += 1
-        outer.setdefault(e.path, e.parent.path)
-        depths.setdefault(e.path, e.depth)
+        outer.setdefault(e.path, (e.parent.path, e.depth))
     for e, text, kept in blocks:
-        texts[(e.path, crc32(text.encode("utf-8", "surrogatepass")))] += 1
+        found = texts[(e.path, crc32(text.encode("utf-8", "surrogatepass")))]
+        found[0] += 1
         if kept:
+            found[1] += len(text)
             chars[e.path] += len(text)
     for path in reversed(outer):  # an element opens after those it lies in
         if path in chars:
-            chars[outer[path]] += chars[path]
-    return elements, texts, chars, depths
+            chars[outer[path][0]] += chars[path]
+    return elements, texts, chars, outer
 
 
-TOKEN = "host string, path string, text long, pages long, once long, pieces long, hash long, sum long, chars long, depth long"
+TOKEN = "host string, path string, text long, pages long, once long, pieces long, hash long, sum long, chars long, depth long, parent string"
 
 
 def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
@@ -277,13 +282,13 @@ def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
         def rows():
             keys = list(held)
             columns = [pa.array([k[i] for k in keys], t) for i, t in enumerate((pa.string(), pa.string(), pa.int64()))]
-            columns += [pa.array([held[k][i] for k in keys], pa.int64()) for i in range(7)]
-            return pa.RecordBatch.from_arrays(columns, ["host", "path", "text", "pages", "once", "pieces", "hash", "sum", "chars", "depth"])
+            columns += [pa.array([held[k][i] for k in keys], pa.int64()) for i in range(7)] + [pa.array([held[k][7] for k in keys], pa.string())]
+            return pa.RecordBatch.from_arrays(columns, ["host", "path", "text", "pages", "once", "pieces", "hash", "sum", "chars", "depth", "parent"])
 
-        def add(key, page, count, chars, depth):
+        def add(key, page, count, chars, depth, parent):
             x = held.get(key)
             if x is None:
-                x = held[key] = [0, 0, 0, 0, 0, 0, depth]
+                x = held[key] = [0, 0, 0, 0, 0, 0, depth, parent]
             h = _mix(page, count)
             x[0] += 1
             x[1] += count == 1
@@ -294,13 +299,13 @@ def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
 
         for page, url, html in _rows(batches):
             host = host_of(url)
-            elements, texts, chars, depths = page_tokens(html or "")
+            elements, texts, chars, outer = page_tokens(html or "")
             page = page or 0
-            add((host, "", -1), page, 1, chars.get("", 0), 0)
+            add((host, "", -1), page, 1, chars.get("", 0), 0, "")
             for p, n in elements.items():
-                add((host, names.setdefault(p, p), -1), page, n, chars.get(p, 0), depths[p])
-            for (p, t), n in texts.items():
-                add((host, names.setdefault(p, p), t), page, n, 0, 0)
+                add((host, names.setdefault(p, p), -1), page, n, chars.get(p, 0), outer[p][1], outer[p][0])
+            for (p, t), (n, length) in texts.items():
+                add((host, names.setdefault(p, p), t), page, n, length, 0, p)
             if len(held) > _HELD:
                 yield rows()
                 held.clear()
@@ -308,15 +313,15 @@ def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
         yield rows()
 
     raw = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html")).mapInArrow(run, TOKEN)
-    return raw.groupBy("host", "path", "text").agg(*[F.sum(c).alias(c) for c in ("pages", "once", "pieces")], F.bit_xor("hash").alias("hash"), F.sum("sum").alias("sum"), F.sum("chars").alias("chars"), F.max("depth").alias("depth"))
+    return raw.groupBy("host", "path", "text").agg(*[F.sum(c).alias(c) for c in ("pages", "once", "pieces")], F.bit_xor("hash").alias("hash"), F.sum("sum").alias("sum"), F.sum("chars").alias("chars"), F.max("depth").alias("depth"), F.max("parent").alias("parent"))
 
 
 def templates(tokens: DataFrame, support: float = 0.9, least: int = 3) -> DataFrame:
     """host, slot (path of the element that holds the article, empty if unknown), boiler (texts of the template).
 
     A class is the tokens of a host with one occurrence vector. It is valid for the template if it stands on at least
-    `support` of the host's pages, once on each; elements nest by their paths. Hosts of fewer than `least` pages have no
-    template of their own.
+    `support` of the host's pages, once on each; elements nest by their paths. Hosts of fewer than `least` pages, or whose
+    pages hardly differ, have no template of their own.
     """
     # a host may hold a third of all tokens: its page count is laid out once per salt, and tokens are spread over the salts
     salts = F.explode(F.sequence(F.lit(0), F.lit(_SALTS - 1)))
@@ -325,7 +330,7 @@ def templates(tokens: DataFrame, support: float = 0.9, least: int = 3) -> DataFr
     frequent = seen.join(size, (F.col("host") == F.col("h")) & (F.col("salt") == F.col("h_salt"))).where((F.col("host_pages") >= least) & (F.col("pages") >= F.ceil(F.col("host_pages") * support)))
     # frequent tokens of a host are at most 1/support times those of a page
     classed = frequent.withColumn("class", F.xxhash64("pages", "hash", "sum"))
-    grouped = classed.groupBy("host", "host_pages", "host_chars").agg(F.sort_array(F.collect_list(F.struct("path", "text", "pages", "once", "chars", "depth", "class"))).alias("tokens"))
+    grouped = classed.groupBy("host", "host_pages", "host_chars").agg(F.sort_array(F.collect_list(F.struct("path", "text", "pages", "once", "chars", "depth", "parent", "class"))).alias("tokens"))
 
     def nest(batches):
         for batch in batches:
@@ -335,9 +340,21 @@ def templates(tokens: DataFrame, support: float = 0.9, least: int = 3) -> DataFr
                 for t in tokens_:
                     classes[t["class"]].append(t)
                 frame = {t["path"]: t for ts in classes.values() for t in ts if t["text"] < 0 and t["once"] == t["pages"]}
-                boilers.append([f"{t['path']}\t{t['text']}" for t in tokens_ if t["text"] >= 0])
+                shared = [t for t in tokens_ if t["text"] >= 0]
+                changing = total - sum(t["chars"] for t in shared)
+                # pages that are nearly all alike don't tell a template from an article
+                known = changing >= SAME * total
+                boilers.append([f"{t['path']}\t{t['text']}" for t in shared] if known else [])
+                own = defaultdict(int)
+                for t in shared:
+                    own[t["path"]] += t["chars"]
+                holders = []
+                for t in sorted((t for t in tokens_ if t["text"] < 0), key=lambda t: -t["depth"]):
+                    own[t["parent"]] += own[t["path"]]
+                    outermost_or_leaf = t["path"].split("/", 1)[1].split(".")[0] in NO_SLOT
+                    if known and t["path"] in frame and not outermost_or_leaf and t["chars"] - own[t["path"]] >= 0.8 * changing > 0 and t["chars"] >= 0.5 * total:
+                        holders.append(t)
                 # elements that hold so much of the text lie in each other: the deepest is the innermost
-                holders = [t for t in frame.values() if total and t["chars"] >= 0.8 * total]
                 slot = max(holders, key=lambda t: (t["depth"], t["path"]))["path"] if holders else ""
                 slots.append(slot)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(slots, pa.string()), pa.array(boilers, pa.list_(pa.string()))], ["host", "slot", "boiler"])
@@ -349,9 +366,9 @@ def main_text(html: str | None, slot: str | None = None, boiler=()) -> str:
     """The blocks of the page's article, one per line.
 
     The article is the page's article or main element if it has one with text; else the template's slot; else the body.
-    Template texts are taken out of the slot or body, never out of an article.
+    Template texts are taken out of the body only, never out of an article or slot, and not if they are all there is.
     """
-    marked, slotted, rest = [], [], []
+    marked, slotted, rest, whole = [], [], [], []
     boiler = set(boiler or ())
     for e, text, kept in page_blocks(html or "", slot or None)[1]:
         if not kept:
@@ -359,12 +376,12 @@ def main_text(html: str | None, slot: str | None = None, boiler=()) -> str:
         if e.main:
             marked.append(text)
             continue
-        if boiler and f"{e.path}\t{crc32(text.encode('utf-8', 'surrogatepass'))}" in boiler:
-            continue
-        rest.append(text)
+        whole.append(text)
         if e.inside:
             slotted.append(text)
-    return "\n".join(marked or slotted or rest)
+        if f"{e.path}\t{crc32(text.encode('utf-8', 'surrogatepass'))}" not in boiler:
+            rest.append(text)
+    return "\n".join(marked or slotted or rest or whole)
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
@@ -375,8 +392,11 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
     out as often as they are in the table. Whole pages are read; blocks of any length are kept.
     """
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html"))
-    found = stored(templates(host_tokens(rows)), "html-templates").withColumnRenamed("host", "t_host")
     host = F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), r"^.*?://([^/?#]*)", 1))
+    # copies of a page say nothing about the template: one page of each host and body text is counted
+    body = F.xxhash64(F.regexp_replace(F.coalesce("html", F.lit("")), r"(?is)<script\b.*?</script>|<style\b.*?</style>|<title\b.*?</title>|<!--.*?-->|<[^>]*>|\s+", ""))
+    distinct = rows.withColumns({"t_host": host, "t_body": body}).groupBy("t_host", "t_body").agg(F.min(F.struct("page_id", "url", "html")).alias("r")).select("r.*")
+    found = stored(templates(host_tokens(distinct)), "html-templates").withColumnRenamed("host", "t_host")
 
     def run(batches):
         for batch in batches:

@@ -282,3 +282,20 @@ def test_a_class_never_drops_the_article(wrapper):
 )
 def test_classes_drop_whole_words_only(html, want):
     assert html_text(html) == want
+
+
+def test_copies_of_a_page_keep_their_text(spark):
+    """Blocks on nine tenths of a host's pages were boilerplate even if they were the article."""
+    copy = "<html><body><div class='t'><p>" + "word " * 50 + "</p></div></body></html>"
+    nearly = [copy.replace("</body>", f"<div class='time'>seen {i} times</div></body>") for i in range(6)]
+    rng = random.Random(2)
+
+    def article():
+        return "<p>the same paragraph everywhere</p>" + "".join(f"<p>{''.join(rng.choices('abcdefgh ', k=150))}</p>" for _ in range(3))
+
+    rows = [(i, "http://copies.com/", copy) for i in range(6)] + [(10 + i, "http://near.com/", h) for i, h in enumerate(nearly)]
+    rows += [(20 + i, *page(i, article(), "paper.com")[1:]) for i in range(10)]
+    got = {r["page_id"]: r["text"] for r in template_html.extract(spark.createDataFrame(rows, PAGES)).collect()}
+    assert len(got) == 22 and all(got[i] == ("word " * 50).strip() for i in range(6))
+    assert all("word word" in got[10 + i] for i in range(6))
+    assert all("same paragraph" in got[20 + i] and "banner" not in got[20 + i] and "menu" not in got[20 + i] for i in range(10))
