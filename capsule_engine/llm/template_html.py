@@ -1,11 +1,10 @@
-"""Main text of web pages by equivalence-class template deduction (operator 6).
-
-The tokens of a page are its elements, told apart by a hash of their path of tags and classes, and its text blocks. Tokens of a
-host that occur equally often on every page have the same occurrence vector and form an equivalence class; vectors are
-compared by order-free hashes of their (page, count) entries, so that a host of any size is summed where its pages lie.
-Classes that stand once on nearly all pages of the host nest into its template: their elements are the frame, their
-texts are boilerplate, what lies between is a slot. The slot that holds the article is the innermost frame element with
-most of the changing text; pages give up the blocks in that slot, less what menus, notices and the like hold.
+"""Main text of web pages by template deduction per host (operator 6).
+
+The tokens of a page are its elements, told apart by a hash of their path of tags and classes, and its text blocks. A token
+that stands on nearly all distinct pages of a host belongs to its template; elements that do so once on each are the frame,
+texts that do so are boilerplate. Tokens aren't grouped into classes of equal occurrence vectors: see README. The slot that
+holds the article is the innermost frame element with most of the changing text. A page's own article or main element goes
+before it; else pages give up the blocks in the slot, less what menus, notices and the like hold.
 """
 
 from __future__ import annotations
@@ -231,10 +230,6 @@ def host_of(url: str | None) -> str:
     return re.split(r"[/?#]", url.split("://", 1)[1], maxsplit=1)[0].lower()
 
 
-def _mix(page: int, count: int) -> int:
-    return crc32(f"{page}:{count}".encode()) | crc32(f"{count}-{page}".encode()) << 31
-
-
 def _rows(batches):
     """Rows of Arrow batches as Python values, a few at a time."""
     for batch in batches:
@@ -266,11 +261,11 @@ def page_tokens(html: str) -> tuple[dict[str, int], dict[tuple[str, int], list[i
     return elements, texts, chars, outer
 
 
-TOKEN = "host string, path string, text long, pages long, once long, pieces long, hash long, sum long, chars long, depth long, parent string"
+TOKEN = "host string, path string, text long, pages long, once long, chars long, depth long, parent string"
 
 
-def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """One row per host and token: pages that hold it, pages that hold it once, and a hash of its occurrence vector.
+def host_tokens(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> DataFrame:
+    """One row per host and token: pages that hold it, pages that hold it once, and the kept characters in it.
 
     text is -1 for an element. The first row of each host has an empty path and counts its pages.
     """
@@ -282,45 +277,40 @@ def host_tokens(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
         def rows():
             keys = list(held)
             columns = [pa.array([k[i] for k in keys], t) for i, t in enumerate((pa.string(), pa.string(), pa.int64()))]
-            columns += [pa.array([held[k][i] for k in keys], pa.int64()) for i in range(7)] + [pa.array([held[k][7] for k in keys], pa.string())]
-            return pa.RecordBatch.from_arrays(columns, ["host", "path", "text", "pages", "once", "pieces", "hash", "sum", "chars", "depth", "parent"])
+            columns += [pa.array([held[k][i] for k in keys], pa.int64()) for i in range(4)] + [pa.array([held[k][4] for k in keys], pa.string())]
+            return pa.RecordBatch.from_arrays(columns, ["host", "path", "text", "pages", "once", "chars", "depth", "parent"])
 
-        def add(key, page, count, chars, depth, parent):
+        def add(key, count, chars, depth, parent):
             x = held.get(key)
             if x is None:
-                x = held[key] = [0, 0, 0, 0, 0, 0, depth, parent]
-            h = _mix(page, count)
+                x = held[key] = [0, 0, 0, depth, parent]
             x[0] += 1
             x[1] += count == 1
-            x[2] += count
-            x[3] ^= h
-            x[4] += h & 0x7FFFFFFF
-            x[5] += chars
+            x[2] += chars
 
-        for page, url, html in _rows(batches):
+        for url, html in _rows(batches):
             host = host_of(url)
             elements, texts, chars, outer = page_tokens(html or "")
-            page = page or 0
-            add((host, "", -1), page, 1, chars.get("", 0), 0, "")
+            add((host, "", -1), 1, chars.get("", 0), 0, "")
             for p, n in elements.items():
-                add((host, names.setdefault(p, p), -1), page, n, chars.get(p, 0), outer[p][1], outer[p][0])
+                add((host, names.setdefault(p, p), -1), n, chars.get(p, 0), outer[p][1], outer[p][0])
             for (p, t), (n, length) in texts.items():
-                add((host, names.setdefault(p, p), t), page, n, length, 0, p)
+                add((host, names.setdefault(p, p), t), n, length, 0, p)
             if len(held) > _HELD:
                 yield rows()
                 held.clear()
                 names.clear()
         yield rows()
 
-    raw = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html")).mapInArrow(run, TOKEN)
-    return raw.groupBy("host", "path", "text").agg(*[F.sum(c).alias(c) for c in ("pages", "once", "pieces")], F.bit_xor("hash").alias("hash"), F.sum("sum").alias("sum"), F.sum("chars").alias("chars"), F.max("depth").alias("depth"), F.max("parent").alias("parent"))
+    raw = pages.select(F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html")).mapInArrow(run, TOKEN)
+    return raw.groupBy("host", "path", "text").agg(*[F.sum(c).alias(c) for c in ("pages", "once", "chars")], F.max("depth").alias("depth"), F.max("parent").alias("parent"))
 
 
 def templates(tokens: DataFrame, support: float = 0.9, least: int = 3) -> DataFrame:
     """host, slot (path of the element that holds the article, empty if unknown), boiler (texts of the template).
 
-    A class is the tokens of a host with one occurrence vector. It is valid for the template if it stands on at least
-    `support` of the host's pages, once on each; elements nest by their paths. Hosts of fewer than `least` pages, or whose
+    A token belongs to the template if it stands on at least `support` of the host's pages, an element of the frame once on
+    each; elements nest by their paths. Hosts of fewer than `least` pages, or whose
     pages hardly differ, have no template of their own.
     """
     # a host may hold a third of all tokens: its page count is laid out once per salt, and tokens are spread over the salts
@@ -329,17 +319,13 @@ def templates(tokens: DataFrame, support: float = 0.9, least: int = 3) -> DataFr
     seen = tokens.where((F.col("path") != "") & (F.col("pages") >= math.ceil(least * support))).withColumn("salt", F.pmod(F.xxhash64("path", "text"), F.lit(_SALTS)).cast("int"))
     frequent = seen.join(size, (F.col("host") == F.col("h")) & (F.col("salt") == F.col("h_salt"))).where((F.col("host_pages") >= least) & (F.col("pages") >= F.ceil(F.col("host_pages") * support)))
     # frequent tokens of a host are at most 1/support times those of a page
-    classed = frequent.withColumn("class", F.xxhash64("pages", "hash", "sum"))
-    grouped = classed.groupBy("host", "host_pages", "host_chars").agg(F.sort_array(F.collect_list(F.struct("path", "text", "pages", "once", "chars", "depth", "parent", "class"))).alias("tokens"))
+    grouped = frequent.groupBy("host", "host_pages", "host_chars").agg(F.sort_array(F.collect_list(F.struct("path", "text", "pages", "once", "chars", "depth", "parent"))).alias("tokens"))
 
     def nest(batches):
         for batch in batches:
             slots, boilers = [], []
             for total, tokens_ in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
-                classes: dict[int, list[dict]] = defaultdict(list)
-                for t in tokens_:
-                    classes[t["class"]].append(t)
-                frame = {t["path"]: t for ts in classes.values() for t in ts if t["text"] < 0 and t["once"] == t["pages"]}
+                frame = {t["path"] for t in tokens_ if t["text"] < 0 and t["once"] == t["pages"]}
                 shared = [t for t in tokens_ if t["text"] >= 0]
                 changing = total - sum(t["chars"] for t in shared)
                 # pages that are nearly all alike don't tell a template from an article
