@@ -19,21 +19,16 @@ UNKNOWN = "und"
 PROFILE = 400
 #: Labelled rows per language that profiles are learned from, about (a bounded sample, drawn by a hash of the id).
 SAMPLE = 1500
+#: Least score of a document that the pipeline calls written in a known language (see README for the scores of the given texts).
+KNOWN = 0.25
 _CHARS = 2_000_000
 _MARK = 1
 
 
-def _letters(text: str) -> np.ndarray:
-    """Code points of lower-cased letters, every run of anything else as one mark, a mark at both ends; empty if no letter."""
-    low = text.lower()
-    code = np.frombuffer(low.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
-    keep = _is_letter(code)
-    if not keep.any():
-        return np.empty(0, np.uint64)
-    code = np.where(keep, code, np.uint64(_MARK))
-    code = np.concatenate([[np.uint64(_MARK)], code, [np.uint64(_MARK)]])
-    mark = code == _MARK
-    return code[~(mark & np.concatenate([[False], mark[:-1]]))]
+def _letters(part: str) -> np.ndarray:
+    """Code points of letters, a mark for each other character."""
+    code = np.frombuffer(part.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+    return np.where(_is_letter(code), code, np.uint64(_MARK))
 
 
 def _is_letter(code: np.ndarray) -> np.ndarray:
@@ -52,17 +47,26 @@ def _fill_letters() -> None:
     _LETTER = table
 
 
-def count_grams(text: str) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct n-grams of the whole text as numbers (21 bits a letter) and their counts."""
+def count_grams(text: str, block: int = _CHARS) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct n-grams of the whole text as numbers (21 bits a letter) and their counts; empty if it has no letter.
+
+    The lower-cased text is a run of letters, each stretch of anything else one mark, with a mark at both ends. It is read in
+    blocks; the last two letters or marks of a block go before the next one, so that the counts are those of the uncut text.
+    """
+    low = text.lower()
     grams: np.ndarray = np.empty(0, np.uint64)
     counts: np.ndarray = np.empty(0, np.int64)
-    for at in range(0, max(1, len(text)), _CHARS):  # blocks overlap by two letters at most, memory stays bounded
-        code = _letters(text[at : at + _CHARS])
-        if not code.size:
-            continue
-        two = (code[:-1] << np.uint64(21)) | code[1:]
-        three = (two[:-1] << np.uint64(21)) | code[2:]
-        g, c = np.unique(np.concatenate([code[code != _MARK], two, three]), return_counts=True)
+    mark = np.array([_MARK], np.uint64)
+    tail = mark
+    for at in range(0, len(low), block):
+        run = np.concatenate([tail, _letters(low[at : at + block]), *([mark] if at + block >= len(low) else [])])
+        is_mark = run == _MARK
+        run = run[~(is_mark & np.concatenate([[False], is_mark[:-1]]))]
+        held = tail.size
+        two = (run[:-1] << np.uint64(21)) | run[1:]
+        three = (two[:-1] << np.uint64(21)) | run[2:]
+        tail, one = run[-2:], run[held:]
+        g, c = np.unique(np.concatenate([one[one != _MARK], two[held - 1 :], three[max(0, held - 2) :]]), return_counts=True)
         if grams.size:
             g, back = np.unique(np.concatenate([grams, g]), return_inverse=True)
             c = np.bincount(back, np.concatenate([counts, c])).astype(np.int64)
@@ -150,7 +154,8 @@ def identify(docs: DataFrame, profiles: Profiles, id_col: str = "doc_id", text_c
     """doc_id, lang_pred, score (1 minus the share of the greatest possible distance).
 
     `und` and 0 for a null text or one without a letter, and for every text if nothing was learned. Ties go to the name
-    that sorts first. Rows are judged one by one: repeated rows and null ids come out as they are.
+    that sorts first. Rows are judged one by one: repeated rows and null ids come out as they are, whole texts of any
+    length are counted, an empty table gives no row, and columns besides the two named ones are ignored.
     """
     held = docs.sparkSession.sparkContext.broadcast(profiles)  # languages x size entries
 
@@ -164,14 +169,14 @@ def identify(docs: DataFrame, profiles: Profiles, id_col: str = "doc_id", text_c
 
 
 def identifier(spark: SparkSession, profiles: Profiles):
-    """The language as a column function of a text column."""
+    """The language and its score, a struct (lang, score), as a column function of a text column."""
     held = spark.sparkContext.broadcast(profiles)
 
-    def run(texts: pd.Series) -> pd.Series:
+    def run(texts: pd.Series) -> pd.DataFrame:
         known = held.value
-        return pd.Series([known.judge(t)[0] for t in texts], dtype=object)
+        return pd.DataFrame([known.judge(t) for t in texts], columns=["lang", "score"])
 
-    return F.pandas_udf(run, "string")
+    return F.pandas_udf(run, "lang string, score double")
 
 
 def id_remainder(doc_id: Column, n: int) -> Column:
