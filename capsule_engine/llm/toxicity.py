@@ -19,10 +19,11 @@ from pyspark.sql import functions as F
 
 #: Labelled rows the model is fitted on, at most about (a bounded sample, drawn by a hash of the id).
 SAMPLE = 3000
-#: Whole documents count; one of more distinct words than this is scored in windows of so many words.
 _WORD = re.compile(r"[^\W_]+")
-_CACHE = 400_000
+_CACHE = 200_000
 _TEXTS = 256
+#: Words of more letters than this are hashed on their own, a slice at a time.
+_LONG, _SLICE = 64, 1 << 16
 
 
 _SIZES, _BEGINNINGS = (3, 4, 5, 6), (7, 8, 9)
@@ -34,6 +35,36 @@ def _bucket(h: np.ndarray, size: int, buckets: int) -> np.ndarray:
     return ((h ^ (h >> np.uint64(29))) % np.uint64(buckets)).astype(np.int32)
 
 
+def _codes(text: str) -> np.ndarray:
+    return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+
+
+def long_subwords(word: str, buckets: int, step: int = _SLICE):
+    """Yields the rows of one word of any length in pieces; together they are what subwords() gives, in another order."""
+    text = f"<{word}>"
+    n, powers = len(text), np.cumprod(np.full(step, _BASE))
+    whole = np.zeros(1, np.uint64)
+    for at in range(0, n, step):
+        code = _codes(text[at : at + step + max(_SIZES) - 1])
+        own = min(step, n - at)
+        # the hash of what was read so far, carried over the slice
+        whole = whole * powers[own - 1] + (code[:own] * np.concatenate([powers[: own - 1][::-1], [np.uint64(1)]])).sum(keepdims=True)
+        if at == 0:
+            begin = np.zeros(1, np.uint64)
+            for j in range(min(max(_BEGINNINGS), n - 1)):
+                begin = begin * _BASE + code[j]
+                if j + 1 in _BEGINNINGS:
+                    yield _bucket(begin, j + 1, buckets)
+        for size in _SIZES:
+            k = min(own, code.size - size + 1)
+            if size < n and k > 0:
+                h = code[:k]
+                for j in range(1, size):
+                    h = h * _BASE + code[j : j + k]
+                yield _bucket(h, size, buckets)
+    yield _bucket(whole, 0, buckets)
+
+
 def subwords(words: list[str], buckets: int):
     """Yields (places of words, rows of the table of each): words of one length together.
 
@@ -43,6 +74,10 @@ def subwords(words: list[str], buckets: int):
     length = np.array([len(w) for w in words])
     for n in np.unique(length):
         at = np.flatnonzero(length == n)
+        if n > _LONG:
+            for i in at:
+                yield np.array([i]), np.concatenate(list(long_subwords(words[i], buckets)))[None]
+            continue
         code = np.frombuffer("".join(f"<{words[i]}>" for i in at).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(len(at), n + 2).astype(np.uint64)
         parts, begin = [], np.zeros(len(at), np.uint64)
         for j in range(n + 2):
@@ -60,11 +95,8 @@ def subwords(words: list[str], buckets: int):
 
 
 def words_of(text: str | None) -> list[str]:
-    """Words of a text in lower case, with runs of more than 40 letters cut so that odd input stays cheap."""
-    words = _WORD.findall((text or "").lower())
-    if max(map(len, words), default=0) <= 40:
-        return words
-    return [w[i : i + 40] for w in words for i in range(0, len(w), 40)]
+    """Words of a text in lower case, whole."""
+    return _WORD.findall((text or "").lower())
 
 
 @dataclass
@@ -79,8 +111,15 @@ class Model:
 
     def leans(self, words: list[str]) -> np.ndarray:
         out = np.empty(len(words))
-        for at, rows in subwords(words, self.buckets):
-            out[at] = self.lean[rows].mean(axis=1)
+        short = [i for i, w in enumerate(words) if len(w) <= _LONG]
+        for at, rows in subwords([words[i] for i in short], self.buckets):
+            out[np.array(short)[at]] = self.lean[rows].mean(axis=1)
+        if len(short) < len(words):
+            for i in set(range(len(words))).difference(short):
+                total = count = 0
+                for rows in long_subwords(words[i], self.buckets):
+                    total, count = total + self.lean[rows].sum(), count + rows.size
+                out[i] = total / count
         return out
 
     def scores(self, texts: list[str | None]) -> np.ndarray:
@@ -113,13 +152,16 @@ def _segments(texts: list[str], labels: np.ndarray, window: int):
     return bags, np.array(owner)
 
 
-def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int = 4, window: int = 64, epochs: int = 100, rate: float = 0.1, decay: float = 1e-4, least: float | None = None, seed: int = 5) -> Model:
+def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int = 4, window: int = 64, epochs: int = 100, rate: float = 0.1, decay: float = 1e-4, least: float | None = None, seed: int = 5, start: str = "odds") -> Model:
     """Joint training of table and softmax with adaptive gradient steps over all windows.
 
     A window is averaged over `window` places, empty ones included, so that a few words stay a few words. A label holds
     for a whole text: a toxic text is represented by its window that the model finds most toxic at the time, a clean text
     by all of its windows. n-grams whose presence doesn't tell the classes apart stay at zero. The first column of the
-    table starts at the log odds of the n-gram's presence in toxic and clean texts, the others near zero.
+    table starts at the log odds of the n-gram's presence in toxic and clean texts, the others near zero; start='random'
+    has all of them near zero. Null and empty texts are one empty window, repeated rows count as often as they occur,
+    words and texts of any length are read whole, ties don't arise (steps go over all windows at once), and without rows
+    of both labels the model is a constant.
     """
     labels = np.asarray(labels, np.int64)
     if labels.size == 0 or labels.min() == labels.max():
@@ -158,9 +200,10 @@ def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int =
     del kept
     rng = np.random.default_rng(seed)
     table = rng.normal(0, 0.01, (used.size, dim))
-    table[:, 0] = odds[used] / 2
     out = rng.normal(0, 0.1, (dim, 2))
-    out[0] = (-window / 8, window / 8)
+    if start == "odds":
+        table[:, 0] = odds[used] / 2
+        out[0] = (-window / 8, window / 8)
     bias = np.log(np.array([n0, n1]) / labels.size)
     steps = [[np.zeros_like(x), np.zeros_like(x)] for x in (table, out, bias)]
     y = labels[owner]
@@ -193,7 +236,11 @@ def fit(texts: list[str], labels: list[int], buckets: int = 1 << 18, dim: int =
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, train: Column, sample: int = SAMPLE, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> tuple[list[str], list[int]]:
-    """At most about `sample` labelled rows where train holds, as many toxic ones as clean ones if there are."""
+    """At most about `sample` labelled rows where train holds, as many toxic ones as clean ones if there are.
+
+    A null id or a label besides 0 and 1 takes no part; of several labels of an id the greatest counts; a repeated document
+    comes as often as it is there; the order is that of id and text, whatever the layout.
+    """
     marks = labels.where(F.col(label_col).isin(0, 1) & F.col(id_col).isNotNull()).groupBy(F.col(id_col).cast("long").alias("l_id")).agg(F.max(label_col).alias("y"))
     rows = marks.where(train)
     n = {r["y"]: r["count"] for r in rows.groupBy("y").count().collect()}  # two rows
@@ -221,7 +268,11 @@ def scorer(spark: SparkSession, model: Model):
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, score, predicted for every row; null and empty texts get the prior's score."""
+    """doc_id, score, predicted for every row; null and empty texts get the prior's score.
+
+    Rows are scored one by one, whole: repeated rows and null ids come out as they are, an empty table gives no row, and
+    columns besides the two named ones are ignored.
+    """
     held = docs.sparkSession.sparkContext.broadcast((model.buckets, model.lean, model.bias, model.window))  # buckets entries
     name = uuid.uuid4().hex
 
