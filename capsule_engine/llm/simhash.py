@@ -133,7 +133,8 @@ def labelled(marked: DataFrame, linked: DataFrame, tag: str) -> DataFrame:
 def deduplicated(docs: DataFrame, width: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with one row of each group of near-duplicates, the one with the least doc_id; all columns.
 
-    Of rows that repeat a doc_id one stays. A group whose ids are all null keeps one row of its least fingerprint.
+    Of rows that repeat a doc_id at most one stays: one whose text is in the group that the id names, the one of the least
+    fingerprint. A group whose ids are all null keeps one row of its least fingerprint.
     """
     found = stored(near_duplicates(docs, width, id_col, text_col), "simhash-groups")
     return keep_least(docs, found, lambda t: int(np.uint64(fingerprint(t, width)).view(np.int64)), id_col, text_col)
@@ -141,13 +142,16 @@ def deduplicated(docs: DataFrame, width: int = 3, id_col: str = "doc_id", text_c
 
 def keep_least(docs: DataFrame, found: DataFrame, number: Callable[[str | None], int], id_col: str, text_col: str) -> DataFrame:
     """The rows of docs that stay; found: doc_id, fp, component_id, group; number: the fp of a text."""
-    kept = found.where(F.col("doc_id") == F.col("component_id")).groupBy(F.col("doc_id").alias("_kept")).agg(F.count(F.lit(1)).alias("_n"))
+    mark = F.pandas_udf(lambda texts: pd.Series([number(t) for t in texts], dtype="int64"), "long")
+    mine = F.col("doc_id") == F.col("component_id")
+    ids = found.where("doc_id IS NOT NULL").groupBy(F.col("doc_id").alias("_kept")).agg(F.count(F.lit(1)).alias("_rows"), F.min(F.when(mine, F.col("fp"))).alias("_fp")).where("_fp IS NOT NULL")
     own = F.col(id_col).cast("long") == F.col("_kept")
-    out = docs.join(kept.where("_n = 1"), own, "left_semi")
-    if not (again := kept.where("_n > 1")).isEmpty():
-        out = out.union(docs.join(again, own, "left_semi").dropDuplicates([id_col]))
+    out = docs.join(ids.where("_rows = 1"), own, "left_semi")
+    # an id that several rows have stays once, with a text of the group that it names
+    if not (again := ids.where("_rows > 1")).isEmpty():
+        several = docs.join(again, own, "left_semi").withColumn("_mark", mark(F.col(text_col)))
+        out = out.union(several.join(again, own & (F.col("_mark") == F.col("_fp")), "left_semi").dropDuplicates([id_col]).drop("_mark"))
     if not (alone := found.where(F.col("component_id").isNull() & (F.col("fp") == F.col("group"))).select(F.col("fp").alias("_fp")).distinct()).isEmpty():
-        mark = F.pandas_udf(lambda texts: pd.Series([number(t) for t in texts], dtype="int64"), "long")
         nulls = docs.where(F.col(id_col).isNull()).withColumn("_mark", mark(F.col(text_col)))
         out = out.union(nulls.join(alone, F.col("_mark") == F.col("_fp"), "left_semi").dropDuplicates(["_mark"]).drop("_mark"))
     return out
