@@ -78,18 +78,19 @@ class SequenceReader:
     """Random access to the sequences of one part."""
 
     def __init__(self, uri: str):
+        """uri: a part; sequences are views of the file where it can be mapped, else of the batch that was read."""
         fs, path = _open(uri)
         self.source = pa.memory_map(path) if isinstance(fs, pafs.LocalFileSystem) else fs.open_input_file(path)
         self.file = pa.ipc.open_file(self.source)
         self.length, self.rows = int(self.file.schema.metadata[b"length"]), int(self.file.schema.metadata[b"rows"])
         self.at, self.flat = -1, np.empty(0)
 
-    def sequence(self, k: int) -> tuple[np.ndarray, np.ndarray]:
-        """The ids (a view of the mapped file) and the mask of sequence k."""
+    def sequence(self, k: int) -> tuple[np.ndarray, pa.BooleanArray]:
+        """The ids and the mask of sequence k, both views of the mapped file; the mask's bits stay packed, as Arrow has them."""
         batch = self.file.get_batch(k // self.rows)
         at = (k % self.rows) * self.length
         ids = batch.column(0).flatten().to_numpy(zero_copy_only=True)[at : at + self.length]
-        return ids, batch.column(1).flatten()[at : at + self.length].to_numpy(zero_copy_only=False)
+        return ids, batch.column(1).flatten().slice(at, self.length)
 
     def _flat(self, k: int) -> np.ndarray:
         """The ids of record batch k; the last one asked for is kept at hand."""
@@ -126,8 +127,8 @@ _INDEX = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("n_tokens",
 def write_tokens(docs: DataFrame, root: str | None = None, tokenizer: str | None = None, end_id: int = 1, length: int = 2048, rows: int = 512, dtype: str = "uint16", id_col: str = "doc_id", text_col: str = "text") -> TokenFiles:
     """Encodes whole texts, adds end_id to each and writes the parts in ascending doc_id order.
 
-    Null and empty texts give the end id alone; a null doc_id comes first; rows that repeat are all written; other
-    columns are ignored; an empty table gives no part. A task writes under a name of its own attempt and renames it at
+    Null and empty texts give the end id alone; a null doc_id comes first; rows that repeat are all written; rows of one
+    doc_id stand in the order of a hash of their texts (then of the texts); other columns are ignored; an empty table gives no part. A task writes under a name of its own attempt and renames it at
     its end, so that a repeated attempt leaves the same part. Rows are dealt by ranges of doc_id.
     """
     spark = docs.sparkSession
@@ -161,7 +162,8 @@ def write_tokens(docs: DataFrame, root: str | None = None, tokenizer: str | None
                 fs.move(a, b)
             yield pa.RecordBatch.from_arrays([pa.array([x], pa.int64()) for x in (part, n_docs, start)], ["part", "n_docs", "n_tokens"])
 
-    parts = text_rows(docs, id_col, text_col).repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first())
+    order = [F.col("doc_id").asc_nulls_first(), F.xxhash64("text")]  # an id that many rows have is dealt over tasks
+    parts = text_rows(docs, id_col, text_col).repartitionByRange(*order).sortWithinPartitions(*order, "text")
     path = fresh_path(spark, "token-manifest")
     parts.mapInArrow(write, "part long, n_docs long, n_tokens long").write.parquet(path)
     return TokenFiles(root, spark.read.schema("part long, n_docs long, n_tokens long").parquet(path))

@@ -164,7 +164,9 @@ def test_token_files_random_access(spark, exact, tmp_path):
         for k in range(-(-n // 32) - 1, -1, -7):  # from the end: any order
             ids, mask = reader.sequence(k)
             own = stream[at + 32 * k : at + min(32 * k + 32, n)]
-            assert ids[mask].tolist() == own and not ids.flags.owndata and len(ids) == len(mask) == 32
+            assert ids[mask.to_numpy(zero_copy_only=False)].tolist() == own and not ids.flags.owndata and len(ids) == len(mask) == 32
+            whole = reader.file.get_batch(k // 4).column(1).flatten().buffers()[1]
+            assert mask.buffers()[1].address == whole.address  # the file's own bits
         at += n
         reader.close()
     assert at == len(stream)
