@@ -118,7 +118,8 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, centroids: int = 1
 
     All other rows are candidates, all of them where there are fewer than k; ties go to the smaller vec_id. Rows with
     unusable vectors, null ids or another length than most vectors take no part; an empty table gives no row. Rows that
-    repeat an id are separate candidates, but not of a query with their own id.
+    repeat an id are separate candidates, but not of a query with their own id; of several vectors of a query's id the
+    least one (by its first differing component) asks.
     """
     spark = vectors.sparkSession
     rows = usable(vectors, id_col, vector_col)
@@ -161,7 +162,8 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, centroids: int = 1
                         splits.append(p)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(vs, pa.list_(pa.float64())), pa.array(cells, pa.int64()), pa.array(splits, pa.int64())], ["query_id", "q", "cell", "part"])
 
-    queries = placed.where(F.col("vec_id") % every == 0).select("vec_id", "v").dropDuplicates(["vec_id"]).mapInArrow(route, "query_id long, q array<double>, cell long, part long")
+    asked = placed.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("v").alias("v"))
+    queries = asked.mapInArrow(route, "query_id long, q array<double>, cell long, part long")
     spread = F.element_at(F.create_map(*[x for c, p in parts.items() for x in (F.lit(c), F.lit(p))]), F.col("cell"))
     shelves = placed.withColumn("part", F.pmod(F.xxhash64("vec_id"), spread).cast("long"))
 
