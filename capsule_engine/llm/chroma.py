@@ -9,6 +9,7 @@ integers in common, and judged by the share of differing bits where they overlap
 from __future__ import annotations
 
 import io
+import struct
 import wave
 from functools import lru_cache
 
@@ -40,20 +41,44 @@ def filters() -> list[tuple[int, int, int, int]]:
 LIMITS = np.array([-0.12, 0.0, 0.12])
 
 
+def _chunks(media: bytes) -> dict[bytes, bytes]:
+    """The first chunk of each name of a RIFF WAVE file; the last may be cut short."""
+    found: dict[bytes, bytes] = {}
+    if media[:4] == b"RIFF" and media[8:12] == b"WAVE":
+        at = 12
+        while at + 8 <= len(media):
+            name, size = struct.unpack_from("<4sI", media, at)
+            found.setdefault(name, media[at + 8 : at + 8 + size])
+            at += 8 + size + size % 2
+    return found
+
+
 def decode(media: bytes | None) -> np.ndarray:
-    """Mono samples at RATE of a PCM WAV (8 or 16 bits, any channels and rate); empty for null or anything else."""
-    try:
-        with wave.open(io.BytesIO(media or b"")) as w:
-            raw, width, channels, rate = w.readframes(w.getnframes()), w.getsampwidth(), w.getnchannels(), w.getframerate()
-    except (wave.Error, EOFError):
+    """Mono samples at RATE of a WAV: integers of 8, 16, 24 or 32 bits, floats of 32 or 64, any channels and rate.
+
+    Empty for null, other formats, and headers that say no channel or no rate; floats that aren't finite are silence.
+    """
+    found = _chunks(media or b"")
+    head, raw = found.get(b"fmt ", b""), found.get(b"data", b"")
+    if len(head) < 16:
+        return np.empty(0)
+    kind, channels, rate, _, _, bits = struct.unpack_from("<HHIIHH", head)
+    if kind == 0xFFFE and len(head) >= 26:  # extensible: the format is told later
+        kind = struct.unpack_from("<H", head, 24)[0]
+    width = bits // 8
+    if not channels or not rate or (kind, bits) not in ((1, 8), (1, 16), (1, 24), (1, 32), (3, 32), (3, 64)):
         return np.empty(0)
-    if width == 2:
-        x = np.frombuffer(raw[: len(raw) // 2 * 2], "<i2") / 32768.0
+    raw = raw[: len(raw) // (width * channels) * width * channels]
+    if kind == 3:
+        x = np.frombuffer(raw, f"<f{width}").astype(float)
+        x = np.where(np.isfinite(x), x, 0.0)
     elif width == 1:
         x = np.frombuffer(raw, np.uint8) / 128.0 - 1.0
+    elif width == 3:
+        x = np.pad(np.frombuffer(raw, np.uint8).reshape(-1, 3), ((0, 0), (1, 0))).reshape(-1).view("<i4") / 2147483648.0
     else:
-        return np.empty(0)
-    x = x[: len(x) // channels * channels].reshape(-1, channels).mean(1)
+        x = np.frombuffer(raw, f"<i{width}") / float(1 << bits - 1)
+    x = x.reshape(-1, channels).mean(1)
     if rate != RATE and x.size:
         n = int(x.size * RATE / rate)
         x = np.interp(np.arange(n) * rate / RATE, np.arange(x.size), x)
@@ -140,8 +165,28 @@ def render(values, note: float = 0.12) -> bytes | None:
     return held.getvalue()
 
 
+def excerpt(media: bytes | None, loudness: float = 0.5, noise: float = 0.002, seed: int = 11) -> bytes | None:
+    """The middle half of a recording, quieter and with noise: what a listener might have caught of it. Null for null."""
+    if media is None:
+        return None
+    x = decode(media)
+    x = x[x.size // 4 : x.size - x.size // 4] * loudness
+    x = np.clip(x + np.random.default_rng(seed).normal(0, noise, x.size), -1, 1)
+    held = io.BytesIO()
+    with wave.open(held, "wb") as w:
+        w.setnchannels(1)
+        w.setsampwidth(2)
+        w.setframerate(RATE)
+        w.writeframes((x * 32767).astype("<i2").tobytes())
+    return held.getvalue()
+
+
 def fingerprints(media: DataFrame, id_col: str = "id", media_col: str = "media", renderer=None) -> DataFrame:
-    """rec_id, codes (array of longs). renderer: turns the column's value into a WAV, where it isn't one already."""
+    """rec_id, codes (array of longs) of each row, null ids and repeated rows too; no codes for null, short or broken media.
+
+    renderer: turns the column's value into a WAV, where it isn't one already. Recordings of any length are read whole, the
+    spectra some thousand frames at a time. Other columns are ignored; an empty table gives no row.
+    """
 
     def run(batches):
         for batch in batches:
@@ -154,60 +199,88 @@ def fingerprints(media: DataFrame, id_col: str = "id", media_col: str = "media",
     return media.select(F.col(id_col).cast("long").alias("rec_id"), F.col(media_col).alias("media")).mapInArrow(run, "rec_id long, codes array<long>")
 
 
-def align(prints: DataFrame, every: int = 50, most_error: float = 0.25, least_overlap: int = 8, slack: int = 1) -> DataFrame:
-    """Recordings that hold the same sound as a query (an id divisible by `every`).
+def votes_of(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Keys of a fingerprint and all positions at which they begin: two consecutive changes of the integer, so that a held
+    tone counts once; a passage that comes again has its keys at each of its places."""
+    c = np.asarray(codes, np.int64)
+    turn = np.flatnonzero(np.concatenate([[True], c[1:] != c[:-1]]))
+    k = c[turn]
+    return (k << 32) | np.concatenate([k[1:], [0]]), turn
 
-    kind 'pair': query_id, match_id (representative of the recordings with one and the same fingerprint), offset (of the
-    query's start in the match, in positions), hits, overlap, bit_error. kind 'member': match_id is a recording whose
-    representative is query_id. Recordings without a fingerprint (null, silent-short or broken media) take no part; null
-    ids don't; repeated ids are members once. Equal votes go to the smaller offset. Keys are two consecutive changes of
-    the integer, so that a held tone counts once.
+
+def _classes(prints: DataFrame, tag: str) -> tuple[DataFrame, DataFrame]:
+    """Recordings with their class of equal codes, and one row (class, rep, codes) per class; rep is the least id."""
+    own = prints.select("rec_id", "codes").where(F.col("rec_id").isNotNull() & (F.size("codes") > 0))
+    marked = stored(own.withColumn("class", F.md5(F.to_json(F.struct("codes")))), f"{tag}-prints")
+    reps = marked.groupBy(F.col("class").alias("c")).agg(F.min("rec_id").alias("rep"))
+    named = marked.join(reps, F.col("c") == F.col("class")).drop("c")
+    return named.select("rec_id", "rep"), stored(named.where("rec_id = rep").dropDuplicates(["class"]).select("class", "rep", "codes"), f"{tag}-classes")
+
+
+def align(prints: DataFrame, queries: DataFrame | None = None, every: int = 50, most_error: float = 0.25, least_overlap: int = 8, slack: int = 1) -> DataFrame:
+    """Recordings that hold the same sound as a query.
+
+    prints, queries: rec_id, codes. Without queries, the recordings whose id is divisible by `every` ask about all others.
+    kind 'pair': query_id and match_id (each the least id of its recordings with one and the same fingerprint), offset (of
+    the query's start in the match, in positions), hits, overlap, bit_error. kind 'member': match_id is a recording whose
+    representative is query_id; kind 'asked': the same among queries. Recordings without a fingerprint (null, short or
+    broken media) take no part; null ids don't; repeated ids are members once. Every position of a key is posted, so a
+    passage that repeats votes for each of its places; all offsets with at least half of the most votes are judged by
+    their bit error, ties go to the more votes and then the smaller offset. Other columns are ignored.
     """
-    prints = stored(prints.where(F.col("rec_id").isNotNull() & (F.size("codes") > 0)).withColumn("class", F.md5(F.to_json(F.struct("codes")))), "chroma-prints")
-    reps = prints.groupBy("class").agg(F.min("rec_id").alias("rep"), F.min(F.when(F.col("rec_id") % every == 0, F.col("rec_id"))).alias("query"))
-    bodies = stored(prints.withColumnRenamed("class", "c").join(reps, F.col("c") == F.col("class")).where("rec_id = rep").dropDuplicates(["class"]).select("class", "rep", "query", "codes"), "chroma-classes")
+    members, bodies = _classes(prints, "chroma")
+    if queries is None:
+        asked_members, asking = None, members.where(F.col("rec_id") % every == 0).groupBy("rep").agg(F.min("rec_id").alias("q")).join(bodies.withColumnRenamed("rep", "r"), F.col("rep") == F.col("r")).select("q", F.col("r").alias("own"), "codes")
+    else:
+        asked_members, q_bodies = _classes(queries, "chroma-asked")
+        asking = q_bodies.select(F.col("rep").alias("q"), F.lit(None).cast("long").alias("own"), "codes")
 
     def keys(batches):
         for batch in batches:
             rep, pos, key = [], [], []
             for r, codes in zip(batch.column(0).to_pylist(), batch.column(1)):
-                c = np.array(codes.as_py(), np.int64)
-                turn = np.flatnonzero(np.concatenate([[True], c[1:] != c[:-1]]))
-                k = c[turn]
-                pair = (k << 32) | np.concatenate([k[1:], [0]])
-                pair, first = np.unique(pair, return_index=True)
-                rep.append(np.full(pair.size, r))
-                pos.append(turn[first])
-                key.append(pair)
+                found, at = votes_of(codes.as_py())
+                rep.append(np.full(found.size, r))
+                pos.append(at)
+                key.append(found)
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x) if x else np.empty(0, np.int64), pa.int64()) for x in (rep, pos, key)], ["rep", "pos", "key"])
 
     posted = stored(bodies.select("rep", "codes").mapInArrow(keys, "rep long, pos long, key long"), "chroma-keys")
-    asked = bodies.where("query IS NOT NULL").select(F.col("rep").alias("q"))
-    left = posted.join(asked, F.col("rep") == F.col("q")).select("q", F.col("pos").alias("q_pos"), F.col("key").alias("q_key"))
-    votes = left.join(posted, (F.col("q_key") == F.col("key")) & (F.col("q") != F.col("rep"))).groupBy("q", "rep", (F.col("pos") - F.col("q_pos")).alias("offset")).agg(F.count(F.lit(1)).alias("hits"))
-    best = votes.groupBy("q", "rep").agg(F.max(F.struct("hits", (-F.col("offset")).alias("near"))).alias("b")).select("q", "rep", F.col("b.hits").alias("hits"), (-F.col("b.near")).alias("offset"))
-    a = bodies.select(F.col("rep").alias("a_rep"), F.col("codes").alias("a_codes"))
+    asking = stored(asking, "chroma-asking")
+    own = asking.select(F.col("q").alias("o_q"), "own")
+    left = asking.select("q", "codes").mapInArrow(keys, "rep long, pos long, key long").select(F.col("rep").alias("q"), F.col("pos").alias("q_pos"), F.col("key").alias("q_key"))
+    votes = left.join(posted, F.col("q_key") == F.col("key")).groupBy("q", "rep", (F.col("pos") - F.col("q_pos")).alias("offset")).agg(F.count(F.lit(1)).alias("hits"))
+    votes = votes.withColumn("most", F.max("hits").over(Window.partitionBy("q", "rep"))).where(F.col("hits") * 2 >= F.col("most"))
+    best = votes.groupBy("q", "rep").agg(F.sort_array(F.collect_list(F.struct((-F.col("hits")).alias("few"), "offset"))).alias("found"))
+    best = best.join(own, F.col("q") == F.col("o_q")).where(F.col("own").isNull() | (F.col("own") != F.col("rep")))
+    a = asking.select(F.col("q").alias("a_rep"), F.col("codes").alias("a_codes"))
     b = bodies.select(F.col("rep").alias("b_rep"), F.col("codes").alias("b_codes"))
-    held = best.join(a, F.col("q") == F.col("a_rep")).join(b, F.col("rep") == F.col("b_rep")).select("q", "rep", "hits", "offset", "a_codes", "b_codes")
+    held = best.join(a, F.col("q") == F.col("a_rep")).join(b, F.col("rep") == F.col("b_rep")).select("q", "rep", "found", "a_codes", "b_codes")
 
     def judge(batches):
         for batch in batches:
             rows = []
-            for q, r, hits, off, x, y in zip(*(batch.column(i).to_pylist() for i in range(6))):
+            for q, r, offsets, x, y in zip(*(batch.column(i).to_pylist() for i in range(5))):
                 x, y = np.array(x, np.uint32), np.array(y, np.uint32)
-                found = []
-                for o in range(off - slack, off + slack + 1):
-                    i, j = max(0, -o), max(0, o)
-                    n = min(len(x) - i, len(y) - j)
-                    if n >= min(least_overlap, len(x), len(y)) and n > 0:
-                        found.append((bit_error(x[i : i + n], y[j : j + n]), abs(o - off), o, n))
-                if found and min(found)[0] <= most_error:
-                    e, _, o, n = min(found)
-                    rows.append((q, r, o, hits, n, e))
+                judged = []
+                for vote in offsets:
+                    off = vote["offset"]
+                    for o in range(off - slack, off + slack + 1):
+                        i, j = max(0, -o), max(0, o)
+                        n = min(len(x) - i, len(y) - j)
+                        if n >= min(least_overlap, len(x), len(y)) and n > 0:
+                            judged.append((bit_error(x[i : i + n], y[j : j + n]), vote["few"], abs(o - off), o, n))
+                if judged and min(judged)[0] <= most_error:
+                    e, few, _, o, n = min(judged)
+                    rows.append((q, r, o, -few, n, e))
             cols = list(zip(*rows)) or [()] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(),) * 5 + (pa.float64(),))], ["query_id", "match_id", "offset", "hits", "overlap", "bit_error"])
 
     pairs = held.mapInArrow(judge, "query_id long, match_id long, offset long, hits long, overlap long, bit_error double")
-    members = prints.select("rec_id", F.col("class").alias("c")).join(reps, F.col("c") == F.col("class")).where("rec_id <> rep").select("rep", "rec_id").distinct()
     none = F.lit(None)
-    return pairs.select(F.lit("pair").alias("kind"), "*").union(members.select(F.lit("member"), "rep", "rec_id", none.cast("long"), none.cast("long"), none.cast("long"), none.cast("double")))
+    out = pairs.select(F.lit("pair").alias("kind"), "*")
+    for kind, rows in (("member", members), ("asked", asked_members)):
+        if rows is not None:
+            others = rows.where("rec_id <> rep").select("rep", "rec_id").distinct()
+            out = out.union(others.select(F.lit(kind), "rep", "rec_id", none.cast("long"), none.cast("long"), none.cast("long"), none.cast("double")))
+    return out

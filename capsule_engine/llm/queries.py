@@ -27,9 +27,12 @@ def op4_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_chroma_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The vectors of `embeddings`, rendered as recordings of 64 tones, are the media column."""
-    prints = chroma.fingerprints(table(spark, sf_dir, "embeddings"), "vec_id", "embedding", chroma.render)
-    return chroma.align(prints)
+    """The vectors of `embeddings`, rendered as recordings of 64 tones, are the media column; excerpts of those whose id is
+    divisible by 50 are looked for in all recordings."""
+    media = table(spark, sf_dir, "embeddings")
+    prints = chroma.fingerprints(media, "vec_id", "embedding", chroma.render)
+    asked = chroma.fingerprints(media.where(F.col("vec_id") % 50 == 0), "vec_id", "embedding", lambda v: chroma.excerpt(chroma.render(v)))
+    return chroma.align(prints, asked)
 
 
 def op6_template_html(spark: SparkSession, sf_dir: str) -> DataFrame:
