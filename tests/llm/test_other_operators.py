@@ -45,8 +45,10 @@ def test_template_takes_out_what_pages_share(spark):
     rng = random.Random(1)
     rows = [page(i, "".join(f"<p>{' '.join(rng.choice('abcdefgh') * 5 for _ in range(30))}</p>" for _ in range(6))) for i in range(30)]
     pages = spark.createDataFrame(rows, PAGES)
-    found = template_html.templates(template_html.host_tokens(pages)).collect()
-    assert len(found) == 1 and found[0]["slot"].endswith("/div.text")
+    found = template_html.templates(template_html.read_pages(pages)).collect()
+    read = template_html.Page.read(rows[0][2])
+    holder = [e for e, text, _ in template_html.page_events(rows[0][2]) if text is None and e.name == "div"][2]
+    assert len(found) == 1 and found[0]["holder"] == read.token[holder.at] and len(found[0]["fixed"]) == 2
     got = {r["page_id"]: r["text"] for r in template_html.extract(pages).collect()}
     for i, text in got.items():
         assert "banner" not in text and "rights" not in text and "menu" not in text and text.count("\n") == 5
@@ -57,7 +59,7 @@ def test_pages_odd_input(spark):
     pages = spark.createDataFrame(rows, PAGES)
     from pyspark.sql import functions as F
 
-    for table in (pages, pages.withColumns({c: F.lit(1) for c in ("host", "slot", "boiler", "path", "text", "rule")})):
+    for table in (pages, pages.withColumns({c: F.lit(1) for c in ("host", "token", "parent", "flags", "texts", "body", "key", "holder", "fixed", "text", "rule")})):
         got = template_html.extract(table).collect()
         assert sorted(r["n_chars"] for r in got) == [0, 0, 0, 1, 199999] and all(r["n_chars"] == len(r["text"]) for r in got)
         assert len(glob_urls.judge(table).collect()) == 5
