@@ -199,13 +199,24 @@ def fingerprints(media: DataFrame, id_col: str = "id", media_col: str = "media",
     return media.select(F.col(id_col).cast("long").alias("rec_id"), F.col(media_col).alias("media")).mapInArrow(run, "rec_id long, codes array<long>")
 
 
+#: Bits of a code that vote by themselves: a few wrong bits of a noisy code leave some of these runs whole.
+KEY_BITS, KEY_SHIFTS = 20, (12, 6, 0)
+
+
 def votes_of(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Keys of a fingerprint and all positions at which they begin: two consecutive changes of the integer, so that a held
-    tone counts once; a passage that comes again has its keys at each of its places."""
+    """Keys of a fingerprint and all positions at which they begin.
+
+    A key is a run of bits of the integer and the run's number; it is posted where it changes, so that a held tone counts
+    once, and a passage that comes again has its keys at each of its places.
+    """
     c = np.asarray(codes, np.int64)
-    turn = np.flatnonzero(np.concatenate([[True], c[1:] != c[:-1]]))
-    k = c[turn]
-    return (k << 32) | np.concatenate([k[1:], [0]]), turn
+    keys, places = [], []
+    for number, shift in enumerate(KEY_SHIFTS):
+        k = (c >> shift) & ((1 << KEY_BITS) - 1)
+        turn = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]]))
+        keys.append(k[turn] | (number << KEY_BITS))
+        places.append(turn)
+    return np.concatenate(keys), np.concatenate(places)
 
 
 def _classes(prints: DataFrame, tag: str) -> tuple[DataFrame, DataFrame]:
@@ -217,7 +228,7 @@ def _classes(prints: DataFrame, tag: str) -> tuple[DataFrame, DataFrame]:
     return named.select("rec_id", "rep"), stored(named.where("rec_id = rep").dropDuplicates(["class"]).select("class", "rep", "codes"), f"{tag}-classes")
 
 
-def align(prints: DataFrame, queries: DataFrame | None = None, every: int = 50, most_error: float = 0.25, least_overlap: int = 8, slack: int = 1) -> DataFrame:
+def align(prints: DataFrame, queries: DataFrame | None = None, every: int = 50, most_error: float = 0.15, least_overlap: int = 8, slack: int = 1, least_hits: int = 2) -> DataFrame:
     """Recordings that hold the same sound as a query.
 
     prints, queries: rec_id, codes. Without queries, the recordings whose id is divisible by `every` ask about all others.
@@ -225,8 +236,9 @@ def align(prints: DataFrame, queries: DataFrame | None = None, every: int = 50,
     the query's start in the match, in positions), hits, overlap, bit_error. kind 'member': match_id is a recording whose
     representative is query_id; kind 'asked': the same among queries. Recordings without a fingerprint (null, short or
     broken media) take no part; null ids don't; repeated ids are members once. Every position of a key is posted, so a
-    passage that repeats votes for each of its places; all offsets with at least half of the most votes are judged by
-    their bit error, ties go to the more votes and then the smaller offset. Other columns are ignored.
+    passage that repeats votes for each of its places. An offset's votes count with those of its neighbours (a query seldom
+    starts where a frame does); all offsets with at least `least_hits` and half of the most are judged by their bit error,
+    ties go to the more votes and then the smaller offset. hits are those votes. Other columns are ignored.
     """
     members, bodies = _classes(prints, "chroma")
     if queries is None:
@@ -250,6 +262,8 @@ def align(prints: DataFrame, queries: DataFrame | None = None, every: int = 50,
     own = asking.select(F.col("q").alias("o_q"), "own")
     left = asking.select("q", "codes").mapInArrow(keys, "rep long, pos long, key long").select(F.col("rep").alias("q"), F.col("pos").alias("q_pos"), F.col("key").alias("q_key"))
     votes = left.join(posted, F.col("q_key") == F.col("key")).groupBy("q", "rep", (F.col("pos") - F.col("q_pos")).alias("offset")).agg(F.count(F.lit(1)).alias("hits"))
+    near = Window.partitionBy("q", "rep").orderBy("offset").rangeBetween(-1, 1)
+    votes = votes.withColumn("hits", F.sum("hits").over(near)).where(F.col("hits") >= least_hits)
     votes = votes.withColumn("most", F.max("hits").over(Window.partitionBy("q", "rep"))).where(F.col("hits") * 2 >= F.col("most"))
     best = votes.groupBy("q", "rep").agg(F.sort_array(F.collect_list(F.struct((-F.col("hits")).alias("few"), "offset"))).alias("found"))
     best = best.join(own, F.col("q") == F.col("o_q")).where(F.col("own").isNull() | (F.col("own") != F.col("rep")))
