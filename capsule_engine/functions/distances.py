@@ -89,9 +89,10 @@ def _vectors(p: Payload) -> np.ndarray:
 def _euclid_vectors_block(x, anchors):
     a, b = _vectors(x), _vectors(anchors)
     d2 = (a**2).sum(1)[:, None] - 2 * a @ b.T + (b**2).sum(1)[None]
-    small = np.argwhere(d2 < 1e-6 * (1 + (b**2).sum(1)[None]))  # recomputed directly: the difference of large squares is inexact there
-    for i, j in small:
-        d2[i, j] = ((a[i] - b[j]) ** 2).sum()
+    i, j = np.nonzero(d2 < 1e-6 * (1 + (b**2).sum(1)[None]))  # taken again directly: the difference of large squares is inexact there
+    for at in range(0, len(i), 65_536):
+        part = slice(at, at + 65_536)
+        d2[i[part], j[part]] = ((a[i[part]] - b[j[part]]) ** 2).sum(1)
     return np.sqrt(np.maximum(d2, 0))
 
 
@@ -112,15 +113,26 @@ def jaccard_set(a, b) -> Column:
 
 
 def _jaccard_set_block(x, anchors):
-    right = [frozenset(v) for v in anchors["items"]]
-    out = np.empty((len(x["items"]), len(right)))
-    for i, v in enumerate(x["items"]):
-        own = frozenset(v)
-        for j, other in enumerate(right):
-            both = len(own & other)
-            either = len(own) + len(other) - both
-            out[i, j] = 1.0 - both / either if either else 0.0
-    return out
+    # the anchors' items are the columns of an incidence matrix; an object's items pick rows of it, which are added up
+    left, right = [np.unique(np.asarray(v)) for v in x["items"]], [np.unique(np.asarray(v)) for v in anchors["items"]]
+    n, m = np.array([len(v) for v in left]), np.array([len(v) for v in right])
+    both = np.zeros((len(left), len(right)))
+    known = np.unique(np.concatenate([v for v in right if len(v)])) if m.any() else np.empty(0)
+    if len(known) and n.any():
+        holds = np.zeros((len(known), len(right)))
+        for j, v in enumerate(right):
+            holds[np.searchsorted(known, v), j] = 1
+        flat = np.concatenate([v for v in left if len(v)])
+        at = np.minimum(np.searchsorted(known, flat), len(known) - 1)
+        hit = known[at] == flat
+        owner, at = np.repeat(np.arange(len(left)), n)[hit], at[hit]
+        starts = np.flatnonzero(np.concatenate([[True], owner[1:] != owner[:-1]])) if len(owner) else []
+        if len(owner):
+            for a, b in zip(range(0, len(starts), 4096), [*range(4096, len(starts), 4096), len(starts)]):  # so many objects at a time
+                lo, hi = starts[a], starts[b] if b < len(starts) else len(owner)
+                both[owner[starts[a:b]]] = np.add.reduceat(holds[at[lo:hi]], starts[a:b] - lo, axis=0)
+    either = n[:, None] + m[None] - both
+    return np.where(either > 0, 1.0 - both / np.maximum(either, 1), 0.0)
 
 
 def edit(a, b) -> Column:
@@ -169,6 +181,17 @@ def align_block(texts: list[str], anchor: str, mismatch: float = 1.0, open_: flo
     return out
 
 
+def _by_size(texts: list[str], other: int, cells: int = 4_000_000):
+    """Slices of texts (in order of length) that keep codes and rows of an alignment within so many cells; one text at least."""
+    at = 0
+    while at < len(texts):
+        step = 1
+        while at + step < len(texts) and step < 512 and (step + 1) * (len(texts[at + step]) + 6 * (other + 1)) <= cells:
+            step += 1
+        yield slice(at, at + step)
+        at += step
+
+
 def align_cost(mismatch: float = 1.0, open_: float = 1.0, extend: float = 0.5) -> Space:
     """Least cost of a global alignment with affine gaps; a match costs nothing."""
 
@@ -176,10 +199,9 @@ def align_cost(mismatch: float = 1.0, open_: float = 1.0, extend: float = 0.5) -
         texts = list(x["seq"])
         distinct = sorted(set(texts), key=len)  # equal payloads are aligned once, in blocks of like length
         got = np.empty((len(distinct), len(anchors["seq"])))
-        for at in range(0, len(distinct), 512):
-            part = distinct[at : at + 512]
+        for part in _by_size(distinct, max(map(len, anchors["seq"]), default=0)):
             for j, a in enumerate(anchors["seq"]):
-                got[at : at + 512, j] = align_block(part, a, mismatch, open_, extend)
+                got[part, j] = align_block(distinct[part], a, mismatch, open_, extend)
         place = {t: i for i, t in enumerate(distinct)}
         return got[[place[t] for t in texts]]
 
@@ -197,8 +219,8 @@ def align_self_normalised(match: float = 1.0, mismatch: float = -1.0, open_: flo
         own = np.array([len(t) * match for t in texts])
         out = np.empty((len(texts), len(anchors["seq"])))
         for j, a in enumerate(anchors["seq"]):
-            for at in range(0, len(texts), 512):
-                out[at : at + 512, j] = own[at : at + 512] + len(a) * match - 2 * score(texts[at : at + 512], a)
+            for part in _by_size(texts, len(a)):
+                out[part, j] = own[part] + len(a) * match - 2 * score(texts[part], a)
         return out
 
     return Space("align_self_normalised", ("seq",), None, block, False, 1000.0)

@@ -38,9 +38,11 @@ class Anchors:
     def of(cls, seeds: DataFrame, space: Space) -> "Anchors":
         frame = seeds.select("oid", *space.payload).toPandas().sort_values("oid")  # s rows
         payload = {c: list(frame[c]) for c in space.payload}
-        matrix = space.block(payload, payload) if len(frame) else np.empty((0, 0))
-        np.fill_diagonal(matrix, 0.0)
-        return cls(frame["oid"].to_numpy(np.int64), payload, np.asarray(matrix, float))
+        s = len(frame)
+        matrix = np.zeros((s, s))
+        for j in range(s - 1):  # each distance once
+            matrix[j + 1 :, j] = space.block({c: v[j + 1 :] for c, v in payload.items()}, {c: v[j : j + 1] for c, v in payload.items()})[:, 0]
+        return cls(frame["oid"].to_numpy(np.int64), payload, matrix + matrix.T)
 
     def frame(self, spark) -> DataFrame:
         """cap, other, anchor_d for every ordered pair."""
@@ -48,7 +50,7 @@ class Anchors:
         return spark.createDataFrame(pd.DataFrame({"cap": self.oids[i], "other": self.oids[j], "anchor_d": self.matrix[i, j]}), "cap long, other long, anchor_d double")
 
 
-def _home(oids: np.ndarray, d: np.ndarray, anchors: Anchors) -> np.ndarray:
+def home_of(oids: np.ndarray, d: np.ndarray, anchors: Anchors) -> np.ndarray:
     """Nearest anchor, ties to the smaller oid; an anchor is at home with itself."""
     home = d.argmin(1)
     at = np.minimum(np.searchsorted(anchors.oids, oids), len(anchors.oids) - 1)
@@ -57,23 +59,46 @@ def _home(oids: np.ndarray, d: np.ndarray, anchors: Anchors) -> np.ndarray:
     return home
 
 
-def _blocks(batches, space: Space, n_anchors: int):
+def old_home(oids: np.ndarray, space: Space, payload: Payload, anchors: Anchors, old: tuple[Anchors, np.ndarray]) -> np.ndarray:
+    """Home by other anchors, as places among the new ones; a new anchor is at home with itself."""
+    before, place = old
+    home = place[home_of(oids, np.asarray(space.block(payload, before.payload), float), before)]
+    at = np.minimum(np.searchsorted(anchors.oids, oids), len(anchors.oids) - 1)
+    own = anchors.oids[at] == oids
+    home[own] = at[own]
+    return home
+
+
+def refuse_nulls(batch, columns: int) -> None:
+    """A null id or payload has no distance to anything: views drop such objects beforehand (sources.views.complete)."""
+    for i in range(columns):
+        if batch.column(i).null_count:
+            raise ValueError(f"null in column {batch.schema.names[i]} of an object view: drop such rows with sources.views.complete()")
+
+
+def blocks(batches, space: Space, n_anchors: int, extra: int | None = None):
+    """Arrays of ids and payload of so many objects that a block of distances stays small; with extra, its last columns too."""
     rows = max(1, BLOCK // max(1, n_anchors))
     for batch in batches:
         for at in range(0, batch.num_rows, rows):
             part = batch.slice(at, rows)
-            yield part.column(0).to_numpy(), {c: (part.column(i + 1).to_pylist() if pa.types.is_nested(part.column(i + 1).type) or pa.types.is_string(part.column(i + 1).type) else part.column(i + 1).to_numpy(zero_copy_only=False)) for i, c in enumerate(space.payload)}
+            refuse_nulls(part, 1 + len(space.payload))
+            payload = {c: (part.column(i + 1).to_pylist() if pa.types.is_nested(part.column(i + 1).type) or pa.types.is_string(part.column(i + 1).type) else part.column(i + 1).to_numpy(zero_copy_only=False)) for i, c in enumerate(space.payload)}
+            if extra is None:
+                yield part.column(0).to_numpy(), payload
+            else:
+                yield part.column(0).to_numpy(), payload, part.columns[part.num_columns - extra :]
 
 
-def attach(view: DataFrame, anchors: Anchors, space: Space) -> DataFrame:
-    """oid, cap, d: map-only, one Arrow batch against all anchors at a time."""
-    held = view.sparkSession.sparkContext.broadcast(anchors)  # s anchors
+def attach(view: DataFrame, anchors: Anchors, space: Space, home: tuple[Anchors, np.ndarray] | None = None) -> DataFrame:
+    """oid, cap, d: map-only, one Arrow batch against all anchors at a time. home: see dense.packed_scan."""
+    held = view.sparkSession.sparkContext.broadcast((anchors, home))  # s anchors
 
     def run(batches):
-        a = held.value
-        for oids, payload in _blocks(batches, space, len(a.oids)):
+        a, old = held.value
+        for oids, payload in blocks(batches, space, len(a.oids)):
             d = space.block(payload, a.payload)
-            home = _home(oids, d, a)
+            home = home_of(oids, d, a) if old is None else old_home(oids, space, payload, a, old)
             near = d[np.arange(len(oids)), home]
             near[a.oids[home] == oids] = 0.0
             yield pa.RecordBatch.from_arrays([pa.array(oids), pa.array(a.oids[home]), pa.array(near)], ["oid", "cap", "d"])
@@ -87,14 +112,14 @@ def distances(view: DataFrame, anchors: Anchors, space: Space) -> DataFrame:
 
     def run(batches):
         a = held.value
-        for oids, payload in _blocks(batches, space, len(a.oids)):
+        for oids, payload in blocks(batches, space, len(a.oids)):
             d = space.block(payload, a.payload)
             yield pa.RecordBatch.from_arrays([pa.array(oids), pa.array(list(d), pa.list_(pa.float64()))], ["oid", "dist"])
 
     return view.select("oid", *space.payload).mapInArrow(run, "oid long, dist array<double>")
 
 
-class _Partial:
+class Partial:
     """Additive statistics of one task, by home and other anchor, and its k smallest distances per anchor."""
 
     def __init__(self, s: int, k: int, near_to: np.ndarray | None = None):
@@ -105,7 +130,7 @@ class _Partial:
         self.sums = np.zeros((6, *self.others.shape))
         self.whole = np.zeros((3, s))
         self.least = np.full(self.others.shape, np.inf)
-        self.near: list[np.ndarray] = [np.empty(0) for _ in range(s)]
+        self.near = np.full((s, k), np.inf)
         self.beyond = np.full((s, k), np.inf)
 
     def add(self, oids, d, home, anchors: Anchors) -> None:
@@ -127,7 +152,7 @@ class _Partial:
             self.whole[i, caps] += np.add.reduceat(x, starts)
         for a, b, c in zip(starts, np.append(starts[1:], len(home)), caps):
             x = np.concatenate([self.near[c], own[a:b][~is_anchor[a:b]]])
-            self.near[c] = np.sort(np.partition(x, self.k - 1)[: self.k]) if x.size > self.k else np.sort(x)
+            self.near[c] = np.sort(np.partition(x, self.k - 1)[: self.k])
         # k smallest to any object: what undersized capsules fall back on
         other = d.copy()
         other[is_anchor, home[is_anchor]] = np.inf
@@ -139,7 +164,7 @@ class _Partial:
         i, slot = np.where((self.others != np.arange(s)[:, None]) & (self.sums[0] + self.sums[3] > 0))
         j = self.others[i, slot]
         alone = np.flatnonzero(self.whole[0] > 0)
-        near = [(oids[c], x) for c in range(s) for x in self.near[c].tolist()]
+        near = [(oids[c], x) for c in range(s) for x in self.near[c].tolist() if np.isfinite(x)]
         beyond = [(oids[c], x) for c in range(s) for x in self.beyond[c].tolist() if np.isfinite(x)]
         n, m, q, r = len(i), len(alone), len(near), len(beyond)
         total = n + m + q + r
@@ -182,10 +207,10 @@ def fused_scan(view: DataFrame, anchors: Anchors, space: Space, k: int = 5, neig
 
     def run(batches):
         a = held.value
-        partial = _Partial(len(a.oids), k, near_to)
-        for oids, payload in _blocks(batches, space, len(a.oids)):
+        partial = Partial(len(a.oids), k, near_to)
+        for oids, payload in blocks(batches, space, len(a.oids)):
             d = np.asarray(space.block(payload, a.payload), float)
-            partial.add(oids, d, _home(oids, d, a), a)
+            partial.add(oids, d, home_of(oids, d, a), a)
         yield partial.batch(a.oids)
 
     return view.select("oid", *space.payload).mapInArrow(run, SCAN)

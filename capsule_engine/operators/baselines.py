@@ -4,10 +4,13 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.distances import Space
+from ..sources.storage import stored
+from .attach import Anchors, blocks, home_of
 from .walk import density_walk
 
 EXACT = 20_000  # objects of an exact walk, at most
@@ -21,12 +24,34 @@ def _d(space: Space, p: str, q: str) -> Column:
     return space.column({c: F.col(f"{p}_{c}") for c in space.payload}, {c: F.col(f"{q}_{c}") for c in space.payload})
 
 
-def object_pairs(view: DataFrame, space: Space) -> DataFrame:
-    """a, b, d over ordered pairs of different objects. For samples and small tables only; see walk_exact."""
-    pairs = _named(view, space, "a").join(F.broadcast(_named(view, space, "b")), F.col("a_oid") != F.col("b_oid"))
+def object_pairs(view: DataFrame, space: Space, max_objects: int = 5000) -> DataFrame:
+    """a, b, d over ordered pairs of different objects. For samples and small tables: refused above max_objects.
+
+    A distance without a column form is taken in blocks, each object once against all.
+    """
+    n = view.count()
+    if n > max_objects:
+        raise ValueError(f"all pairs of {n} objects: limited to {max_objects}; build capsules instead")
+    if space.column is None:
+        return _block_pairs(view, space)
+    pairs = _named(view, space, "a").join(_named(view, space, "b"), F.col("a_oid") != F.col("b_oid"))
     return pairs.select(F.col("a_oid").alias("a"), F.col("b_oid").alias("b"), _d(space, "a", "b").alias("d"))
 
 
+def _block_pairs(view: DataFrame, space: Space) -> DataFrame:
+    frame = view.select("oid", *space.payload).toPandas().sort_values("oid")  # at most max_objects rows
+    held = view.sparkSession.sparkContext.broadcast((frame["oid"].to_numpy(np.int64), {c: list(frame[c]) for c in space.payload}))
+
+    def run(batches):
+        ids, payload = held.value
+        for oids, own in blocks(batches, space, len(ids)):
+            d = np.asarray(space.block(own, payload), float)
+            i, j = np.where(oids[:, None] != ids[None, :])
+            yield pa.RecordBatch.from_arrays([pa.array(oids[i]), pa.array(ids[j]), pa.array(d[i, j])], ["a", "b", "d"])
+
+    return view.select("oid", *space.payload).repartition(view.sparkSession.sparkContext.defaultParallelism).mapInArrow(run, "a long, b long, d double")
+
+
 def core_distance(pairs: DataFrame, min_pts: int = 5, eps: float | None = None) -> DataFrame:
     """oid, core: distance of the min_pts-th nearest other object within eps; null if there are fewer."""
     within = pairs if eps is None else pairs.where(F.col("d") <= eps)
@@ -42,8 +67,9 @@ def reach_pairs(pairs: DataFrame, cores: DataFrame) -> DataFrame:
 
 def walk_small(view: DataFrame, space: Space, min_pts: int = 5, eps: float | None = None) -> DataFrame:
     """pos, oid, reach: the exact walk with its pairs made by DataFrame joins."""
-    pairs = object_pairs(view, space)
-    return density_walk(reach_pairs(pairs, core_distance(pairs, min_pts, eps)), eps=eps).withColumnRenamed("cap", "oid")
+    pairs = stored(object_pairs(view, space), "pairs") if space.column is None else object_pairs(view, space)
+    nodes = view.select(F.col("oid").alias("cap"))
+    return density_walk(reach_pairs(pairs, core_distance(pairs, min_pts, eps)), eps=eps, nodes=nodes).withColumnRenamed("cap", "oid")
 
 
 def walk_exact(view: DataFrame, space: Space, min_pts: int = 5, eps: float | None = None, max_objects: int = EXACT, digits: int = 9) -> DataFrame:
@@ -93,13 +119,28 @@ def sample_walk(seeds: DataFrame, space: Space, min_pts: int = 5) -> DataFrame:
 # ball capsules: vectors only
 
 
-def vector_stats(attached: DataFrame, view: DataFrame, dims: list[Column]) -> DataFrame:
-    """cap, n, ls (array), ss: the additive features of vectors; dims gives the coordinates."""
-    a = attached.select(F.col("oid").alias("_o"), "cap")
-    joined = view.join(a, F.col("oid") == F.col("_o"))
-    sums = [F.sum(c).alias(f"_{i}") for i, c in enumerate(dims)]
-    square = sum((c * c for c in dims[1:]), dims[0] * dims[0])
-    return joined.groupBy("cap").agg(F.count(F.lit(1)).alias("n"), *sums, F.sum(square).alias("ss")).select("cap", "n", F.array(*[F.col(f"_{i}") for i in range(len(dims))]).alias("ls"), "ss")
+def vector_stats(view: DataFrame, anchors: Anchors, space: Space, dims: tuple[str, ...]) -> DataFrame:
+    """cap, n, ls (array), ss: the additive features of vectors; dims are the columns that hold the coordinates.
+
+    Each task adds up its objects by their nearest anchor; no object is shuffled.
+    """
+    held = view.sparkSession.sparkContext.broadcast(anchors)  # s anchors
+    names = ["cap", "n", *dims, "ss"]
+
+    def run(batches):
+        a = held.value
+        s = len(a.oids)
+        total = np.zeros((len(dims) + 2, s))
+        for oids, payload, more in blocks(batches, space, s, len(dims)):
+            home = home_of(oids, np.asarray(space.block(payload, a.payload), float), a)
+            x = np.stack([c.to_numpy(zero_copy_only=False) for c in more]).astype(float)
+            total += np.stack([np.bincount(home, w, s) for w in (np.ones(len(home)), *x, (x * x).sum(0))])
+        at = np.flatnonzero(total[0])
+        yield pa.RecordBatch.from_arrays([pa.array(a.oids[at]), pa.array(total[0, at].astype(np.int64)), *(pa.array(c) for c in total[1:, at])], names)
+
+    own = view.select("oid", *space.payload, *[F.col(c).alias(f"_{c}") for c in dims])
+    sums = own.mapInArrow(run, ", ".join(["cap long, n long", *(f"{c} double" for c in dims), "ss double"])).groupBy("cap").agg(*[F.sum(c).alias(c) for c in names[1:]])
+    return sums.select("cap", "n", F.array(*[F.col(c) for c in dims]).alias("ls"), "ss")
 
 
 def ball(stats: DataFrame, dim: int, min_pts: int = 5) -> DataFrame:

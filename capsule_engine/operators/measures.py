@@ -2,29 +2,34 @@
 
 from __future__ import annotations
 
-import time
-
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.distances import Space, metered
+from .attach import Anchors, attach
+from .model import build_capsules
+from .seeding import draw_seeds
+
+
+def recovered(labels: DataFrame, truth: DataFrame | None = None) -> DataFrame:
+    """truth, found: whether more than half of a planted cluster's objects lie in one found cluster that is mostly its own.
 
-def recovered(labels: DataFrame, truth: DataFrame) -> DataFrame:
-    """truth, found: whether more than half of a planted cluster's objects lie in one found cluster that is mostly its own."""
-    t = truth.where("truth >= 0").select(F.col("oid").alias("_o"), "truth")
-    both = labels.where("cluster >= 0").join(t, F.col("oid") == F.col("_o"), "left")
-    cell = both.groupBy("cluster", "truth").agg(F.count(F.lit(1)).alias("n"))
-    of_cluster = labels.where("cluster >= 0").groupBy(F.col("cluster").alias("_c")).agg(F.count(F.lit(1)).alias("n_cluster"))
-    of_truth = t.groupBy("truth").agg(F.count(F.lit(1)).alias("n_truth"))
-    hits = cell.where("truth IS NOT NULL").join(of_cluster, F.col("cluster") == F.col("_c")).join(of_truth.withColumnRenamed("truth", "_t"), F.col("truth") == F.col("_t"))
-    good = hits.where((F.col("n") * 2 > F.col("n_truth")) & (F.col("n") * 2 > F.col("n_cluster"))).select(F.col("truth").alias("_g")).distinct()
-    return of_truth.join(good, F.col("truth") == F.col("_g"), "left").select("truth", F.when(F.col("_g").isNotNull(), 1).otherwise(0).cast("bigint").alias("found"))
+    labels: oid, cluster, and truth if it was carried along; else truth (oid, truth) is joined to them.
+    """
+    cells = contingency(labels, truth, "truth")
+    seen = cells.withColumn("n_cluster", F.sum("n").over(Window.partitionBy("cluster"))).withColumn("n_truth", F.sum("n").over(Window.partitionBy("truth")))  # clusters x clusters
+    good = (F.col("cluster") >= 0) & (F.col("n") * 2 > F.col("n_truth")) & (F.col("n") * 2 > F.col("n_cluster"))
+    return seen.where("truth >= 0").groupBy("truth").agg(F.max(F.when(good, 1).otherwise(0)).cast("bigint").alias("found"))
 
 
 def _pairs(n: Column) -> Column:
     return n.cast("double") * (n - 1) / 2
 
 
-def contingency(labels: DataFrame, truth: DataFrame, truth_col: str) -> DataFrame:
+def contingency(labels: DataFrame, truth: DataFrame | None, truth_col: str) -> DataFrame:
+    """cluster, truth, n. Without a table of truths, labels has the column itself: no object is shuffled."""
+    if truth is None:
+        return labels.groupBy("cluster", F.col(truth_col).alias("truth")).agg(F.count(F.lit(1)).alias("n"))
     t = truth.select(F.col("oid").alias("_o"), F.col(truth_col).alias("truth"))
     return labels.join(t, F.col("oid") == F.col("_o")).groupBy("cluster", "truth").agg(F.count(F.lit(1)).alias("n"))
 
@@ -74,16 +79,20 @@ def equivalent_sample_ratio(scores: list[tuple[str, int, float]], s: int) -> flo
     return min(enough) / s if enough else None
 
 
-def timed(df: DataFrame) -> float:
-    """Seconds that the whole result takes, without moving it."""
-    start = time.perf_counter()
-    df.write.format("noop").mode("overwrite").save()
-    return time.perf_counter() - start
-
-
-def distance_calls(n_objects: int, s: int) -> dict[str, int]:
-    """Distances that a build takes; random sampling takes as many."""
-    return {"attach": n_objects * s, "anchors": s * (s - 1) // 2}
+def distance_calls(view: DataFrame, s: int, space: Space, k: int = 5) -> dict[str, int]:
+    """Distances that a build with its labels and a sample with its attachment really take, counted in the kernels."""
+    spark = view.sparkSession
+    counts = {}
+    for name in ("capsules", "sampling"):
+        calls = spark.sparkContext.accumulator(0)
+        counted = metered(space, calls)
+        if name == "capsules":
+            build_capsules(view, s, counted, k=k, labels=True).attached.count()
+        else:
+            seeds = draw_seeds(view.select("oid", *space.payload), s)
+            attach(view, Anchors.of(seeds, counted), counted).write.format("noop").mode("overwrite").save()
+        counts[name] = calls.value
+    return counts
 
 
 def metric_audit(objects: DataFrame, distance, payload: tuple[str, ...], slack: float = 1e-9) -> DataFrame:

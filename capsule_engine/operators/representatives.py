@@ -85,8 +85,13 @@ def near_error(estimate: DataFrame, exact: DataFrame) -> DataFrame:
     return joined.groupBy("k").agg(F.avg(F.abs(F.col("dist") - F.col("_x")) / F.col("_x")).alias("err"))
 
 
-def radius_quantile(attached: DataFrame, q: float = 0.9) -> DataFrame:
-    """cap, value: the radius around the anchor that holds the share q of the members."""
+def radius_quantile(attached: DataFrame, q: float = 0.9, accuracy: int | None = None) -> DataFrame:
+    """cap, value: the radius around the anchor that holds the share q of the members.
+
+    accuracy: a sketch of bounded size in place of all distances of a capsule; the rank is off by 1 / accuracy at most.
+    """
+    if accuracy:
+        return attached.groupBy("cap").agg(F.percentile_approx("d", F.lit(q), accuracy).alias("value"))
     return attached.groupBy("cap").agg(F.percentile("d", F.lit(q)).alias("value"))
 
 

@@ -26,13 +26,3 @@ def draw_seeds(view: DataFrame, s: int, seed: int = 7, rows: int | None = None)
             view = near
     return view.orderBy(rank, "oid").limit(s)
 
-
-def draw_many(view: DataFrame, runs: list[tuple[int, int]], columns: list[str]) -> DataFrame:
-    """Seeds of several runs (seed, s) in one scan: run columns `seed`, `s` beside the object's. One partial top list a run."""
-    from pyspark.sql import Window
-
-    grid = view.sparkSession.createDataFrame([(a, b) for a, b in runs], "seed int, s int")
-    ranked = view.select(*columns).crossJoin(F.broadcast(grid))  # grid: one row a run
-    rank = F.md5(F.concat(F.col("seed").cast("string"), F.lit(":"), F.col("oid").cast("string")))
-    w = Window.partitionBy("seed", "s").orderBy("rank", "oid")
-    return ranked.withColumn("rank", rank).withColumn("rnk", F.row_number().over(w)).where("rnk <= s").drop("rank")

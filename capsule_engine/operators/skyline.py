@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -105,6 +106,26 @@ def capsule_labels(rle: DataFrame, cut: DataFrame, min_size: int = 5, run_cols:
     return kept.select(*run, "cap", F.when(F.col("_in"), number).otherwise(-1).cast("bigint").alias("cluster"))
 
 
+def labels_of(lead: np.ndarray, repeat: np.ndarray, repeat_n: np.ndarray, t: float, min_size: int = 5) -> np.ndarray:
+    """capsule_labels for one skyline in arrays."""
+    above = ~(lead <= t)
+    breaks = (repeat > t) & (repeat_n > 0)
+    group = np.cumsum(above) + np.concatenate([[0], np.cumsum(breaks)[:-1]]).astype(np.int64) if len(lead) else np.empty(0, np.int64)
+    size = np.bincount(group, np.where(breaks, 1, repeat_n + 1)) if len(lead) else group
+    kept = (size[group] >= min_size) & ~breaks
+    return np.where(kept, np.searchsorted(np.unique(group[kept]), group), -1).astype(np.int64)
+
+
+def nested_valleys(rle: DataFrame, cuts: DataFrame, min_size: int = 5) -> DataFrame:
+    """line, first_pos, last_pos, bars, outer_line, outer_pos: the stretches under each of several cuts, and the innermost
+    stretch of a higher cut that holds each; null outside of all. A cluster that falls apart lower down has several inside."""
+    found = cut_groups(rle, cuts).where(F.col("bars") >= min_size).select("line", "first_pos", (F.col("first_pos") + F.col("bars") - 1).alias("last_pos"), "bars")
+    outer = found.select(F.col("line").alias("o_line"), F.col("first_pos").alias("o_first"), F.col("last_pos").alias("o_last"))
+    held = found.join(outer, (F.col("o_line") > F.col("line")) & (F.col("o_first") <= F.col("first_pos")) & (F.col("o_last") >= F.col("last_pos")), "left")  # at most lines x clusters rows
+    best = held.groupBy("line", "first_pos", "last_pos", "bars").agg(F.min(F.struct("o_line", "o_first")).alias("o"))
+    return best.select("line", "first_pos", "last_pos", "bars", F.col("o.o_line").alias("outer_line"), F.col("o.o_first").alias("outer_pos"))
+
+
 def label_objects(attached: DataFrame, labels: DataFrame) -> DataFrame:
     """oid, cluster: every object gets its capsule's label. Map-only on the objects: labels has one row per capsule."""
     lab = labels.select(F.col("cap").alias("_cap"), "cluster")

@@ -57,8 +57,10 @@ def capsule_gap(extents: DataFrame, kind: str = "directional") -> DataFrame:
 
 def capsule_reach(gaps: DataFrame, cores: DataFrame, anchor_d: DataFrame | None = None, base: str = "gap", which: str = "both") -> DataFrame:
     """cap, other, reach: of `other` from `cap`. base 'gap' or 'anchor'; which 'both' cores or the 'one' of cap."""
-    a = cores.select(F.col("cap").alias("_a"), F.col("core").alias("_core_a"))
-    b = cores.select(F.col("cap").alias("_b"), F.col("core").alias("_core_b"))
+    # a capsule without a core distance is out of reach: greatest() would pass over its null
+    core = F.coalesce("core", F.lit(float("inf")))
+    a = cores.select(F.col("cap").alias("_a"), core.alias("_core_a"))
+    b = cores.select(F.col("cap").alias("_b"), core.alias("_core_b"))
     if base == "anchor":
         gaps = anchor_d.select("cap", "other", F.col("anchor_d").alias("gap"))
     joined = gaps.join(a, F.col("cap") == F.col("_a")).join(b, F.col("other") == F.col("_b"))
@@ -67,10 +69,12 @@ def capsule_reach(gaps: DataFrame, cores: DataFrame, anchor_d: DataFrame | None
 
 
 def gap_flags(finished: DataFrame, ratio: float = 2.0) -> DataFrame:
-    """Signs that a capsule has a hole towards another: its rim far beyond its mean, the facing side farther or wider."""
+    """Signs that a capsule has a hole towards another: its rim far beyond its mean or beyond its reverse rim, the facing side
+    farther or wider. The reverse rim, how far the averted side reaches, is read as its mean plus two deviations."""
     return finished.select(
         "cap",
         "other",
+        F.coalesce(F.col("rim") > ratio * (F.col("mean_a") + 2 * F.col("sd_a")), F.lit(False)).alias("rim_vs_reverse"),
         (F.col("rim") > ratio * F.col("mean_f")).alias("rim_vs_mean"),
         F.coalesce(F.col("mean_f") > F.col("mean_a"), F.lit(False)).alias("mean_flag"),
         F.coalesce(F.col("sd_f") > ratio * F.col("sd_a"), F.lit(False)).alias("sd_flag"),
@@ -80,3 +84,27 @@ def gap_flags(finished: DataFrame, ratio: float = 2.0) -> DataFrame:
 def half_bound(finished: DataFrame, slack: float = 1e-9) -> DataFrame:
     """cap, other, violated: whether a rim exceeds half the anchors' distance, which no metric allows."""
     return finished.select("cap", "other", F.when(F.col("rim") > F.col("anchor_d") / 2 + slack, 1).otherwise(0).cast("bigint").alias("violated"))
+
+
+def from_moments(pairs: DataFrame) -> DataFrame:
+    """cap, other and (n, mean, m2) of both sides: counts, means and sums of squared differences from them.
+
+    Squares of large, close distances cancel in sums; moments don't. merge_moments() adds them up without going back.
+    """
+    out = ["cap", "other"]
+    for x in "fa":
+        n, ls, ss = (F.col(f"{c}_{x}") for c in ("n", "ls", "ss"))
+        out += [n.alias(f"n_{x}"), F.when(n > 0, ls / n).otherwise(0.0).alias(f"mean_{x}"), F.when(n > 0, F.greatest(F.lit(0.0), ss - ls * ls / n)).otherwise(0.0).alias(f"m2_{x}")]
+    return pairs.select(*out)
+
+
+def merge_moments(parts: DataFrame) -> DataFrame:
+    """Adds up moments of equal (cap, other), by the pairwise rule: the squares of the parts and those between their means.
+
+    Centred on a common mean in two aggregations, so that no difference of large sums is taken.
+    """
+    keyed = parts.groupBy(F.col("cap").alias("_c"), F.col("other").alias("_o"))
+    centre = keyed.agg(*[F.sum(f"n_{x}").alias(f"_n_{x}") for x in "fa"], *[(F.sum(F.col(f"n_{x}") * F.col(f"mean_{x}")) / F.greatest(F.lit(1), F.sum(f"n_{x}"))).alias(f"_mean_{x}") for x in "fa"])
+    joined = parts.join(centre, (F.col("cap") == F.col("_c")) & (F.col("other") == F.col("_o")))
+    off = lambda x: F.col(f"mean_{x}") - F.col(f"_mean_{x}")
+    return joined.groupBy("cap", "other").agg(*[y for x in "fa" for y in (F.max(f"_n_{x}").alias(f"n_{x}"), F.max(f"_mean_{x}").alias(f"mean_{x}"), F.sum(F.col(f"m2_{x}") + F.col(f"n_{x}") * off(x) * off(x)).alias(f"m2_{x}"))])

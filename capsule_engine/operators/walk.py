@@ -52,13 +52,17 @@ def _matrix(frame: pd.DataFrame, a: str, b: str, value: str, eps: float | None)
     return ids, m
 
 
-def density_walk(reach: DataFrame, *, start: int | None = None, eps: float | None = None, run_cols: tuple[str, ...] = (), digits: int = 9) -> DataFrame:
+def density_walk(reach: DataFrame, *, start: int | None = None, eps: float | None = None, run_cols: tuple[str, ...] = (), digits: int = 9, nodes: DataFrame | None = None) -> DataFrame:
     """run columns, pos (from 0), cap, reach (null where the walk starts anew). reach: run columns, cap, other, reach.
 
+    nodes: run columns and cap of everything to be walked; without it, nodes that no edge names are missed.
+
     Heights are rounded to `digits` before they are compared, so that the order of sums doesn't decide.
     """
     keys = list(run_cols)
     schema = ", ".join([*(f"{c} {t}" for c, t in reach.dtypes if c in keys), "pos long, cap long, reach double"])
+    if nodes is not None:  # an edge to itself, which the walk doesn't use
+        reach = reach.select(*keys, "cap", "other", "reach").union(nodes.select(*keys, "cap", "cap", F.lit(float("inf"))))
 
     def run(key, frame):
         ids, m = _matrix(frame.assign(reach=frame["reach"].round(digits)), "cap", "other", "reach", eps)

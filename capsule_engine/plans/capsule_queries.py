@@ -7,12 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions import registry
 from ..functions.distances import space
-from ..operators import baselines, measures, representatives, skyline, stats, walk
+from ..operators import baselines, dense, measures, representatives, skyline, stats, walk
 from ..operators.attach import Anchors, attach, attach_columns
 from ..operators.model import build_capsules, near_profile
 from ..operators.seeding import draw_seeds, seed_rank
 from ..sources import views
+from ..sources.storage import stored
 from . import experiments
 from . import oracle as o
 
@@ -155,7 +157,7 @@ _extents("reach_out_band_only", spread="band")
 _extents("reach_out_z3", z=3.0)
 
 
-@query("gap_flags", f"{_PP2} SELECT cap, other, anchor_d - min_d > 2.0 * mean_f AS rim_vs_mean, coalesce(mean_f > mean_a, false) AS mean_flag, coalesce(sd_f > 2.0 * sd_a, false) AS sd_flag FROM ps")
+@query("gap_flags", f"{_PP2} SELECT cap, other, anchor_d - min_d > 2.0 * mean_f AS rim_vs_mean, coalesce(anchor_d - min_d > 2.0 * (mean_a + 2 * sd_a), false) AS rim_vs_reverse, coalesce(mean_f > mean_a, false) AS mean_flag, coalesce(sd_f > 2.0 * sd_a, false) AS sd_flag FROM ps")
 def gap_flags(spark, d):
     return stats.gap_flags(model(spark, d, "planted_points", "euclid_points").finished())
 
@@ -190,8 +192,7 @@ gap AS MATERIALIZED (SELECT a.cap, a.other, CASE WHEN anchor_d - (least(p.value,
 
 
 def _radius_gap(m):
-    near1 = m.near.where("k = 1").select("cap", F.col("d").alias("near1"))
-    return representatives.radius_gap(m.anchor_d, representatives.radius_quantile(m.attached), near1)
+    return m.gaps("radius")
 
 
 @query("radius_quantile", f"{_PB2}{_RADIUS} SELECT cap, round(value, 6) AS value FROM rad")
@@ -222,7 +223,8 @@ _reach("reach_one_sided", _DIR + o.reach("one"), which="one")
 def _walk(name, pre, eps=None, **kw):
     @query(name, f"{pre} SELECT pos, cap, round(reach, 6) AS reach FROM walk")
     def run(spark, d):
-        return walk.density_walk(model(spark, d).reach(**kw), eps=eps).select("pos", "cap", *r6("reach"))
+        m = model(spark, d)
+        return walk.density_walk(m.reach(**kw), eps=eps, nodes=m.nodes).select("pos", "cap", *r6("reach"))
 
 
 _walk("walk_capsules", _DIR + o.reach() + o.walk())
@@ -241,8 +243,9 @@ _SKY = o.skyline_base()
 
 
 def _rle(spark, d, mode="lead", **kw):
+    """A model and its skyline; 'lead' from the merged statistics, the other mode by the tables."""
     m = model(spark, d, **kw)
-    return m, skyline.held(skyline.unfold_rle(walk.density_walk(m.reach()), m.cores(), mode))
+    return m, m.skyline() if mode == "lead" else skyline.held(skyline.unfold_rle(walk.density_walk(m.reach(), nodes=m.nodes), m.cores(), mode))
 
 
 @query("skyline_unfolded", f"{_SKY} SELECT pos, b.cap, round(bar, 6) AS bar FROM (SELECT first_pos + i AS pos, cap, CASE WHEN i = 0 THEN lead_bar ELSE repeat_bar END AS bar FROM rle, LATERAL (SELECT unnest(range(0, repeat_n + 1)) AS i)) b")
@@ -261,7 +264,22 @@ def _rle_columns():
 
 @query("skyline_rle", f"{_SKY} SELECT {_RLE_SQL} FROM rle")
 def skyline_rle(spark, d):
-    return _rle(spark, d)[1].select(*_rle_columns())
+    """By the tables of statistics, reaches and cores."""
+    m = model(spark, d)
+    return skyline.unfold_rle(walk.density_walk(m.reach(), nodes=m.nodes), m.cores()).select(*_rle_columns())
+
+
+def _one_job(name, sql, view, distance, neighbours=None):
+    @query(name, sql)
+    def run(spark, d):
+        v, sp = getattr(views, view)(spark, d), space(distance)
+        anchors = Anchors.of(draw_seeds(v.select("oid", *sp.payload), S), sp)
+        return dense.skyline(v, anchors, sp, MIN_PTS, neighbours).select(*_rle_columns())
+
+
+_one_job("skyline_one_job", f"{_SKY} SELECT {_RLE_SQL} FROM rle", "planted_bits", "jaccard_bits")
+_one_job("skyline_one_job_points", f"{o.skyline_base('pp', 'euclid', 8)} SELECT {_RLE_SQL} FROM rle", "planted_points", "euclid_points")
+_one_job("skyline_one_job_neighbours", f"{_PB2}{o.extent()}{_NEIGHBOURS}{o.GAP.replace('FROM ext a JOIN ext b', 'FROM full_ext a JOIN full_ext b')}{o.CORES}{o.reach()}{o.walk()}{o.rle()} SELECT {_RLE_SQL} FROM rle", "planted_bits", "jaccard_bits", 8)
 
 
 @query("skyline_append_mode", f"{_DIR}{o.reach()}{o.walk()}{o.rle('append')} SELECT {_RLE_SQL} FROM rle")
@@ -293,15 +311,32 @@ def valleys(spark, d):
     return skyline.valleys(rle, cut).select("group", "first_pos", "last_pos", *r6("depth"), "n")
 
 
-def _labels(spark, d, k_max=10, **kw):
-    m, rle = _rle(spark, d, **kw)
-    cut = skyline.best_cut(skyline.score_lines(rle, k_max))
-    return m, skyline.label_objects(m.attached, skyline.capsule_labels(rle, cut))
+@query("nested_valleys", f"""{_SKY},
+st AS MATERIALIZED (SELECT line, first_pos, last_pos, bars FROM groups_scored WHERE bars >= 5 AND line IN (10, 16, 22, 28))
+SELECT a.line, a.first_pos, a.last_pos, a.bars, coalesce((min(struct_pack(l := b.line, f := b.first_pos))).l, -1) AS outer_line, coalesce((min(struct_pack(l := b.line, f := b.first_pos))).f, -1) AS outer_pos
+FROM st a LEFT JOIN st b ON b.line > a.line AND b.first_pos <= a.first_pos AND b.last_pos >= a.last_pos GROUP BY 1, 2, 3, 4""")
+def nested_valleys(spark, d):
+    """Clusters within clusters: the stretches under four cuts, and what holds each."""
+    rle = _rle(spark, d)[1]
+    return skyline.nested_valleys(rle, skyline.heights(rle).where(F.col("line").isin(10, 16, 22, 28))).na.fill(-1)
+
+
+def _labels(spark, d, k_max=10, carry=(), **kw):
+    """A model and its labelled objects, both from one pass."""
+    m = model(spark, d, labels=True, carry=carry, **kw)
+    return m, m.labelled(k_max, min_size=5)
+
+
+@query("label_objects_by_tables", f"{_SKY}{o.LABELS} SELECT oid, cluster FROM lo")
+def label_objects_by_tables(spark, d):
+    m, rle = _rle(spark, d)
+    cut = skyline.best_cut(skyline.score_lines(rle, 10))
+    return skyline.label_objects(m.attached, skyline.capsule_labels(rle, cut))
 
 
 @query("label_objects", f"{_SKY}{o.LABELS} SELECT oid, cluster FROM lo")
 def label_objects(spark, d):
-    return _labels(spark, d)[1]
+    return _labels(spark, d)[1].select("oid", "cluster")
 
 
 _FOUND = """,
@@ -311,7 +346,7 @@ hit AS (SELECT DISTINCT truth FROM cell c WHERE cluster >= 0 AND truth >= 0 AND
 
 @query("recovered_clusters", f"{_SKY}{o.LABELS}{_FOUND} SELECT t.truth, (CASE WHEN h.truth IS NULL THEN 0 ELSE 1 END)::BIGINT AS found FROM (SELECT DISTINCT truth FROM pb WHERE truth >= 0) t LEFT JOIN hit h ON h.truth = t.truth")
 def recovered_clusters(spark, d):
-    return measures.recovered(_labels(spark, d)[1], views.planted_bits(spark, d))
+    return measures.recovered(_labels(spark, d, carry=("truth",))[1])
 
 
 _RAND = "SELECT round((N * (N - 1) / 2 + 2 * (SELECT sum(n * (n - 1) / 2.0::DOUBLE) FROM cell) - (SELECT sum(m * (m - 1) / 2.0::DOUBLE) FROM (SELECT sum(n) AS m FROM cell GROUP BY cluster)) - (SELECT sum(m * (m - 1) / 2.0::DOUBLE) FROM (SELECT sum(n) AS m FROM cell GROUP BY truth))) / (N * (N - 1) / 2), 6) AS value FROM (SELECT sum(n)::DOUBLE AS N FROM cell)"
@@ -323,7 +358,7 @@ _NMI = """SELECT round(2 * (SELECT sum(c.n / tot * ln(c.n * tot / (a.n * b.n)))
 def _agreement(name, fn, sql):
     @query(f"{name}_truth", f"{_SKY}{o.LABELS}{_FOUND} {sql}")
     def run(spark, d):
-        return fn(measures.contingency(_labels(spark, d)[1], views.planted_bits(spark, d), "truth"))
+        return fn(measures.contingency(_labels(spark, d, carry=("truth",))[1], None, "truth"))
 
 
 _agreement("rand_index", measures.rand_index, _RAND)
@@ -339,15 +374,14 @@ _DOCS = {"view": "doc_bigrams", "distance": "jaccard_set", "k_max": 4}
 
 @query("cluster_by_lang_pivot", f"{_DOC}{o.LABELS}{_DOC_CELL} SELECT cluster, " + ", ".join(f"coalesce(sum(n) FILTER (WHERE truth = '{x}'), 0)::BIGINT AS {x}" for x in ("de", "en", "es", "fr")) + " FROM cell GROUP BY 1")
 def cluster_by_lang_pivot(spark, d):
-    _, labels = _labels(spark, d, **_DOCS)
-    langs = views.doc_bigrams(spark, d).select(F.col("oid").alias("_o"), "lang")
-    table = labels.join(langs, F.col("oid") == F.col("_o")).groupBy("cluster").pivot("lang", ["de", "en", "es", "fr"]).count()
+    _, labels = _labels(spark, d, carry=("lang",), **_DOCS)
+    table = labels.groupBy("cluster").pivot("lang", ["de", "en", "es", "fr"]).count()
     return table.na.fill(0)
 
 
 @query("rand_index_lang", f"{_DOC}{o.LABELS}{_DOC_CELL} {_RAND}")
 def rand_index_lang(spark, d):
-    return measures.rand_index(measures.contingency(_labels(spark, d, **_DOCS)[1], views.doc_bigrams(spark, d), "lang"))
+    return measures.rand_index(measures.contingency(_labels(spark, d, carry=("lang",), **_DOCS)[1], None, "lang"))
 
 
 # Single-Link
@@ -369,8 +403,24 @@ def cut_single_link(spark, d):
     return cut_linkage(walk.single_link(m.gaps()), m.capsules.select("cap"), 0.3)
 
 
-def cut_linkage(linkage: DataFrame, caps: DataFrame, t: float) -> DataFrame:
-    """cap, comp: the groups of a merge list below t, named by their least capsule. A merge list is as long as s."""
+_CCK = _DIR + o.walk("gap", "gap") + """,
+kh AS MATERIALIZED (SELECT reach AS h FROM walk WHERE reach IS NOT NULL ORDER BY reach LIMIT 1 OFFSET 21),
+cc(cap, root) AS (SELECT oid, oid FROM seeds UNION SELECT g.other, c.root FROM cc c JOIN gap g ON g.cap = c.cap AND round(g.gap, 9) <= (SELECT h FROM kh)),
+comp AS (SELECT cap, min(root) AS comp FROM cc GROUP BY cap)"""
+
+
+@query("cut_single_link_k", f"{_CCK} SELECT cap, comp FROM comp")
+def cut_single_link_k(spark, d):
+    """The dendrogram cut so that eight groups stay."""
+    m = model(spark, d)
+    return cut_linkage(walk.single_link(m.gaps()), m.capsules.select("cap"), groups=8)
+
+
+def cut_linkage(linkage: DataFrame, caps: DataFrame, t: float = float("inf"), groups: int = 1) -> DataFrame:
+    """cap, comp: the groups of a merge list below t, and so many groups at least, named by their least capsule.
+
+    A merge list is as long as s.
+    """
     import pandas as pd
 
     def run(merged: pd.DataFrame) -> pd.DataFrame:
@@ -382,7 +432,8 @@ def cut_linkage(linkage: DataFrame, caps: DataFrame, t: float) -> DataFrame:
             return x
 
         names = merged.loc[merged["step"] < 0, "left"].tolist()
-        for a, b in merged.loc[(merged["step"] >= 0) & (merged["height"] <= t), ["left", "right"]].itertuples(index=False):
+        kept = merged.loc[(merged["step"] >= 0) & (merged["height"] <= t)].sort_values("step")[: max(0, len(names) - groups)]
+        for a, b in kept[["left", "right"]].itertuples(index=False):
             a, b = sorted((find(a), find(b)))
             root[b] = a
         return pd.DataFrame({"cap": names, "comp": [find(x) for x in names]})
@@ -402,8 +453,7 @@ def single_link_unfolded(spark, d):
 def boruvka_mst_weight(spark, d):
     """With both cores the walk's heights are the edges of a minimum spanning tree."""
     edges = model(spark, d).reach()
-    kept = lambda df: df.sparkSession.createDataFrame(df.toPandas(), df.schema)  # noqa: E731  s*s rows: small enough here; see store= for more
-    return walk.boruvka(edges, "reach", store=kept).agg(F.count(F.lit(1)).alias("edges"), F.round(F.sum("height"), 6).alias("weight"))
+    return walk.boruvka(edges, "reach", store=lambda df: stored(df, "boruvka")).agg(F.count(F.lit(1)).alias("edges"), F.round(F.sum("height"), 6).alias("weight"))
 
 
 # ball capsules and cluster features
@@ -420,7 +470,7 @@ _XY = ["x", "y"]
 def ball_model(spark, d, s=S, seed=7):
     v, sp = views.planted_points(spark, d), space("euclid_points")
     anchors = Anchors.of(draw_seeds(v, s, seed), sp)
-    features = baselines.vector_stats(attach(v, anchors, sp), v, [F.col(c) for c in _XY])
+    features = baselines.vector_stats(v, anchors, sp, tuple(_XY))
     return features, baselines.ball(features, 2, MIN_PTS)
 
 
@@ -518,10 +568,11 @@ def exact_walk_bits(spark, d):
 
 # the plain sample
 
-_SAMPLE = _PB + """,
+_SAMPLE_TAIL = """,
 op AS MATERIALIZED (SELECT cap, other, anchor_d AS d FROM anch),
 oc AS MATERIALIZED (SELECT cap AS oid, max(CASE WHEN k = 5 THEN d END) AS core FROM (SELECT *, row_number() OVER (PARTITION BY cap ORDER BY d) AS k FROM op) GROUP BY 1),
 reach AS MATERIALIZED (SELECT cap, other, greatest(d, core) AS reach FROM op JOIN oc ON oc.oid = op.cap)"""
+_SAMPLE = _PB + _SAMPLE_TAIL
 _SAMPLE_SKY = _SAMPLE + o.walk() + ",\ncores AS MATERIALIZED (SELECT oid AS cap, 1 AS n, core FROM oc)" + o.rle() + o.scores(10, min_size=2)
 
 
@@ -682,20 +733,88 @@ def skyline_embeddings(spark, d):
 
 @query("score_by_method_s")
 def score_by_method_s(spark, d):
-    """Mean score of capsules and of samples, three seeds each."""
-    grid = experiments.scores(spark, views.planted_bits(spark, d), "jaccard_bits", 10, (20, 50), (1, 2, 3))
-    return experiments.by_method(spark, grid)
+    """Mean score of capsules and of samples, ten seeds each."""
+    return experiments.by_method(experiments.run_grid(spark, views.planted_bits(spark, d), "jaccard_bits", 10, (20, 50), range(1, 11)))
 
 
 @query("score_gain_over_sampling")
 def score_gain_over_sampling(spark, d):
-    return experiments.gain(spark, experiments.scores(spark, views.planted_bits(spark, d), "jaccard_bits", 10, (20, 50), (1, 2, 3)))
+    return experiments.gain(experiments.run_grid(spark, views.planted_bits(spark, d), "jaccard_bits", 10, (20, 50), range(1, 11)))
 
 
 @query("score_directional_vs_ball")
 def score_directional_vs_ball(spark, d):
-    grid = experiments.scores(spark, views.planted_points(spark, d), "euclid_points", 8, (25, 50), (1, 2, 3), ("directional", "ball"))
-    return experiments.by_method(spark, grid)
+    """Points that lie apart, and points that nearly touch."""
+    both = None
+    for name in ("planted_points", "close_points"):
+        grid = experiments.run_grid(spark, getattr(views, name)(spark, d), "euclid_points", 8, (10, 16, 25, 50, 100), range(1, 11), ("directional", "ball"))
+        rows = experiments.by_method(grid).select(F.lit(name).alias("view"), "*")
+        both = rows if both is None else both.union(rows)
+    return both
+
+
+def _curve(name, view, distance, k_max, sizes, methods, seeds=10):
+    @query(name)
+    def run(spark, d):
+        return experiments.by_method(experiments.run_grid(spark, getattr(views, view)(spark, d), distance, k_max, sizes, range(1, seeds + 1), methods))
+
+    run.__name__ = name
+
+
+_curve("score_curve_bits", "planted_bits", "jaccard_bits", 10, (10, 20, 50, 100, 200), ("directional", "sampling"))
+_curve("score_curve_points", "close_points", "euclid_points", 8, (10, 16, 25, 50, 100, 200), ("directional", "ball", "sampling"))
+_curve("ablation_extent", "close_points", "euclid_points", 8, (16, 25, 50, 100), ("directional", "joint_side", "rim_only", "band_only", "z_1", "z_3", "radius"))
+_curve("ablation_cores_and_base", "planted_bits", "jaccard_bits", 10, (20, 50, 100), ("directional", "one_core", "anchor_only", "anchor_one_core"))
+_curve("ablation_representative", "planted_bits", "jaccard_bits", 10, (20, 50), ("directional", "subsample", "candidates", "medoid", "subsample_stay", "candidates_stay", "medoid_stay", "references"), 4)
+
+
+@query("equivalent_sample")
+def equivalent_sample(spark, d):
+    """How many sampled objects score as well as s capsules."""
+    grid = experiments.run_grid(spark, views.planted_bits(spark, d), "jaccard_bits", 10, (10, 20, 30, 40, 60, 80, 120, 160, 240, 320), range(1, 11))
+    return experiments.equivalent(grid).where("s <= 120")
+
+
+def _one_seed(view, distance, k_max, s, seed, method):
+    pre = o.base(view, distance, s, seed)
+    if method == "sampling":
+        body = pre + _SAMPLE_TAIL.replace("k = 5", "k = 2") + o.walk() + ",\ncores AS MATERIALIZED (SELECT oid AS cap, 1 AS n, core FROM oc)" + o.rle() + o.scores(k_max, min_size=2)
+    elif method == "ball":
+        body = _BALL.replace(_PP2, pre + o.PAIRS).replace("JOIN pp ON pp.oid", f"JOIN {view} ON {view}.oid") + o.reach("one") + o.walk() + o.rle() + o.scores(k_max)
+    else:
+        gap = o.GAP_ANCHOR if method == "anchor_only" else o.extent(**{"rim_only": {"spread": "rim"}, "joint_side": {"side": "joint"}}.get(method, {})) + o.GAP
+        body = pre + o.PAIRS + gap + o.CORES + o.reach("one" if method == "one_core" else "both") + o.walk() + o.rle() + o.scores(k_max)
+    return f"SELECT * FROM ({body} SELECT '{method}' AS method, {s}::BIGINT AS s, k AS clusters, round(score, 6) AS score FROM best_scored)"
+
+
+def _checked_run(name, view, alias, distance, sql_distance, k_max, sizes, methods):
+    """One draw of the experiment engine, method by method, against the SQL of the whole way."""
+
+    @query(name, "\nUNION ALL\n".join(_one_seed(alias, sql_distance, k_max, s, 1, m) for s in sizes for m in methods))
+    def run(spark, d):
+        grid = experiments.run_grid(spark, getattr(views, view)(spark, d), distance, k_max, sizes, (1,), methods)
+        return grid.select("method", F.col("s").cast("bigint").alias("s"), "clusters", F.round("score", 6).alias("score"))
+
+
+_checked_run("score_one_draw_bits", "planted_bits", "pb", "jaccard_bits", "jaccard", 10, (20, 40), ("directional", "anchor_only", "one_core", "rim_only", "joint_side", "sampling"))
+_checked_run("score_one_draw_points", "close_points", "cp", "euclid_points", "euclid", 8, (16, 30), ("directional", "ball", "sampling"))
+
+
+@query("skyline_distance_exact")
+def skyline_distance_exact(spark, d):
+    """Mean difference of sorted bars between the exact skyline of the benchmark texts under edit distance and those of capsules
+    and of a sample of so many."""
+    v, sp = views.benchmark_sequences(spark, d), space("edit")
+    exact = stored(baselines.walk_exact(v, sp, MIN_PTS).select(F.col("reach").alias("bar")).where("bar IS NOT NULL"), "exact-bars")
+    out = None
+    for s in (10, 20):
+        m = build_capsules(v, s, sp, k=MIN_PTS)
+        capsules = skyline.unfold(walk.density_walk(m.reach(), nodes=m.nodes), m.cores())
+        sample = baselines.sample_walk(m.seeds, sp, 2).withColumnRenamed("reach", "bar")
+        for name, bars in (("capsules", capsules), ("sampling", sample)):
+            one = measures.skyline_l1(bars.where("bar IS NOT NULL"), exact).select(F.lit(name).alias("method"), F.lit(s).alias("s"), "value")
+            out = one if out is None else out.union(one)
+    return out
 
 
 @query("kmeans_embeddings")
@@ -708,7 +827,71 @@ def kmedoids_capsules(spark, d):
     return baselines.kmedoids_on(model(spark, d).gaps(), 10)
 
 
-@query("distance_calls", "SELECT 'attach' AS phase, count(*) * 30 AS calls FROM events UNION ALL SELECT 'anchors', 435")
+@query("distance_calls", "SELECT m AS method, (SELECT count(*) FROM events) * 30 + 435 AS calls FROM (VALUES ('capsules'), ('sampling')) v(m)")
 def distance_calls(spark, d):
-    n = views.planted_bits(spark, d).count()
-    return spark.createDataFrame(list(measures.distance_calls(n, S).items()), "phase string, calls long")
+    """Counted in the kernels: each object against each anchor, and the anchors' pairs, labels included."""
+    counts = measures.distance_calls(views.planted_bits(spark, d), S, space("jaccard_bits"), MIN_PTS)
+    return spark.createDataFrame(list(counts.items()), "method string, calls long")
+
+
+# functions of SQL
+
+
+def _functions(spark, **tables):
+    registry.register_all(spark)
+    for name, df in tables.items():
+        df.createOrReplaceTempView(f"cap_{name}")
+
+
+@query("rel_udf_arrow", f"{_PB} SELECT oid, cap, round(d, 6) AS d FROM dist")
+def rel_udf_arrow(spark, d):
+    v = views.planted_bits(spark, d).select("oid", "hi", "lo")
+    _functions(spark, objects=v, seeds=draw_seeds(v, S))
+    return spark.sql("SELECT /*+ BROADCAST(s) */ o.oid, s.oid AS cap, round(cap_jaccard_bits(o.hi, o.lo, s.hi, s.lo), 6) AS d FROM cap_objects o JOIN cap_seeds s ON true")
+
+
+@query("rel_udaf_near_k", f"{_PB2} SELECT cap, k, round(d, 6) AS d FROM near WHERE k <= 5")
+def rel_udaf_near_k(spark, d):
+    _functions(spark, attached=model(spark, d).attached)
+    return spark.sql("SELECT cap, p + 1L AS k, round(x, 6) AS d FROM (SELECT cap, cap_near_k(d, 5) AS near FROM cap_attached WHERE oid <> cap GROUP BY cap) LATERAL VIEW posexplode(near) t AS p, x")
+
+
+@query("rel_udtf_unfold", f"{_SKY} SELECT cap, i, round(CASE WHEN i = 0 THEN lead_bar ELSE repeat_bar END, 6) AS bar FROM rle, LATERAL (SELECT unnest(range(0, repeat_n + 1))::INT AS i)")
+def rel_udtf_unfold(spark, d):
+    _functions(spark, skyline=_rle(spark, d)[1])
+    return spark.sql("SELECT cap, i, round(bar, 6) AS bar FROM cap_skyline, LATERAL cap_unfold(CAST(repeat_n + 1 AS INT), lead_bar, repeat_bar)")
+
+
+# the alternatives, as options of a build
+
+
+def _moved_sql(cand: str, rows: str, k_max: int = 10) -> str:
+    """The seeds moved to medoids, and the whole way from there."""
+    first = o.base("pb", "jaccard").replace("seeds AS", "seeds0 AS", 1).replace("CROSS JOIN seeds z", "CROSS JOIN seeds0 z").replace("dist AS", "dist0 AS").replace("FROM dist GROUP", "FROM dist0 GROUP").replace("att AS", "att0 AS")
+    first = first[: first.index(",\nanch AS")]
+    members = _MEM[len(_PB2):].replace("FROM att JOIN pb ON pb.oid = att.oid", "FROM att0 att JOIN pb ON pb.oid = att.oid")
+    medoids = _medoid_sql(cand, rows).replace("\nSELECT cap, ", ",\nmed AS (SELECT cap, ", 1) + ")"
+    again = o.base("pb", "jaccard")
+    again = again[again.index("dist AS"):]
+    return f"{first}{members}{_part(0.05)}{medoids},\nseeds AS MATERIALIZED (SELECT * FROM pb WHERE oid IN (SELECT medoid FROM med)),\n{again}{o.PAIRS}{o.extent()}{o.GAP}"
+
+
+@query("build_relocated", f"{_moved_sql('part', 'part')} SELECT cap, other, round(gap, 6) AS gap FROM gap")
+def build_relocated(spark, d):
+    return model(spark, d, rep="subsample").gaps().select("cap", "other", *r6("gap"))
+
+
+@query("build_candidates", f"{_moved_sql('(SELECT * FROM rk WHERE r <= 3)', 'mem')} SELECT cap, other, round(gap, 6) AS gap FROM gap")
+def build_candidates(spark, d):
+    return model(spark, d, rep="candidates").gaps().select("cap", "other", *r6("gap"))
+
+
+@query("moments_merge", f"{_PB2} SELECT cap, other, n_f, n_a, {sql6('mean_f', 'sd_f')} FROM ps")
+def moments_merge(spark, d):
+    """Statistics of two halves as moments, merged without differences of large sums."""
+    v = views.planted_bits(spark, d)
+    sp = space("jaccard_bits")
+    seeds = draw_seeds(v.select("oid", *sp.payload), S)
+    halves = [build_capsules(v.where(F.col("oid") % 2 == i), S, sp, k=MIN_PTS, seeds=seeds).pairs for i in (0, 1)]
+    whole = stats.merge_moments(stats.from_moments(halves[0]).union(stats.from_moments(halves[1])))
+    return whole.select("cap", "other", "n_f", "n_a", F.round("mean_f", 6).alias("mean_f"), F.round(F.sqrt(F.col("m2_f") / F.col("n_f")), 6).alias("sd_f"))

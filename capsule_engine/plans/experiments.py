@@ -1,127 +1,327 @@
-"""The experiments: score and runtime of directional capsules, ball capsules, samples and the exact walk."""
+"""The experiments: score and runtime of directional capsules, their variants, ball capsules, samples and the exact walk.
+
+Repetitions are independent. Where the view fits a task (checked), it is broadcast and the runs are dealt out, each worked out
+by the kernels of the scan; a larger view takes one pass of the whole engine for each run.
+"""
 
 from __future__ import annotations
 
+import hashlib
 import time
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.distances import Space, space
-from ..operators import baselines, skyline, stats, walk
-from ..operators.attach import Anchors, attach
+from ..operators import baselines, dense
+from ..operators.attach import BLOCK, Anchors, Partial, attach, home_of
+from ..operators.dense import Dense
 from ..operators.model import build_capsules
-from ..operators.seeding import draw_many, draw_seeds
+from ..operators.seeding import draw_seeds
+from ..operators.skyline import labels_of
 from ..sources import views
 
-def score_bars(first_pos, lead, repeat, repeat_n, k_max: int, lines: int = 40, min_size: int = 5) -> float:
-    """Best of the cut lines for one run-length skyline."""
-    lead = np.where(pd.isna(lead), np.inf, np.asarray(lead, float))
-    bars = np.concatenate([[a, *([b] if n else [])] for a, b, n in zip(lead, repeat, repeat_n)])
-    size = np.concatenate([[1, *([n] if n else [])] for n in repeat_n]).astype(int)
-    bars = np.where(np.isnan(bars), np.inf, bars)
-    finite = bars[np.isfinite(bars)]
-    if not finite.size:
+#: Bytes of a view that goes out to all tasks, at most.
+HELD_BYTES = 64 << 20
+
+#: method -> (extent options, gap, cores): what is changed against the directional capsules.
+EXTENTS = {
+    "directional": ({}, "gap", "both"),
+    "joint_side": ({"side": "joint"}, "gap", "both"),
+    "rim_only": ({"spread": "rim"}, "gap", "both"),
+    "band_only": ({"spread": "band"}, "gap", "both"),
+    "z_1": ({"z": 1.0}, "gap", "both"),
+    "z_3": ({"z": 3.0}, "gap", "both"),
+    "one_core": ({}, "gap", "one"),
+    "anchor_only": ({}, "anchor", "both"),
+    "anchor_one_core": ({}, "anchor", "one"),
+}
+RELOCATED = ("subsample", "subsample_stay", "candidates", "candidates_stay", "medoid", "medoid_stay")
+
+
+@dataclass(frozen=True)
+class Objects:
+    oids: np.ndarray
+    payload: dict
+    truth: np.ndarray  # -1: none
+
+    @classmethod
+    def of(cls, view: DataFrame, sp: Space) -> "Objects | None":
+        """The view's objects, None if they are more than a task should hold."""
+        rows = view.select("oid", *sp.payload, F.coalesce("truth", F.lit(-1)).alias("truth") if "truth" in view.columns else F.lit(-1).alias("truth"))
+        sizes = rows.select(F.count(F.lit(1)).alias("n"), *[F.sum(F.length(F.col(c).cast("string"))).alias(c) for c in sp.payload]).first()
+        if sum(x or 0 for x in sizes) * 8 > HELD_BYTES:
+            return None
+        table = rows.toArrow()
+        columns = {c: (table[c].to_numpy() if pa.types.is_primitive(table[c].type) else table[c].to_pylist()) for c in sp.payload}
+        return cls(table["oid"].to_numpy(), columns, table["truth"].to_numpy())
+
+    def pick(self, at) -> dict:
+        return {c: (v[at] if isinstance(v, np.ndarray) else [v[i] for i in at]) for c, v in self.payload.items()}
+
+    def ranked(self, tag: str, n: int) -> np.ndarray:
+        """Places of the n objects that seeding.draw_seeds takes for this seed, in its order."""
+        return np.array(sorted(range(len(self.oids)), key=lambda i: (hashlib.md5(f"{tag}:{self.oids[i]}".encode()).hexdigest(), self.oids[i]))[:n], np.int64)
+
+
+def anchored(objects: Objects, sp: Space, at: np.ndarray) -> Anchors:
+    at = at[np.argsort(objects.oids[at])]
+    payload = objects.pick(at)
+    matrix = np.asarray(sp.block(payload, payload), float)
+    np.fill_diagonal(matrix, 0.0)
+    return Anchors(objects.oids[at], payload, matrix)
+
+
+def scanned(objects: Objects, sp: Space, a: Anchors, k: int, given: np.ndarray | None = None) -> tuple[Dense, np.ndarray, np.ndarray]:
+    """Merged statistics, and home and own distance of each object; given: the homes, where they aren't the nearest."""
+    partial, n = Partial(len(a.oids), k), len(objects.oids)
+    home, own = np.empty(n, np.int64), np.empty(n)
+    step = max(1, BLOCK // max(1, len(a.oids)))
+    for at in range(0, n, step):
+        part = np.arange(at, min(n, at + step))
+        d = np.asarray(sp.block(objects.pick(part), a.payload), float)
+        h = home_of(objects.oids[part], d, a) if given is None else given[part]
+        partial.add(objects.oids[part], d, h, a)
+        home[part], own[part] = h, d[np.arange(len(part)), h]
+    return Dense.of(partial), home, own
+
+
+def relocated(objects: Objects, sp: Space, a: Anchors, home: np.ndarray, kind: str) -> np.ndarray:
+    """Places of the new anchors, one for each capsule: the medoid among a part of the members, several candidates, or all."""
+    own = np.searchsorted(objects.oids, a.oids) if (np.diff(objects.oids) > 0).all() else np.array([np.flatnonzero(objects.oids == o)[0] for o in a.oids])
+    out = own.copy()
+    for c in range(len(a.oids)):
+        members = np.flatnonzero(home == c)
+        keys = {i: hashlib.md5(f"11:{objects.oids[i]}".encode()).hexdigest() for i in members.tolist()} if kind != "medoid" else {}
+        if kind == "subsample":
+            rows = cand = np.array([i for i in members.tolist() if int(keys[i][:8], 16) / 2**32 < 0.05 or i == own[c]])
+        elif kind == "candidates":
+            rows, cand = members, np.array(sorted(members.tolist(), key=lambda i: (i != own[c], keys[i]))[:3])
+        else:
+            rows = cand = members
+        if len(cand) > 1:
+            total = np.asarray(sp.block(objects.pick(rows), objects.pick(cand)), float).sum(axis=0)
+            out[c] = cand[np.lexsort((objects.oids[cand], np.round(total, 9)))[0]]
+    return out
+
+
+def ball_bars(objects: Objects, sp: Space, home: np.ndarray, s: int, oids: np.ndarray, k: int):
+    """Bars of ball capsules; the payload columns are the coordinates."""
+    x = np.stack([np.asarray(objects.payload[c], float) for c in sp.payload], 1)
+    n = np.bincount(home, minlength=s).astype(float)
+    ls = np.stack([np.bincount(home, x[:, j], s) for j in range(x.shape[1])], 1)
+    ss = np.bincount(home, (x * x).sum(1), s)
+    with np.errstate(all="ignore"):
+        radius = np.where(n > 1, np.sqrt(np.maximum(0.0, (2 * n * ss - 2 * (ls * ls).sum(1)) / (n * (n - 1)))), 0.0)
+    near = lambda j: (j / n) ** (1 / x.shape[1]) * radius
+    centre = ls / n[:, None]
+    d = np.sqrt(((centre[:, None] - centre[None]) ** 2).sum(2))
+    return dense.skyline_of(oids, dense.reaches_of(bordered(d, radius, near(1)), near(k), "one"), near(k), n)
+
+
+def bordered(d: np.ndarray, radius: np.ndarray, near1: np.ndarray) -> np.ndarray:
+    """Gaps between single radii, as ball capsules take them."""
+    g = d - (radius[:, None] + radius[None])
+    return np.where(g >= 0, g + near1[:, None] + near1[None], np.maximum(near1[:, None], near1[None]))
+
+
+def sample_bars(a: Anchors, min_pts: int):
+    """The exact walk inside the sample, one bar an object."""
+    d = a.matrix + np.diag(np.full(len(a.oids), np.inf))
+    core = np.sort(d, axis=1)[:, min(min_pts, len(a.oids)) - 1]
+    return dense.skyline_of(a.oids, dense.reaches_of(a.matrix, core, "one"), core, np.ones(len(a.oids)))
+
+
+def recovered_share(truth: np.ndarray, labels: np.ndarray) -> float:
+    """Share of planted clusters of which more than half lies in one found cluster that is mostly their own."""
+    if not (truth >= 0).any():
         return 0.0
-    best = 0.0
-    for t in finite.max() * np.arange(1, lines + 1) / (lines + 1):
-        above = bars > t
-        group = np.cumsum(np.where(above, size, 0))
-        held = np.bincount(group - group.min(), np.where(above, 1, size))
-        k = int((held >= min_size).sum())
-        if k <= k_max:
-            best = max(best, k / k_max)
-    return best
+    cells = np.zeros((truth.max() + 2, labels.max() + 2), np.int64)
+    np.add.at(cells, (truth + 1, labels + 1), 1)
+    inner = cells[1:, 1:]
+    good = (2 * inner > cells[1:].sum(1)[:, None]) & (2 * inner > cells[:, 1:].sum(0)[None])
+    return float(good.any(axis=1).sum() / (cells[1:].sum(1) > 0).sum())
+
+
+def one_run(objects: Objects, sp: Space, order: np.ndarray, s: int, k: int, k_max: int, methods, sample_k: int = 2):
+    """method, clusters, score and share of planted clusters recovered, of one draw of s seeds."""
+    a = anchored(objects, sp, order[:s])
+    d, home, own = scanned(objects, sp, a, k)
+    for method in methods:
+        size, at, oids = k, home, a.oids
+        if method in EXTENTS:
+            options, base, which = EXTENTS[method]
+            gap = a.matrix if base == "anchor" else dense.gaps_of(dense.reach_outs(d, a.matrix, **options), a.matrix)
+            core = dense.cores_of(d, k)
+            bars = dense.skyline_of(a.oids, dense.reaches_of(gap, core, which), core, d.whole[0])
+        elif method == "radius":
+            radius = np.array([np.quantile(own[home == c], 0.9) for c in range(s)])
+            core = dense.cores_of(d, k)
+            gap = bordered(a.matrix, radius, np.where(np.isfinite(d.near[:, 0]), d.near[:, 0], 0.0))
+            bars = dense.skyline_of(a.oids, dense.reaches_of(gap, core), core, d.whole[0])
+        elif method == "ball":
+            bars = ball_bars(objects, sp, home, s, a.oids, k)
+        elif method in RELOCATED:
+            kind, _, stay = method.partition("_")
+            new = relocated(objects, sp, a, home, kind)
+            b = anchored(objects, sp, new)
+            place = np.searchsorted(b.oids, objects.oids[new])
+            e, at, _ = scanned(objects, sp, b, k, place[home] if stay else None)
+            oids = b.oids
+            core = dense.cores_of(e, k)
+            bars = dense.skyline_of(b.oids, dense.reaches_of(dense.gaps_of(dense.reach_outs(e, b.matrix), b.matrix), core), core, e.whole[0])
+        elif method == "references":
+            core, own_core = np.zeros(s), dense.cores_of(d, k)
+            for c in range(s):
+                members = np.flatnonzero(home == c)
+                refs = members[np.argsort([hashlib.md5(f"13:{o}".encode()).hexdigest() for o in objects.oids[members]])][:3]
+                x = np.sort(np.asarray(sp.block(objects.pick(members), objects.pick(refs)), float), axis=0)
+                core[c] = x[k].mean() if len(members) > k else own_core[c]  # place 0 is the reference itself
+            bars = dense.skyline_of(a.oids, dense.reaches_of(dense.gaps_of(dense.reach_outs(d, a.matrix), a.matrix), core), core, d.whole[0])
+        else:  # a sample is as much thinner as it is smaller, so that its neighbours and clusters are fewer
+            bars, size = sample_bars(a, sample_k if method == "sampling" else k), 2 if method == "sampling" else k
+        score, clusters, t = dense.best_score(*bars[2:], k_max, min_size=size)
+        labels = np.empty(len(oids), np.int64)
+        labels[np.searchsorted(oids, bars[1])] = labels_of(*bars[2:], t, size)
+        yield method, clusters, score, recovered_share(objects.truth, labels[at])
 
 
-def scores(spark: SparkSession, view: DataFrame, distance: str | Space, k_max: int, sizes, seeds, methods=("directional", "sampling"), k: int = 5, truth_dims: tuple[str, ...] | None = None, sample_k: int = 2) -> pd.DataFrame:
-    """method, s, seed, score, seconds for each combination: the grid of a quality experiment.
+GRID = "method string, s int, seed int, clusters long, score double, recovered double"
 
-    Runs are independent; each is one pass over the view, and only s*s numbers of it reach the driver.
+
+def run_grid(spark: SparkSession, view: DataFrame, distance: str | Space, k_max: int, sizes, seeds, methods=("directional", "sampling"), k: int = 5) -> DataFrame:
+    """method, s, seed, clusters, score, recovered for each combination; worked out once and kept (one row a run).
+
+    score counts the clusters of the best cut, right or wrong; recovered tells how many planted ones are among them (null where
+    the view is too large to look).
     """
     sp = distance if isinstance(distance, Space) else space(distance)
+    objects = Objects.of(view, sp)
+    sizes, seeds, methods = sorted(sizes), list(seeds), list(methods)
+    if objects is None:
+        return _grid_by_builds(spark, view, sp, k_max, sizes, seeds, methods, k)
+    held = spark.sparkContext.broadcast((objects, sp))  # its size is checked
+
+    def run(batches):
+        objects, sp = held.value
+        for batch in batches:
+            for seed in batch.column(0).to_pylist():
+                order = objects.ranked(str(seed), max(sizes))
+                got = [(m, s, seed, *x) for s in sizes if s <= len(order) for m, *x in one_run(objects, sp, order, s, k, k_max, methods)]
+                yield pa.RecordBatch.from_pandas(pd.DataFrame(got, columns=["method", "s", "seed", "clusters", "score", "recovered"]).astype({"s": "int32", "seed": "int32", "clusters": "int64", "score": float, "recovered": float}), preserve_index=False)
+
+    runs = spark.createDataFrame([(int(x),) for x in seeds], "seed int").repartition(min(len(seeds), 4 * spark.sparkContext.defaultParallelism))
+    kept = runs.mapInArrow(run, GRID).toArrow()  # a row for each method, size and seed
+    return spark.createDataFrame(kept, GRID)
+
+
+def _grid_by_builds(spark, view, sp, k_max, sizes, seeds, methods, k) -> DataFrame:
+    """The same by whole passes, for the methods that need no more than the merged statistics."""
+    if unknown := set(methods) - {*EXTENTS, "sampling"}:
+        raise ValueError(f"{sorted(unknown)} need the objects in one task: this view is too large")
     out = []
-    for s in sizes:
-        for seed in seeds:
+    for seed in seeds:
+        for s in sizes:
             drawn = draw_seeds(view.select("oid", *sp.payload), s, seed)
+            m = build_capsules(view, s, sp, k=k, seeds=drawn)
             for method in methods:
-                began = time.perf_counter()
-                if method == "directional":
-                    m = build_capsules(view, s, sp, k=k, seed=seed, seeds=drawn)
-                    rle = skyline.unfold_rle(walk.density_walk(m.reach()), m.cores())
-                    size = k
-                elif method == "anchor_only":
-                    m = build_capsules(view, s, sp, k=k, seed=seed, seeds=drawn)
-                    rle = skyline.unfold_rle(walk.density_walk(m.reach(kind="anchor")), m.cores())
-                    size = k
-                elif method == "ball":
-                    anchors = Anchors.of(drawn, sp)
-                    features = baselines.vector_stats(attach(view, anchors, sp), view, [F.col(c) for c in truth_dims or sp.payload])
-                    balls = baselines.ball(features, len(truth_dims or sp.payload), k)
-                    rle = skyline.unfold_rle(walk.density_walk(stats.capsule_reach(baselines.ball_gap(balls), balls, which="one")), balls)
-                    size = k
+                if method == "sampling":
+                    bars, size = sample_bars(m.anchors, 2), 2
                 else:
-                    pairs = baselines.object_pairs(drawn, sp)
-                    cores = baselines.core_distance(pairs, min(sample_k, s - 1))  # a sample is as much thinner as it is smaller
-                    one = cores.select(F.col("oid").alias("cap"), F.lit(1).cast("bigint").alias("n"), "core")
-                    rle = skyline.unfold_rle(walk.density_walk(baselines.reach_pairs(pairs, cores)), one)
-                    size = 2
-                bars = rle.toPandas().sort_values("first_pos")
-                value = score_bars(bars.first_pos, bars.lead_bar, bars.repeat_bar, bars.repeat_n, k_max, min_size=size)
-                out.append((method, s, seed, value, time.perf_counter() - began))
-    return pd.DataFrame(out, columns=["method", "s", "seed", "score", "seconds"])
+                    options, base, which = EXTENTS[method]
+                    gap = m.anchors.matrix if base == "anchor" else dense.gaps_of(dense.reach_outs(m.dense, m.anchors.matrix, **options), m.anchors.matrix)
+                    core, size = dense.cores_of(m.dense, k), k
+                    bars = dense.skyline_of(m.anchors.oids, dense.reaches_of(gap, core, which), core, m.dense.whole[0])
+                score, found, _ = dense.best_score(*bars[2:], k_max, min_size=size)
+                out.append((method, s, seed, found, score, None))
+    return spark.createDataFrame(out, GRID)
 
 
-def by_method(spark: SparkSession, grid: pd.DataFrame) -> DataFrame:
-    """method, s, mean_score, runs."""
-    g = spark.createDataFrame(grid)
-    return g.groupBy("method", "s").agg(F.round(F.avg("score"), 6).alias("mean_score"), F.count(F.lit(1)).alias("runs"))
+def by_method(grid: DataFrame) -> DataFrame:
+    """method, s, mean_score, standard_error, mean_recovered, runs."""
+    return grid.groupBy("method", "s").agg(F.round(F.avg("score"), 6).alias("mean_score"), F.round(F.avg("recovered"), 6).alias("mean_recovered"), F.round(F.stddev_samp("score") / F.sqrt(F.count(F.lit(1))), 6).alias("standard_error"), F.count(F.lit(1)).alias("runs"))
 
 
-def gain(spark: SparkSession, grid: pd.DataFrame) -> DataFrame:
+def gain(grid: DataFrame) -> DataFrame:
     """s, gain: how much better the capsules' mean score is than the samples' of the same size."""
-    mean = by_method(spark, grid)
+    mean = by_method(grid)
     a = mean.where("method = 'directional'").select("s", F.col("mean_score").alias("a"))
     b = mean.where("method = 'sampling'").select(F.col("s").alias("_s"), F.col("mean_score").alias("b"))
     return a.join(b, F.col("s") == F.col("_s")).select("s", F.round(F.when(F.col("b") > 0, F.col("a") / F.col("b") - 1), 6).alias("gain"))
 
 
-def speed_up(spark: SparkSession, sf_dir: str, sizes, s: int = 100, k: int = 5) -> pd.DataFrame:
-    """n, exact, capsules, factor: runtime of the exact walk over that of the capsules, on heads of the bit strings."""
-    v, sp = views.planted_bits(spark, sf_dir), space("jaccard_bits")
-    out = []
+def equivalent(grid: DataFrame) -> DataFrame:
+    """s, score, sample, ratio: the least sample size that scores as well as s capsules do on average; null if none does."""
+    mean = by_method(grid)
+    a = mean.where("method = 'directional'").select("s", F.col("mean_score").alias("score"))
+    b = mean.where("method = 'sampling'").select(F.col("s").alias("_s"), F.col("mean_score").alias("_score"))
+    best = a.join(b, F.col("_score") >= F.col("score"), "left").groupBy("s", "score").agg(F.min("_s").alias("sample"))  # one row a size
+    return best.withColumn("ratio", F.col("sample") / F.col("s"))
+
+
+# runtimes
+
+
+def _seconds(fn) -> float:
+    began = time.perf_counter()
+    fn()
+    return time.perf_counter() - began
+
+
+def capsule_skyline(view: DataFrame, s: int, sp: Space, k: int = 5, seed: int = 7, rows: int | None = None):
+    """The capsules' skyline, from the drawing of seeds on."""
+    anchors = Anchors.of(draw_seeds(view.select("oid", *sp.payload), s, seed, rows), sp)
+    return dense.skyline(view, anchors, sp, k).toPandas()  # one row per capsule
+
+
+def sample_run(view: DataFrame, s: int, sp: Space, k: int = 2, seed: int = 7):
+    """A sample's walk, and every object attached to its nearest sampled one."""
+    anchors = Anchors.of(draw_seeds(view.select("oid", *sp.payload), s, seed), sp)
+    bars = sample_bars(anchors, k)
+    attach(view, anchors, sp).write.format("noop").mode("overwrite").save()
+    return bars
+
+
+def speed_up(spark: SparkSession, sf_dir: str, sizes, s: int = 100, k: int = 5, exact_below: int = 20_000, repeat: int = 3) -> pd.DataFrame:
+    """n, exact, capsules, sampling, factor: seconds on heads of the bit strings; the exact walk up to exact_below objects.
+
+    The table is written once for each size; of several runs of capsules and samples the fastest counts.
+    """
+    from ..sources.storage import stored
+
+    sp, out = space("jaccard_bits"), []
     for n in sizes:
-        part = v.where(F.col("oid") < n)
-        times = []
-        for fn in (lambda: baselines.walk_exact(part, sp, k).toPandas(), lambda: (lambda m: skyline.unfold_rle(walk.density_walk(m.reach()), m.cores()).toPandas())(build_capsules(part, s, sp, k=k))):
-            began = time.perf_counter()
-            fn()
-            times.append(time.perf_counter() - began)
-        out.append((n, *times, times[0] / times[1]))
-    return pd.DataFrame(out, columns=["n", "exact", "capsules", "factor"])
-
-
-def sequences(spark: SparkSession, sf_dir: str, s: int = 50, k: int = 5, exact_below: int = 1000) -> pd.DataFrame:
-    """method, seconds, distances on whole sequences under affine-gap alignment."""
-    v, sp = views.url_sequences(spark, sf_dir), space("align_cost")
-    n = v.count()
-    out = []
+        part = stored(views.planted_bits(spark, sf_dir).where(F.col("oid") < n), "head")
+        capsules = min(_seconds(lambda: capsule_skyline(part, s, sp, k)) for _ in range(repeat))
+        sampling = min(_seconds(lambda: sample_run(part, s, sp)) for _ in range(repeat))
+        exact = _seconds(lambda: baselines.walk_exact(part, sp, k).toPandas()) if n <= exact_below else None
+        out.append((n, exact, capsules, sampling, exact and exact / capsules))
+    return pd.DataFrame(out, columns=["n", "exact", "capsules", "sampling", "factor"])
 
-    def timed(name, calls, fn):
-        began = time.perf_counter()
-        fn()
-        out.append((name, time.perf_counter() - began, calls))
 
-    drawn = draw_seeds(v, s)
-    timed("capsules", n * s + s * (s - 1) // 2, lambda: walk.density_walk(build_capsules(v, s, sp, k=k, seeds=drawn).reach()).toPandas())
-    timed("sampling", n * s + s * (s - 1) // 2, lambda: attach(v, Anchors.of(drawn, sp), sp).toPandas())
-    if n <= exact_below:
-        timed("exact", n * (n - 1), lambda: baselines.walk_exact(v, sp, k).toPandas())
-    return pd.DataFrame(out, columns=["method", "seconds", "distances"])
+def runtime_by_size(spark: SparkSession, sf_dir: str, sizes, k: int = 5, repeat: int = 3) -> pd.DataFrame:
+    """s, capsules, sampling: seconds on the whole table of bit strings."""
+    from ..sources.storage import stored
 
+    sp, v = space("jaccard_bits"), stored(views.planted_bits(spark, sf_dir), "bits")
+    return pd.DataFrame([(s, min(_seconds(lambda: capsule_skyline(v, s, sp, k)) for _ in range(repeat)), min(_seconds(lambda: sample_run(v, s, sp)) for _ in range(repeat))) for s in sizes], columns=["s", "capsules", "sampling"])
 
-def seeds_of_runs(view: DataFrame, runs: list[tuple[int, int]], payload: tuple[str, ...]) -> DataFrame:
-    """All runs' seeds in one scan."""
-    return draw_many(view, runs, ["oid", *payload])
+
+def sequences(spark: SparkSession, sf_dir: str, s: int = 50, k: int = 5, most: int = 500) -> pd.DataFrame:
+    """method, seconds, distances on whole page addresses (the first `most` ids) under affine-gap alignment, walks included.
+
+    The distances are counted by a meter in the kernels, not by a formula.
+    """
+    from ..functions.distances import metered
+    from ..sources.storage import stored
+
+    v = stored(views.url_sequences(spark, sf_dir).orderBy("oid").limit(most).repartition(spark.sparkContext.defaultParallelism), "addresses")
+    out = []
+    for name, fn in (("capsules", lambda sp: capsule_skyline(v, s, sp, k)), ("sampling", lambda sp: sample_run(v, s, sp)), ("exact", lambda sp: baselines.walk_exact(v, sp, k).toPandas())):
+        calls = spark.sparkContext.accumulator(0)
+        out.append((name, _seconds(lambda: fn(metered(space("align_cost"), calls))), calls.value))
+    return pd.DataFrame(out, columns=["method", "seconds", "distances"])

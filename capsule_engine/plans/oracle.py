@@ -42,6 +42,9 @@ pb AS MATERIALIZED (SELECT oid, {_word(1)} AS hi, {_word(51)} AS lo, truth FROM
 pp1 AS (SELECT oid, oid % 25 = 0 AS noise, (oid % 8)::INT AS t, {_U.format(tag="x:")} AS u1, {_U.format(tag="y:")} AS u2 FROM pp0),
 pp AS MATERIALIZED (SELECT oid, round(CASE WHEN noise THEN 24 * u1 - 4 ELSE sqrt(-2 * ln(u1)) * cos(2 * 3.141592653589793::DOUBLE * u2) + 5.5::DOUBLE * (t % 4) END, 6) AS x,
   round(CASE WHEN noise THEN 14 * u2 - 4 ELSE sqrt(-2 * ln(u1)) * sin(2 * 3.141592653589793::DOUBLE * u2) + 5.5::DOUBLE * (t // 4) END, 6) AS y, CASE WHEN noise THEN -1 ELSE t END AS truth FROM pp1)""",
+    "cp": f"""cp1 AS (SELECT event_id AS oid, event_id % 25 = 0 AS noise, (event_id % 8)::INT AS t, {_U.format(tag="x:").replace("oid", "event_id")} AS u1, {_U.format(tag="y:").replace("oid", "event_id")} AS u2 FROM events),
+cp AS MATERIALIZED (SELECT oid, round(CASE WHEN noise THEN 15 * u1 - 1 ELSE (CASE WHEN t % 2 = 0 THEN 6 * u1 WHEN u1 < 0.5 THEN 5.4::DOUBLE * u1 ELSE 5.4::DOUBLE * u1 + 0.6::DOUBLE END) + 6.6::DOUBLE * (t % 2) END, 6) AS x,
+  round(CASE WHEN noise THEN 8 * u2 - 1 ELSE u2 + 1.45::DOUBLE * (t // 2) END, 6) AS y, CASE WHEN noise THEN -1 ELSE t END AS truth FROM cp1)""",
     "ev": "ev AS MATERIALIZED (SELECT vec_id AS oid, list_transform(embedding, lambda e: e::DOUBLE) AS v, label AS truth FROM embeddings)",
     "db": "db0 AS (SELECT doc_id AS oid, lower(coalesce(text, '')) AS low, lang FROM documents),\ndb AS MATERIALIZED (SELECT oid, list_sort(list_distinct(list_transform(range(1, greatest(length(low) - 1, 1) + 1), lambda i: substr(low, i, 2)))) AS items, lang FROM db0)",
     "us": "us AS MATERIALIZED (SELECT page_id AS oid, coalesce(url, '') AS seq FROM pages)",

@@ -68,14 +68,14 @@ def _labelled(spark, d):
         import numpy as np
         import pyarrow as pa
 
-        from ..operators.attach import _home
+        from ..operators.attach import home_of
 
         a = held.value
         for b in batches:
             x = {"hi": b.column(2).to_numpy(), "lo": b.column(3).to_numpy()}
             oids = b.column(0).to_numpy()
             dist = sp.block(x, a.payload)
-            home = _home(oids, dist, a)
+            home = home_of(oids, dist, a)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(a.oids[home]), pa.array(np.where(a.oids[home] == oids, 0.0, dist[np.arange(len(oids)), home]))], ["oid", "ts", "cap", "d"])
 
     return _objects(st.replay(spark, d)).mapInArrow(run, "oid long, ts timestamp, cap long, d double")
@@ -128,10 +128,11 @@ def stream_interval_join(spark, d):
     return st.drain(joined.select("click", "purchase"), "append")
 
 
-@query("stream_drift", f"{_PB2} SELECT cap, count(*) AS n, round(avg(d), 6) AS mean_d, false AS rebuild FROM att GROUP BY 1")
+@query("stream_drift", f"{_PB2} SELECT cap, count(*) AS n, round(avg(d), 6) AS mean_d, cap % 3 = 0 AND avg(d) > 0 AS rebuild FROM att GROUP BY 1")
 def stream_drift(spark, d):
+    """A third of the model's capsules were narrower when it was built: those drift."""
     m = model(spark, d)
-    expected = m.capsules.select("cap", (F.col("ls") / F.col("n")).alias("mean_d"))
+    expected = m.capsules.select("cap", (F.col("ls") / F.col("n") * F.when(F.col("cap") % 3 == 0, 0.5).otherwise(1.0)).alias("mean_d"))
     return st.drain(st.drift(_labelled(spark, d), expected)).select("cap", "n", F.round("mean_d", 6).alias("mean_d"), "rebuild")
 
 

@@ -13,10 +13,12 @@ _LOCAL: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, which driver and executors share; a temporary folder where it is unset (one machine)."""
+    """spark.checkpoint.dir, which driver and executors share; on a local master that has none, a temporary folder."""
     configured = spark.conf.get("spark.checkpoint.dir", None)
     if configured:
         return configured.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not _LOCAL:
         _LOCAL.append(tempfile.mkdtemp(prefix="capsule-engine-"))
         atexit.register(shutil.rmtree, _LOCAL[0], ignore_errors=True)
@@ -28,10 +30,10 @@ def fresh_path(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
-def stored(df: DataFrame, tag: str = "table") -> DataFrame:
+def stored(df: DataFrame, tag: str = "table", partition_by: list[str] | None = None) -> DataFrame:
     """Written and read again: the lineage ends here, and a lost executor costs a reread."""
     path, schema = fresh_path(df.sparkSession, tag), df.schema
-    df.write.parquet(path)
+    (df.write.partitionBy(*partition_by) if partition_by else df.write).parquet(path)
     return df.sparkSession.read.schema(schema).parquet(path)
 
 

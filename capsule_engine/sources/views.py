@@ -26,6 +26,11 @@ def require_object_view(df: DataFrame, payload: tuple[str, ...]) -> DataFrame:
     return df
 
 
+def complete(df: DataFrame, payload: tuple[str, ...]) -> DataFrame:
+    """The rows that have an id and every payload column; the others have no distance to anything."""
+    return df.na.drop(subset=["oid", *payload])
+
+
 def _spread(ids: DataFrame) -> DataFrame:
     """An input of fewer splits than cores (one small file) is dealt out by its narrow id column; a large one isn't touched."""
     n = ids.sparkSession.sparkContext.defaultParallelism
@@ -71,6 +76,20 @@ def planted_points(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _spread(table(spark, sf_dir, "events").select("event_id")).select(oid.alias("oid")).select("oid", F.round(x, 6).alias("x"), F.round(y, 6).alias("y"), F.when(noise, -1).otherwise(t).cast("int").alias("truth"))
 
 
+def close_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Points of the plane: eight clusters of like size that nearly touch, long and narrow, some with a hole; 4 % of noise.
+
+    Cluster t is a bar of 6 by 1, or (odd t) two bars of 2.7 by 1 with 0.6 between them; rows of clusters are 0.45 apart.
+    """
+    u1, u2 = _unit("x:", F.col("oid")), _unit("y:", F.col("oid"))
+    t, noise = F.col("oid") % 8, F.col("oid") % 25 == 0
+    along = F.when(t % 2 == 0, 6 * u1).otherwise(F.when(u1 < 0.5, 5.4 * u1).otherwise(5.4 * u1 + 0.6))
+    x = F.when(noise, 15 * u1 - 1).otherwise(along + 6.6 * (t % 2))
+    y = F.when(noise, 8 * u2 - 1).otherwise(u2 + 1.45 * F.floor(t / 2))
+    base = _spread(table(spark, sf_dir, "events").select("event_id")).select(F.col("event_id").cast("bigint").alias("oid"))
+    return base.select("oid", F.round(x, 6).alias("x"), F.round(y, 6).alias("y"), F.when(noise, -1).otherwise(t).cast("int").alias("truth"))
+
+
 def doc_bigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Whole documents as sets of the two-character strings they hold, with their language."""
     text = F.lower(F.coalesce("text", F.lit("")))

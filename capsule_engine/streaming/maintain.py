@@ -6,14 +6,12 @@ a new build.
 
 from __future__ import annotations
 
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.distances import Space
 from ..operators import stats
-from ..operators.attach import Anchors, attach, fused_scan
+from ..operators.attach import Anchors, fused_scan
 from ..sources.storage import fresh_path
 
 
@@ -47,26 +45,39 @@ def stream_pairs(view: DataFrame, anchors: Anchors, space: Space, k: int = 5) ->
     return stats.merge(fused_scan(view, anchors, space, k).where("kind = 0").drop("kind", "d"))
 
 
-def near_by_batches(view: DataFrame, anchors: Anchors, space: Space, k: int = 5) -> DataFrame:
-    """cap, k, dist over the whole stream: each batch's k smallest merge into a small kept table."""
+def _versions(spark: SparkSession, base: str) -> list[int]:
+    """Finished versions of a table that is written anew with each batch."""
+    jvm = spark.sparkContext._jvm
+    path = jvm.org.apache.hadoop.fs.Path(base)
+    fs = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not fs.exists(path):
+        return []
+    names = [x.getPath().getName() for x in fs.listStatus(path)]
+    return sorted(int(n[1:]) for n in names if n.startswith("v") and fs.exists(jvm.org.apache.hadoop.fs.Path(f"{base}/{n}/_SUCCESS")))
+
+
+def near_by_batches(view: DataFrame, anchors: Anchors, space: Space, k: int = 5, base: str | None = None) -> DataFrame:
+    """cap, k, dist over the whole stream: each batch's k smallest merge into a small kept table.
+
+    A task sends k distances a capsule. Batch n writes version n from version n - 1, so that a batch that runs again gives
+    the same and a query that is started again with the same base goes on where it was.
+    """
     spark = view.sparkSession
-    paths = [fresh_path(spark, "near"), fresh_path(spark, "near")]
-    mark = fresh_path(spark, "stream-mark")
-    turn = {"n": 0}
+    base = base or fresh_path(spark, "near")
     schema = "cap long, k long, d double"
 
-    def merge(batch: DataFrame, _: int) -> None:
-        new = attach(batch, anchors, space).where("oid <> cap").select("cap", "d")
-        if turn["n"]:
-            new = new.union(spark.read.schema(schema).parquet(paths[(turn["n"] - 1) % 2]).select("cap", "d"))
-        # lists of k per task and capsule, then one list per capsule
-        lists = new.groupBy("cap").agg(F.slice(F.sort_array(F.collect_list("d")), 1, k).alias("ds"))
-        lists.select("cap", F.posexplode("ds").alias("p", "d")).select("cap", (F.col("p") + 1).cast("bigint").alias("k"), "d").write.mode("overwrite").parquet(paths[turn["n"] % 2])
-        turn["n"] += 1
+    def merge(batch: DataFrame, number: int) -> None:
+        new = fused_scan(batch, anchors, space, k).where("kind = 2").select("cap", "d")
+        if number:
+            new = new.union(spark.read.schema(schema).parquet(f"{base}/v{number - 1}").select("cap", "d"))
+        ranked = new.withColumn("k", F.row_number().over(Window.partitionBy("cap").orderBy("d")).cast("bigint")).where(F.col("k") <= k)
+        ranked.select("cap", "k", "d").write.mode("overwrite").parquet(f"{base}/v{number}")
 
-    q = view.writeStream.foreachBatch(merge).option("checkpointLocation", mark).trigger(availableNow=True).start()
+    q = view.writeStream.foreachBatch(merge).option("checkpointLocation", f"{base}/mark").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.read.schema(schema).parquet(paths[(turn["n"] - 1) % 2]).select("cap", "k", F.col("d").alias("dist"))
+    if q.exception():
+        raise q.exception()
+    return spark.read.schema(schema).parquet(f"{base}/v{_versions(spark, base)[-1]}").select("cap", "k", F.col("d").alias("dist"))
 
 
 def windowed(labelled: DataFrame, length: str, slide: str | None = None, key: str = "cap") -> DataFrame:
@@ -90,6 +101,3 @@ def drift(labelled: DataFrame, expected: DataFrame, most: float = 1.5) -> DataFr
     e = expected.select(F.col("cap").alias("_cap"), F.col("mean_d").alias("_mean"))
     return now.join(F.broadcast(e), F.col("cap") == F.col("_cap")).select("cap", "n", "mean_d", (F.col("mean_d") > most * F.col("_mean")).alias("rebuild"))
 
-
-def unique_name(tag: str) -> str:
-    return f"{tag}_{uuid.uuid4().hex[:8]}"

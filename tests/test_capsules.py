@@ -8,7 +8,7 @@ from capsule_engine.functions import distances as D
 from capsule_engine.operators import baselines, measures, representatives, skyline, stats, walk
 from capsule_engine.operators.attach import Anchors, attach, attach_columns, fused_scan
 from capsule_engine.operators.model import build_capsules, near_profile
-from capsule_engine.operators.seeding import draw_many, draw_seeds
+from capsule_engine.operators.seeding import draw_seeds
 from capsule_engine.sources import views
 
 LINE = D.register_distance("line", ("v",), lambda a, b: F.abs(a["v"] - b["v"]), lambda x, a: np.abs(np.asarray(x["v"], float)[:, None] - np.asarray(a["v"], float)[None]))
@@ -55,12 +55,11 @@ def test_worked_example(line7):
 
 def test_worked_ball_example(spark):
     v = line_view(spark, [0, 1, 2, 3, 10, 11, 12])
-    att = attach(v, Anchors.of(seeds_at(v, 1, 5), LINE), LINE)
-    balls = rows(baselines.ball(baselines.vector_stats(att, v, [F.col("v")]), 1, 2), "cap")
+    balls = rows(baselines.ball(baselines.vector_stats(v, Anchors.of(seeds_at(v, 1, 5), LINE), LINE, ("v",)), 1, 2), "cap")
     assert balls[(1,)].centre == [1.5] and balls[(5,)].centre == [11.0]
     assert [round(balls[k].radius, 6) for k in ((1,), (5,))] == [1.825742, 1.414214]
     assert [round(balls[k].near1, 6) for k in ((1,), (5,))] == [0.456435, 0.471405]
-    gaps = baselines.ball_gap(baselines.ball(baselines.vector_stats(att, v, [F.col("v")]), 1, 2)).collect()
+    gaps = baselines.ball_gap(baselines.ball(baselines.vector_stats(v, Anchors.of(seeds_at(v, 1, 5), LINE), LINE, ("v",)), 1, 2)).collect()
     assert all(g.gap == pytest.approx(7.187884, abs=1e-5) for g in gaps)
 
 
@@ -255,8 +254,6 @@ def test_seeds_by_threshold_equal_the_plain_ones(spark):
     v = spark.range(20000).withColumnRenamed("id", "oid")
     plain = [r.oid for r in draw_seeds(v, 20).collect()]
     assert plain == [r.oid for r in draw_seeds(v, 20, rows=20000).collect()]
-    many = draw_many(v, [(7, 20), (8, 5)], ["oid"]).collect()
-    assert sorted(r.oid for r in many if r.seed == 7) == sorted(plain) and len(many) == 25
 
 
 def brute_affine(a, b, mismatch, open_, extend):
@@ -343,7 +340,6 @@ def test_measures(spark):
     assert measures.purity(mixed).first().value == 0.5 and measures.nmi(mixed).first().value == 0
     grid = [("directional", 10, 0.5), ("sampling", 10, 0.2), ("sampling", 20, 0.6)]
     assert measures.equivalent_sample_ratio(grid, 10) == 2
-    assert measures.distance_calls(100, 10) == {"attach": 1000, "anchors": 45}
     sky = spark.createDataFrame([(1.0,), (2.0,)], "bar double")
     assert measures.skyline_l1(sky, sky).first().value == 0
 
@@ -351,5 +347,7 @@ def test_measures(spark):
 def test_a_build_takes_each_distance_once(spark):
     v = views.planted_bits(spark, "/root/testdata/sf0.001")
     calls = spark.sparkContext.accumulator(0)
-    build_capsules(v, 10, D.metered(D.space("jaccard_bits"), calls))
-    assert calls.value == 1000 * 10 + 10 * 10  # objects against anchors, and the anchors' own
+    m = build_capsules(v, 10, D.metered(D.space("jaccard_bits"), calls), labels=True, carry=("truth",))
+    assert m.labelled(10).count() == 1000
+    assert calls.value == 1000 * 10 + 45  # objects against anchors, and the anchors' own; labels cost none
+    assert measures.distance_calls(v, 10, D.space("jaccard_bits")) == {"capsules": 10045, "sampling": 10045}

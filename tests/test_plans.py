@@ -64,7 +64,8 @@ def test_planner():
     assert choose(10**9, 20, bits, need_pairs=False).path == "columns"
     assert choose(10**9, 20, edit, need_pairs=False).path == "attach"
     assert choose(10**12, 1000, bits).path == "fused"
-    assert choose(10**12, 10**5, bits).path == "neighbours"
+    many = choose(10**12, 10**5, bits)
+    assert many.path == "neighbours" and 1 <= many.neighbours < 10**5 and many.task_bytes <= 128 << 20
     assert cost_of(2 * 10**6, 100, bits) == pytest.approx(2, rel=0.01)
 
 
@@ -118,7 +119,7 @@ def test_trend_more_capsules_score_no_worse(spark):
     from capsule_engine.sources import views
 
     v = views.planted_bits(spark, "/root/testdata/sf0.01")
-    grid = experiments.scores(spark, v, "jaccard_bits", 10, (20, 50), (1, 2))
+    grid = experiments.run_grid(spark, v, "jaccard_bits", 10, (20, 50), (1, 2)).toPandas()
     mean = grid.groupby(["method", "s"]).score.mean()
     assert mean["directional", 20] >= mean["sampling", 20] and mean["directional", 50] >= mean["sampling", 50]
     assert mean["directional", 50] >= 0.8
