@@ -38,10 +38,12 @@ def jaccard_bits(a, b) -> Column:
 
 
 def _jaccard_bits_block(x: Payload, anchors: Payload) -> np.ndarray:
-    a, b = _words(x)[:, None, :], _words(anchors)[None, :, :]
-    both = np.bitwise_count(a & b).sum(2, dtype=np.int64)
-    either = np.bitwise_count(a | b).sum(2, dtype=np.int64)
-    return np.where(either == 0, 0.0, 1.0 - both / np.maximum(either, 1))
+    a, b = _words(x).T, _words(anchors).T
+    both = np.bitwise_count(a[0][:, None] & b[0])
+    both += np.bitwise_count(a[1][:, None] & b[1])  # 128 at most: a byte holds it
+    either = np.bitwise_count(a).sum(0, dtype=np.int16)[:, None] + np.bitwise_count(b).sum(0, dtype=np.int16) - both
+    out = np.divide(both, either, out=np.ones(both.shape), where=either > 0)  # two empty ones are alike
+    return np.subtract(1.0, out, out=out)
 
 
 def hamming_bits(a, b) -> Column:
@@ -49,7 +51,8 @@ def hamming_bits(a, b) -> Column:
 
 
 def _hamming_bits_block(x, anchors):
-    return np.bitwise_count(_words(x)[:, None, :] ^ _words(anchors)[None, :, :]).sum(2, dtype=np.int64).astype(float)
+    a, b = _words(x).T, _words(anchors).T
+    return (np.bitwise_count(a[0][:, None] ^ b[0]) + np.bitwise_count(a[1][:, None] ^ b[1])).astype(float)
 
 
 def euclid_points(a, b) -> Column:

@@ -144,20 +144,23 @@ class Partial:
         towards = d if self.all else np.take_along_axis(d, self.others[home], axis=1)
         facing = towards <= (anchors.matrix[home] if self.all else np.take_along_axis(anchors.matrix, self.others, axis=1)[home])
         facing[is_anchor] = True
-        f, v = facing.astype(float), own[:, None]
-        for i, x in enumerate((f, f * v, f * v * v, 1 - f, (1 - f) * v, (1 - f) * v * v)):
-            self.sums[i, caps] += np.add.reduceat(x, starts, axis=0)
+        f, powers = facing.astype(float), np.stack([np.ones_like(own), own, own * own])
         self.least[caps] = np.minimum(self.least[caps], np.minimum.reduceat(towards, starts, axis=0))
-        for i, x in enumerate((np.ones_like(own), own, own * own)):
-            self.whole[i, caps] += np.add.reduceat(x, starts)
-        for a, b, c in zip(starts, np.append(starts[1:], len(home)), caps):
-            x = np.concatenate([self.near[c], own[a:b][~is_anchor[a:b]]])
-            self.near[c] = np.sort(np.partition(x, self.k - 1)[: self.k])
+        self.whole[:, caps] += np.add.reduceat(powers, starts, axis=1)
+        for a, b, c in zip(starts.tolist(), [*starts[1:].tolist(), len(home)], caps.tolist()):
+            w, g = powers[:, a:b], f[a:b]
+            self.sums[:3, c] += w @ g
+            self.sums[3:, c] += w @ (1.0 - g)
+            x = own[a:b][~is_anchor[a:b] & (own[a:b] < self.near[c, -1])]
+            if x.size:
+                self.near[c] = np.sort(np.concatenate([self.near[c], x]))[: self.k]
         # k smallest to any object: what undersized capsules fall back on
-        other = d.copy()
-        other[is_anchor, home[is_anchor]] = np.inf
-        both = np.concatenate([self.beyond.T, other])
-        self.beyond = np.sort(np.partition(both, self.k - 1, axis=0)[: self.k], axis=0).T if len(both) > self.k else np.sort(both, axis=0).T
+        nearer = d < self.beyond[:, -1]
+        nearer[is_anchor, home[is_anchor]] = False
+        rows = np.flatnonzero(nearer.any(axis=1))
+        if rows.size:
+            both = np.concatenate([self.beyond.T, np.where(nearer[rows], d[rows], np.inf)])
+            self.beyond = np.sort(np.partition(both, self.k - 1, axis=0)[: self.k], axis=0).T
 
     def batch(self, oids: np.ndarray) -> pa.RecordBatch:
         s = len(oids)

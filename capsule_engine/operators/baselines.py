@@ -13,7 +13,7 @@ from ..sources.storage import stored
 from .attach import Anchors, blocks, home_of
 from .walk import density_walk
 
-EXACT = 20_000  # objects of an exact walk, at most
+EXACT = 25_000  # objects of an exact walk, at most
 
 
 def _named(view: DataFrame, space: Space, p: str) -> DataFrame:

@@ -286,7 +286,7 @@ def sample_run(view: DataFrame, s: int, sp: Space, k: int = 2, seed: int = 7):
     return bars
 
 
-def speed_up(spark: SparkSession, sf_dir: str, sizes, s: int = 100, k: int = 5, exact_below: int = 20_000, repeat: int = 3) -> pd.DataFrame:
+def speed_up(spark: SparkSession, sf_dir: str, sizes, s: int = 100, k: int = 5, exact_below: int = baselines.EXACT, repeat: int = 3) -> pd.DataFrame:
     """n, exact, capsules, sampling, factor: seconds on heads of the bit strings; the exact walk up to exact_below objects.
 
     The table is written once for each size; of several runs of capsules and samples the fastest counts.
