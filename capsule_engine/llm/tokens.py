@@ -1,12 +1,13 @@
 """Encoding of whole texts with the tokenizers library, word by word with a bounded cache.
 
-The vocabulary file drops white space and none of its pieces spans it, so the ids of a text are the
-ids of its white-space separated words in order; each distinct word is encoded once per batch and the
-frequent ones once per Python worker.
+A vocabulary that drops white space and marks the ends of words has no piece that spans it, so the ids of a text are the
+ids of its white-space separated words in order; each distinct word is encoded once per batch and the frequent ones once
+per Python worker. Any other vocabulary is told by its file when it is loaded, and whole texts are encoded.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import re
 
@@ -39,6 +40,21 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def by_words(tokenizer) -> bool:
+    """Whether texts may be encoded word by word: lower-cased pieces with a mark at word ends, white space dropped first."""
+    told = json.loads(tokenizer.to_str())
+    model, pre, normal = told["model"], told.get("pre_tokenizer") or {}, told.get("normalizer") or {}
+    first = (pre.get("pretokenizers") or [pre])[0]
+    steps = [x["type"] for x in normal.get("normalizers") or [normal] if x]
+    if model.get("type") != "BPE" or model.get("end_of_word_suffix") != "</w>" or steps != ["NFC", "Replace", "Lowercase"] or any(a["normalized"] for a in told["added_tokens"]):
+        return False
+    if (first.get("type"), first.get("behavior"), first.get("invert")) != ("Split", "Removed", True):
+        return False
+    probes = ["a b", "Don't  stop,now", " x\n12 3.5\t", "naïve É ß-x", "日本 語"]
+    encode = lambda x: tokenizer.encode(x, add_special_tokens=False).ids
+    return all(encode(p) == [i for w in p.split() for i in encode(w)] for p in probes)
+
+
 class WordEncoder:
     """ids(text) gives the ids as little-endian unsigned 32-bit bytes."""
 
@@ -49,10 +65,11 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.whole = not by_words(self.tokenizer)
         self.kept = _Kept()
         self.once: set[int] = set()  # hashes of words that were new once
         self.ends: "np.ndarray | None" = None
-        self.stops = dict(zip(".,", self._encode([".", ","])))
+        self.stops = {} if self.whole else dict(zip(".,", self._encode([".", ","])))
 
     @classmethod
     def of(cls, path: str) -> "WordEncoder":
@@ -125,6 +142,8 @@ class WordEncoder:
         self.once.update(marks.keys() - again)
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
+        if self.whole:
+            return self._encode(texts)
         known = self.kept
         known.new = {}
         get = known.__getitem__
