@@ -77,8 +77,13 @@ class PackingPlan:
     windows: int
 
 
-def plan_windows(lengths: np.ndarray, counts: np.ndarray, window: int) -> PackingPlan:
-    """lengths: distinct lengths of pieces; counts: how many pieces have each."""
+def plan_windows(lengths: np.ndarray, counts: np.ndarray, window: int, depth: int | None = None) -> PackingPlan:
+    """lengths: distinct lengths of pieces; counts: how many pieces have each.
+
+    depth: parts of a combination at most. None: three where a window has 256 cells or fewer (pieces of 512 ids and more on
+    average), two on a finer grid, whose triples would be a hundred thousand; README gives the padding of either. The solver
+    lets at most two columns enter for each length; what it leaves is packed greedily, so every piece finds a place.
+    """
     total = int(counts.sum())
     mean = float((lengths * counts).sum()) / total if total else window
     # short pieces need a fine grid, else rounding up to it would pad; a fine grid allows pairs only
@@ -91,7 +96,7 @@ def plan_windows(lengths: np.ndarray, counts: np.ndarray, window: int) -> Packin
     patterns: list[tuple[list[tuple[int, int]], int]] = [([(cells, 1)], int(held[cells]))] if held[cells] else []
     held[cells] = 0
     if held.any():
-        combos = [c for c in combinations(cells, 3 if cells <= 256 else 2) if all(held[v] for v in c)]
+        combos = [c for c in combinations(cells, depth or (3 if cells <= 256 else 2)) if all(held[v] for v in c)]
         if combos:
             used = np.flatnonzero(held)
             row = np.full(cells + 1, -1)
@@ -157,7 +162,7 @@ def cut_pieces(docs: DataFrame, window: int = 4096, end_id: int = 2, tokenizer:
     return text_rows(docs, id_col, text_col).mapInArrow(cut, PIECE)
 
 
-def pack(docs: DataFrame, window: int = 4096, end_id: int = 2, tokenizer: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def pack(docs: DataFrame, window: int = 4096, end_id: int = 2, tokenizer: str | None = None, id_col: str = "doc_id", text_col: str = "text", depth: int | None = None) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
     Null and empty texts are one piece of the end id; a null doc_id stays null; repeated rows are packed as often as they
@@ -166,7 +171,7 @@ def pack(docs: DataFrame, window: int = 4096, end_id: int = 2, tokenizer: str |
     """
     pieces = stored(cut_pieces(docs, window, end_id, tokenizer, id_col, text_col), "pieces")
     histogram = pieces.groupBy("length").count().toPandas()  # at most `window` rows
-    plan = plan_windows(histogram["length"].to_numpy(np.int64), histogram["count"].to_numpy(np.int64), window)
+    plan = plan_windows(histogram["length"].to_numpy(np.int64), histogram["count"].to_numpy(np.int64), window, depth)
     celled = pieces.withColumn("cell", F.ceil(F.col("length") / plan.grid).cast("long"))
     # ranks within a cell: those of the lanes before, and the rank within the lane
     per_lane = celled.groupBy("cell", "lane").count()
