@@ -233,3 +233,106 @@ def test_order_and_nesting_of_classes():
     assert th.examine([7, 1, 2, 8, 3], [(0, [1, 2, 3]), (1, [7, 8])]) == (set(), {(0, 1)})
     assert th.examine([1, 3, 2], [(0, [1, 2, 3])])[0] in ({2}, {3})
     assert th.examine([7, 8, 7, 8], [(0, [7, 8])]) == (set(), set())
+
+
+# vocabularies and the pipeline
+
+
+def test_other_vocabularies_are_encoded_whole(spark):
+    import zlib
+
+    from capsule_engine import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    from capsule_engine.llm import packing, token_files
+    from capsule_engine.llm.tokens import WordEncoder, by_words, default_tokenizer
+
+    other = _tokenizer_assets.path("byte_bpe_50k.json")
+    plain = Tokenizer.from_file(other)
+    assert by_words(Tokenizer.from_file(default_tokenizer())) and not by_words(plain) and WordEncoder.of(other).whole
+    texts = ["Two  words\n", "", "naïve 12 3", "a" * 300]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_tokens"], r["ids_crc32"]) for r in token_files.write_tokens(docs, tokenizer=other, end_id=1).documents().collect()}
+    for i, t in enumerate(texts):
+        ids = plain.encode(t, add_special_tokens=False).ids + [1]
+        assert got[i] == (len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()))
+    assert packing.pack(docs, tokenizer=other).agg({"length": "sum"}).first()[0] == sum(n for n, _ in got.values())
+
+
+def test_repeated_ids_are_written_in_one_order(spark):
+    from capsule_engine.llm import token_files
+
+    rows = [(i % 3 or None, f"text {j} of {i}") for i in range(6) for j in range(5)]
+    tables = [spark.createDataFrame(rows[::step], "doc_id long, text string").repartition(n) for step, n in ((1, 1), (-1, 5))]
+    got = [sorted((r["start"], r["doc_id"], r["ids_crc32"]) for r in token_files.write_tokens(t).documents().collect()) for t in tables]
+    assert got[0] == got[1] and len({s for s, *_ in got[0]}) == 30
+
+
+def test_repeated_query_ids_ask_once(spark):
+    from capsule_engine.llm import multi_index
+
+    rows = [(0, [3.0, 0.0]), (0, [1.0, 0.0]), (1, [1.0, 0.1]), (2, [3.0, 0.2])]
+    for order in (rows, rows[::-1]):
+        got = multi_index.search(spark.createDataFrame(order, "vec_id long, embedding array<double>")).collect()
+        assert [(r["vec_id"], round(r["score"], 6)) for r in sorted(got, key=lambda r: r["rank"])] == [(1, 0.1), (2, round((4 + 0.04) ** 0.5, 6))]
+
+
+def test_pipeline_against_plain_stages(spark, sf):
+    """Every stage once more in plain Python (mixing in SQL), each on what the one before left."""
+    import zlib
+
+    import corpus_pipeline
+    import duckdb
+    import pandas as pd
+    from test_text_operators import brute_near_copies
+    from tokenizers import Tokenizer
+
+    from capsule_engine.llm import queries
+    from capsule_engine.llm.tokens import default_tokenizer
+
+    table = [r.asDict() for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    marks = {}
+    for r in spark.read.parquet(f"{sf}/labels.parquet").collect():
+        if r["toxic"] in (0, 1) and zlib.crc32(str(r["doc_id"]).encode()) % 5:
+            marks[r["doc_id"]] = max(marks.get(r["doc_id"], 0), r["toxic"])
+    taught = sorted((r["doc_id"], r["text"] or "") for r in table if r["doc_id"] in marks)
+    model = toxicity.fit([t for _, t in taught], [marks[i] for i, _ in taught])
+    table = [r for r in table if model.score(r["text"]) < 0.5]
+
+    size, by_lang = rank_language.PROFILE, {}
+    for r in table:
+        if r["lang"] is not None and r["text"] is not None and zlib.crc32(str(r["doc_id"]).encode()) % 3 != 1:
+            by_lang.setdefault(r["lang"], Counter()).update(plain_grams(r["text"]))
+    ranks = {lang: {g: i for i, g in enumerate(plain_profile(c, size))} for lang, c in by_lang.items()}
+
+    def known(text):
+        own = plain_profile(plain_grams(text or ""), size)
+        away = min((sum(abs(p[g] - i) if g in p else size for i, g in enumerate(own)) for p in ranks.values()), default=0)
+        return bool(own) and 1 - away / (len(own) * size) >= rank_language.KNOWN
+
+    table = [r for r in table if known(r["text"])]
+    least = set(brute_near_copies([(r["doc_id"], r["text"]) for r in table]))
+    table = [r for r in table if r["doc_id"] in least]
+    con = duckdb.connect()
+    con.register("documents", pd.DataFrame(table).astype({"doc_id": "int64"}))
+    taken = {r[0]: r[4] // r[1] if r[1] else 0 for r in con.execute(queries.ORACLE_SQL["op2_pareto_mixing"]).fetchall()}
+    tokenizer = Tokenizer.from_file(default_tokenizer())
+    want = []
+    for r in table:
+        ids = np.array(tokenizer.encode(r["text"] or "", add_special_tokens=False).ids + [2], "<u4")
+        pieces = [(r["doc_id"], at, len(ids[at : at + 4096]), zlib.crc32(ids[at : at + 4096].tobytes()), len(ids)) for at in range(0, len(ids), 4096)]
+        want += pieces * taken[r["doc_id"]]
+    got = corpus_pipeline.run(spark, sf).toPandas()
+    assert sorted(got[["doc_id", "start", "length", "ids_crc32", "doc_tokens"]].itertuples(index=False, name=None)) == sorted(want) and len(want) > 50
+    for _, g in got.sort_values("offset").groupby("sequence_id"):
+        assert (g["offset"].to_numpy() == np.concatenate([[0], g["length"].cumsum()[:-1]])).all() and g["length"].sum() <= 4096
+    assert (got.groupby("sequence_id")["length"].sum().sum() / 4096 / got["sequence_id"].nunique()) > 0.9
+
+
+def test_language_stage_uses_its_prediction(spark, sf):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    foreign = spark.createDataFrame([(10**6, "これは日本語の文章です。とても長い文章です。", None, "x", 20), (10**6 + 1, "это русский текст о погоде", None, "x", 20)], docs.schema)
+    kept = corpus_pipeline.drop_unknown_language(spark, docs.union(foreign).withColumn("score", docs.doc_id), sf)
+    assert kept.where("doc_id >= 1000000").count() == 0 and kept.columns[-1] == "score"
