@@ -333,7 +333,7 @@ def main_text(html: str | None, template: Template = Template()) -> str:
     return article(Page.read(html), template)
 
 
-READ = "key long, page_id long, url string, host string, body long, token array<long>, parent array<int>, flags binary, texts array<string>"
+READ = "key long, page_id long, url string, host string, body long, token array<long>, parent array<int>, flags binary, texts array<string>, lengths array<int>"
 
 
 def read_pages(rows: DataFrame) -> DataFrame:
@@ -358,9 +358,10 @@ def read_pages(rows: DataFrame) -> DataFrame:
                     pa.array([p.parent for p in pages], pa.list_(pa.int32())),
                     pa.array([p.flags.tobytes() for p in pages], pa.binary()),
                     pa.array([p.texts for p in pages], pa.list_(pa.string())),
+                    pa.array([[len(x) for x in p.texts] for p in pages], pa.list_(pa.int32())),
                 ]
                 key += n
-                yield pa.RecordBatch.from_arrays(columns, ["key", "page_id", "url", "host", "body", "token", "parent", "flags", "texts"])
+                yield pa.RecordBatch.from_arrays(columns, ["key", "page_id", "url", "host", "body", "token", "parent", "flags", "texts", "lengths"])
 
     return rows.select("page_id", "url", "html").mapInArrow(run, READ)
 
@@ -379,7 +380,7 @@ def host_tokens(pages: DataFrame) -> DataFrame:
     """One row per host and token: its occurrence vector (an exclusive or of hashes of page and count), the pages that hold
     it, how often it stands on all, kept characters in it, the sum of its first places, and the token it lies in.
 
-    Token 0 of each host counts its pages and their characters. pages: host, key, token, parent, flags and texts' lengths.
+    Token 0 of each host counts its pages and their characters. pages: host, key, token, parent, flags, lengths.
     """
 
     def run(batches):
@@ -415,7 +416,7 @@ def host_tokens(pages: DataFrame) -> DataFrame:
                     held.clear()
         yield rows()
 
-    raw = pages.select("host", "key", "token", "parent", "flags", "texts").mapInArrow(run, TOKEN)
+    raw = pages.select("host", "key", "token", "parent", "flags", "lengths").mapInArrow(run, TOKEN)
     return raw.groupBy("host", "token").agg(F.bit_xor("vector").alias("vector"), *[F.sum(c).alias(c) for c in ("pages", "n", "chars", "place")], F.max("parent").alias("parent"), F.max("flags").alias("flags"))
 
 
@@ -573,10 +574,10 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html"))
     read = stored(read_pages(rows), "html-tokens")
     # copies of a page say nothing about the template: one page of each host and text is counted
-    first = read.groupBy("host", "body").agg(F.min("key").alias("k")).select("k")
-    distinct = stored(read.join(first, F.col("key") == F.col("k"), "left_semi").select("host", "key", "token", "parent", "flags", F.transform("texts", lambda x: F.length(x)).alias("texts")), "html-distinct")
+    first = stored(read.groupBy("host", "body").agg(F.min("key").alias("k")).select("k"), "html-first")
+    distinct = read.join(first, F.col("key") == F.col("k"), "left_semi").select("host", "key", "token", "parent", "flags", "lengths")
     found = stored(templates(distinct), "html-templates").withColumnRenamed("host", "t_host")
-    discard(distinct)
+    discard(first)
 
     def run(batches):
         for batch in batches:
