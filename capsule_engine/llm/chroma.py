@@ -166,11 +166,11 @@ def render(values, note: float = 0.12) -> bytes | None:
 
 
 def excerpt(media: bytes | None, loudness: float = 0.5, noise: float = 0.002, seed: int = 11) -> bytes | None:
-    """The middle half of a recording, quieter and with noise: what a listener might have caught of it. Null for null."""
+    """The middle three quarters of a recording, quieter and with noise: what a listener might have caught of it. Null for null."""
     if media is None:
         return None
     x = decode(media)
-    x = x[x.size // 4 : x.size - x.size // 4] * loudness
+    x = x[x.size // 8 : x.size - x.size // 8] * loudness
     x = np.clip(x + np.random.default_rng(seed).normal(0, noise, x.size), -1, 1)
     held = io.BytesIO()
     with wave.open(held, "wb") as w:
@@ -200,7 +200,7 @@ def fingerprints(media: DataFrame, id_col: str = "id", media_col: str = "media",
 
 
 #: Bits of a code that vote by themselves: a few wrong bits of a noisy code leave some of these runs whole.
-KEY_BITS, KEY_SHIFTS = 20, (12, 6, 0)
+KEY_BITS, KEY_SHIFTS = 24, (8, 4, 0)
 
 
 def votes_of(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -228,7 +228,7 @@ def _classes(prints: DataFrame, tag: str) -> tuple[DataFrame, DataFrame]:
     return named.select("rec_id", "rep"), stored(named.where("rec_id = rep").dropDuplicates(["class"]).select("class", "rep", "codes"), f"{tag}-classes")
 
 
-def align(prints: DataFrame, queries: DataFrame | None = None, every: int = 50, most_error: float = 0.15, least_overlap: int = 8, slack: int = 1, least_hits: int = 2) -> DataFrame:
+def align(prints: DataFrame, queries: DataFrame | None = None, every: int = 50, most_error: float = 0.15, least_overlap: int = 8, slack: int = 1, least_hits: int = 2, least_share: float = 0.08) -> DataFrame:
     """Recordings that hold the same sound as a query.
 
     prints, queries: rec_id, codes. Without queries, the recordings whose id is divisible by `every` ask about all others.
@@ -237,7 +237,8 @@ def align(prints: DataFrame, queries: DataFrame | None = None, every: int = 50,
     representative is query_id; kind 'asked': the same among queries. Recordings without a fingerprint (null, short or
     broken media) take no part; null ids don't; repeated ids are members once. Every position of a key is posted, so a
     passage that repeats votes for each of its places. An offset's votes count with those of its neighbours (a query seldom
-    starts where a frame does); all offsets with at least `least_hits` and half of the most are judged by their bit error,
+    starts where a frame does); all offsets with at least `least_hits`, `least_share` of the query's keys, and half of the
+    most are judged by their bit error,
     ties go to the more votes and then the smaller offset. hits are those votes. Other columns are ignored.
     """
     members, bodies = _classes(prints, "chroma")
@@ -261,9 +262,11 @@ def align(prints: DataFrame, queries: DataFrame | None = None, every: int = 50,
     asking = stored(asking, "chroma-asking")
     own = asking.select(F.col("q").alias("o_q"), "own")
     left = asking.select("q", "codes").mapInArrow(keys, "rep long, pos long, key long").select(F.col("rep").alias("q"), F.col("pos").alias("q_pos"), F.col("key").alias("q_key"))
+    own_keys = left.groupBy(F.col("q").alias("k_q")).agg(F.count(F.lit(1)).alias("keys"))
     votes = left.join(posted, F.col("q_key") == F.col("key")).groupBy("q", "rep", (F.col("pos") - F.col("q_pos")).alias("offset")).agg(F.count(F.lit(1)).alias("hits"))
     near = Window.partitionBy("q", "rep").orderBy("offset").rangeBetween(-1, 1)
     votes = votes.withColumn("hits", F.sum("hits").over(near)).where(F.col("hits") >= least_hits)
+    votes = votes.join(own_keys, F.col("q") == F.col("k_q")).where(F.col("hits") >= F.col("keys") * least_share).drop("k_q", "keys")
     votes = votes.withColumn("most", F.max("hits").over(Window.partitionBy("q", "rep"))).where(F.col("hits") * 2 >= F.col("most"))
     best = votes.groupBy("q", "rep").agg(F.sort_array(F.collect_list(F.struct((-F.col("hits")).alias("few"), "offset"))).alias("found"))
     best = best.join(own, F.col("q") == F.col("o_q")).where(F.col("own").isNull() | (F.col("own") != F.col("rep")))

@@ -76,7 +76,7 @@ def test_long_recordings_and_clashing_columns(spark):
     media = spark.createDataFrame([(0, long), (50, chroma.excerpt(long))], "id long, media binary").withColumns({c: F.lit("x") for c in ("rep", "codes", "class", "q", "key", "hits")})
     prints = chroma.fingerprints(media)
     (pair,) = [r for r in chroma.align(prints.withColumn("own", F.lit(1))).collect() if (r["query_id"], r["kind"]) == (50, "pair")]
-    assert pair["match_id"] == 0 and abs(pair["offset"] - 3000 * 1323 / 4 / chroma.HOP) < 2 and pair["overlap"] > 1400
+    assert pair["match_id"] == 0 and abs(pair["offset"] - 3000 * 1323 / 8 / chroma.HOP) < 2 and pair["overlap"] > 1400
 
 
 # language
