@@ -390,3 +390,42 @@ def test_pipeline_stage_drops_what_jaccard_calls_copies(spark, docs, empty):
     assert got == sorted(zip([str(d) for d, _ in table], map(str, brute_near_copies(table))))
     assert near_copies.deduplicated(empty).count() == 0
     assert near_copies.deduplicated(spark.createDataFrame([(None, "a b c d e", "en", "s", 1)] * 3, DOCS)).count() == 1
+
+
+def test_near_copies_around_and_beside_a_centre(spark):
+    """Copies of one text at all strengths, chains that lead away from it, and texts that only share its passages."""
+
+    from capsule_engine.llm import near_copies
+
+    draw = random.Random(5)
+    base = [f"w{k}" for k in range(200)]
+
+    def changed(words, times):
+        words = list(words)
+        for _ in range(times):
+            words[draw.randrange(len(words))] = f"x{draw.random()}"
+        return words
+
+    texts = [changed(base, draw.choice([1, 2, 3, 4, 5, 8])) for _ in range(60)]
+    for start in texts[:6]:
+        for _ in range(5):
+            start = changed(start, 4)
+            texts.append(start)
+    texts += [base[:60] + [f"y{k}.{n}" for n in range(draw.randrange(5, 150))] for k in range(20)] + [base[:n] for n in (120, 150, 170, 190, 200)]
+    table = [(k, " ".join(t)) for k, t in enumerate(texts)]
+    draw.shuffle(table)
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in table], DOCS)
+    got = sorted((r["doc_id"], r["component_id"]) for r in near_copies.near_duplicates(docs).collect())
+    want = sorted(zip([i for i, _ in table], brute_near_copies(table)))
+    assert got == want and len({c for _, c in want}) > 20 and max(map([c for _, c in want].count, {c for _, c in want})) > 20
+
+
+def test_sketches_never_rule_out_a_similar_pair():
+    from capsule_engine.llm import near_copies
+
+    rng = np.random.default_rng(3)
+    for n in (1, 5, 80, 3000):
+        a = np.unique(rng.integers(0, 2**63, n).astype(np.uint64))
+        b = np.unique(np.concatenate([a[: n - n // 10], rng.integers(0, 2**63, n // 10).astype(np.uint64)]))
+        bits = np.bitwise_count(near_copies.sketch(a).view("<u8") ^ near_copies.sketch(b).view("<u8")).sum()
+        assert bits <= len(np.setxor1d(a, b)) and len(near_copies.sketch(a)) == near_copies.SKETCH
