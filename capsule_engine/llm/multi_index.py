@@ -20,8 +20,10 @@ from ._common import stored
 
 #: Rows that codebooks and calibration see, at most about (drawn by a hash of the id).
 SAMPLE = 8192
-#: Rows of one cell that a task holds at a time; larger cells are dealt to several tasks.
-LEAST_BLOCK, MOST_BLOCK = 512, 16_384
+#: Rows of one cell that a task holds at a time, and their components; larger cells are dealt to several tasks.
+LEAST_BLOCK, MOST_HELD = 512, 1 << 22
+#: Rows that routing writes at a time, and products of queries and rows that reranking holds.
+ROUTED, PRODUCTS = 2048, 1 << 20
 
 
 def kmeans(x: np.ndarray, k: int, rounds: int = 12, seed: int = 3) -> np.ndarray:
@@ -106,13 +108,37 @@ def fit(sample: np.ndarray, centroids: int = 16, k: int = 10, recall: float = 0.
 
 
 def usable(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
-    """vec_id and v (array of doubles) of the rows that take part: no null, zero or non-finite vector."""
+    """vec_id and v of the rows that take part: no null, zero or non-finite vector. Floats stay floats, others become doubles."""
     v = F.col("v")
-    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast("array<double>").alias("v"))
+    kind = "array<float>" if dict(vectors.dtypes)[vector_col] == "array<float>" else "array<double>"
+    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast(kind).alias("v"))
     bad = F.exists(v, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf")))
     return rows.where(v.isNotNull() & F.col("vec_id").isNotNull() & (F.size(v) > 0) & ~bad & F.exists(v, lambda x: x != 0))
 
 
+def matrix(column: pa.Array, dim: int, kind=float) -> np.ndarray:
+    """The vectors of a column of lists, all of one length."""
+    x = column.flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
+    return x if kind is None else x.astype(kind)
+
+
+def closest(asked: np.ndarray, q: np.ndarray, ids: np.ndarray, x: np.ndarray, norm: np.ndarray, k: int) -> pa.RecordBatch:
+    """query_id, vec_id, score of the k rows nearest to each query, not of its own id."""
+    rough = norm[None] - 2 * (q @ x.T)
+    rough[asked[:, None] == ids[None]] = np.inf
+    n = min(len(ids), k)
+    # the bound allows for rounding; the exact distance decides
+    bound = np.partition(rough, n - 1, axis=1)[:, n - 1]
+    near = rough <= (bound + 1e-9 * (1 + np.abs(bound) + norm.max()))[:, None]
+    out = []
+    for i in range(len(asked)):
+        pick = np.flatnonzero(near[i] & (ids != asked[i]))
+        d = np.sqrt(((x[pick] - q[i]) ** 2).sum(1))
+        best = np.lexsort((ids[pick], d))[:k]
+        out.append((np.full(len(best), asked[i]), ids[pick[best]], d[best]))
+    return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c).astype(t)) for c, t in zip(zip(*out), (np.int64, np.int64, float))], ["query_id", "vec_id", "score"])
+
+
 def search(vectors: DataFrame, every: int = 100, k: int = 10, centroids: int = 16, sample: int = SAMPLE, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """query_id, rank, vec_id, score (Euclidean distance): the k nearest found for each row whose id is divisible by `every`.
 
@@ -127,7 +153,7 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, centroids: int = 1
     schema = "query_id long, rank int, vec_id long, score double"
     if lengths is None:
         return spark.createDataFrame([], schema)
-    dim, total = lengths["d"], lengths["count"]
+    dim, total, kind = lengths["d"], lengths["count"], dict(rows.dtypes)["v"]
     rows = rows.where(F.size("v") == dim)
     drawn = rows.where(F.pmod(F.xxhash64("vec_id"), F.lit(1_000_000)) / 1_000_000 <= min(1.0, sample / total)).select("vec_id", "v").toPandas().sort_values("vec_id")  # about `sample` rows
     if drawn.empty:
@@ -139,57 +165,61 @@ def search(vectors: DataFrame, every: int = 100, k: int = 10, centroids: int = 1
         held = halves.value
         for batch in batches:
             if batch.num_rows:
-                x = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
+                x = matrix(batch.column(1), dim)
                 yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(held.cells(x).astype(np.int64))], ["vec_id", "v", "cell"])
 
-    placed = stored(rows.mapInArrow(assign, "vec_id long, v array<double>, cell long"), "multi-index")
+    placed = stored(rows.mapInArrow(assign, f"vec_id long, v {kind}, cell long"), "multi-index")
     sizes = {r["cell"]: r["count"] for r in placed.groupBy("cell").count().collect()}  # at most centroids squared
     wanted = index.share * total
     # a crowded cell is dealt out in parts, and its queries go to each of them
-    block = min(MOST_BLOCK, max(LEAST_BLOCK, total // 2048))
+    block = max(LEAST_BLOCK, min(MOST_HELD // dim, total // 512))
     parts = {c: -(-n // block) for c, n in sizes.items()}
 
     def route(batches):
         held = halves.value
         for batch in batches:
-            ids, vs, cells, splits = [], [], [], []
-            for q, v in zip(batch.column(0).to_pylist(), batch.column(1)):
-                for c in held.visit(np.array(v.as_py(), float), sizes, wanted):
-                    for p in range(parts[c]):
-                        ids.append(q)
-                        vs.append(v.as_py())
-                        cells.append(c)
-                        splits.append(p)
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(vs, pa.list_(pa.float64())), pa.array(cells, pa.int64()), pa.array(splits, pa.int64())], ["query_id", "q", "cell", "part"])
+            own = matrix(batch.column(1), dim)
+            at, cells, splits = [], [], []
+            for i in range(len(own)):
+                for c in held.visit(own[i], sizes, wanted):
+                    at += [i] * parts[c]
+                    cells += [c] * parts[c]
+                    splits += range(parts[c])
+                if len(at) >= ROUTED or i + 1 == len(own):
+                    for j in range(0, len(at), ROUTED):
+                        part = batch.take(pa.array(at[j : j + ROUTED], pa.int64()))
+                        yield pa.RecordBatch.from_arrays([*part.columns, pa.array(cells[j : j + ROUTED], pa.int64()), pa.array(splits[j : j + ROUTED], pa.int64()), pa.array([True] * part.num_rows)], ["vec_id", "v", "cell", "part", "asks"])
+                    at, cells, splits = [], [], []
 
     asked = placed.where(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("v").alias("v"))
-    queries = asked.mapInArrow(route, "query_id long, q array<double>, cell long, part long")
+    queries = asked.mapInArrow(route, f"vec_id long, v {kind}, cell long, part long, asks boolean")
     spread = F.element_at(F.create_map(*[x for c, p in parts.items() for x in (F.lit(c), F.lit(p))]), F.col("cell"))
-    shelves = placed.withColumn("part", F.pmod(F.xxhash64("vec_id"), spread).cast("long"))
-
-    def rerank(key, asked, held):
-        import pandas as pd
-
-        out_q, out_v, out_s = [], [], []
-        if len(asked) and len(held):
-            ids = held["vec_id"].to_numpy(np.int64)
-            x = np.array(held["v"].tolist(), float)
-            norm = (x**2).sum(1)
-            for q_id, q in zip(asked["query_id"].tolist(), asked["q"]):
-                q = np.asarray(q, float)
-                rough = norm - 2 * (x @ q)
-                rough[ids == q_id] = np.inf
-                n = min(len(ids), k)
-                # the bound allows for rounding; the exact distance decides
-                bound = np.partition(rough, n - 1)[n - 1]
-                pick = np.flatnonzero((rough <= bound + 1e-9 * (1 + abs(bound) + norm.max())) & (ids != q_id))
-                d = np.sqrt(((x[pick] - q) ** 2).sum(1))
-                best = pick[np.lexsort((ids[pick], d))[:k]]
-                out_q += [q_id] * len(best)
-                out_v += ids[best].tolist()
-                out_s += np.sqrt(((x[best] - q) ** 2).sum(1)).tolist()
-        return pd.DataFrame({"query_id": np.array(out_q, np.int64), "vec_id": np.array(out_v, np.int64), "score": np.array(out_s, float)})
-
-    found = queries.groupBy("cell", "part").cogroup(shelves.groupBy("cell", "part")).applyInPandas(rerank, "query_id long, vec_id long, score double")
+    shelves = placed.select("vec_id", "v", "cell", F.pmod(F.xxhash64("vec_id"), spread).cast("long").alias("part"), F.lit(False).alias("asks"))
+
+    def rerank(batches):
+        """A part of a cell comes first, then its queries, so many at a time: only the part's rows are held."""
+        shelf, rows, held = None, [], None
+        for batch in batches:
+            where = np.stack([batch.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in (2, 3, 4)])
+            starts = np.concatenate([[0], np.flatnonzero((where[:, 1:] != where[:, :-1]).any(axis=0)) + 1, [batch.num_rows]]).tolist()
+            for lo, hi in zip(starts, starts[1:]):
+                if lo == hi:
+                    continue
+                if shelf != (now := (int(where[0, lo]), int(where[1, lo]))):
+                    shelf, rows, held = now, [], None
+                ids, x = batch.column(0).slice(lo, hi - lo).to_numpy(), matrix(batch.column(1).slice(lo, hi - lo), dim, None)
+                if not where[2, lo]:
+                    rows.append((ids, x))
+                    continue
+                if held is None and rows:
+                    held = np.concatenate([i for i, _ in rows]), np.concatenate([v for _, v in rows]).astype(float)
+                    held, rows = (*held, (held[1] ** 2).sum(1)), []
+                if held is not None:
+                    step = max(1, PRODUCTS // len(held[0]))
+                    for at in range(0, hi - lo, step):
+                        yield closest(ids[at : at + step], x[at : at + step].astype(float), *held, k)
+
+    both = queries.unionByName(shelves).repartition("cell", "part").sortWithinPartitions("cell", "part", "asks")
+    found = both.mapInArrow(rerank, "query_id long, vec_id long, score double")
     order = Window.partitionBy("query_id").orderBy("score", "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

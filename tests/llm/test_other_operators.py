@@ -131,6 +131,22 @@ def test_multi_index_recall(spark):
     assert hits / total >= 0.9
 
 
+def test_multi_index_routes_and_reranks_in_slices(spark, monkeypatch):
+    # a query's cells used to come out in one batch for all queries of a task, with a Python list each
+    x = np.random.default_rng(4).normal(size=(700, 6)).astype(np.float32)
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    monkeypatch.setattr(multi_index, "ROUTED", 5)
+    monkeypatch.setattr(multi_index, "PRODUCTS", 600)
+    monkeypatch.setattr(multi_index, "LEAST_BLOCK", 3)
+    got = multi_index.search(table, every=7).toPandas()
+    d = np.sqrt(((x[:, None].astype(float) - x[None].astype(float)) ** 2).sum(2))
+    np.fill_diagonal(d, np.inf)
+    near = {q: set(np.argsort(d[q])[:10].tolist()) for q in range(0, 700, 7)}
+    assert got.groupby("query_id").size().to_dict() == dict.fromkeys(near, 10)
+    assert np.allclose(got["score"], d[got["query_id"], got["vec_id"]])
+    assert np.mean([v in near[q] for q, v in zip(got["query_id"], got["vec_id"])]) >= 0.9
+
+
 def test_multi_index_is_an_ordered_traversal():
     x = clustered(500).astype(float)
     index = multi_index.MultiIndex(16, 8, multi_index.kmeans(x[:, :8], 7), multi_index.kmeans(x[:, 8:], 5))
