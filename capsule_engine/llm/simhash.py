@@ -16,20 +16,34 @@ from collections.abc import Callable
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._common import stored, text_rows
+from ._common import discard, stored, text_rows
 from .components import components
 
 #: Segments of the ring as (lowest bit, bits).
 SEGMENTS = ((0, 22), (22, 21), (43, 21))
 REACH = 2
+#: Reach of candidates() for fingerprints of a caller's own shingles, over eight segments of eight bits.
+WIDE_REACH = 5
 #: Members of one key that are paired with each other; larger keys go the linear way.
 PAIRED = 24
 _BLOCK = 50_000
 
 
+def bits_set(hashes: np.ndarray) -> np.ndarray:
+    """How many of the hashes have each of the 64 bits."""
+    ones = np.zeros(64, np.int64)
+    for at in range(0, len(hashes), _BLOCK):
+        ones += np.unpackbits(hashes[at : at + _BLOCK].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return ones
+
+
+def majority(ones: np.ndarray, n: int) -> int:
+    return int(np.packbits(ones * 2 > n, bitorder="little").view("<u8")[0])
+
+
 def fingerprint(text: str | None, width: int = 3) -> int:
     """SimHash over word shingles: a bit is set if more than half of the shingles' XXH64 have it."""
     import xxhash
@@ -43,9 +57,8 @@ def fingerprint(text: str | None, width: int = 3) -> int:
     for at in range(0, n, _BLOCK):
         part = words[at : at + _BLOCK + width - 1]
         shingles = [b" ".join(part)] if n == 1 and len(words) <= width else list(map(b" ".join, zip(*(part[k:] for k in range(width)))))
-        h = np.fromiter(map(xxhash.xxh64_intdigest, shingles, repeat(42)), np.uint64, len(shingles))
-        ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int(np.packbits(ones * 2 > n, bitorder="little").view("<u8")[0])
+        ones += bits_set(np.fromiter(map(xxhash.xxh64_intdigest, shingles, repeat(42)), np.uint64, len(shingles)))
+    return majority(ones, n)
 
 
 def fingerprints(docs: DataFrame, width: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -108,6 +121,43 @@ def links(distinct: DataFrame, paired: int = PAIRED) -> DataFrame:
     return pairs.union(hung).distinct()
 
 
+def wide_keys(fp: Column) -> Column:
+    """32 keys: for each of eight segments, it and three of the four halves of the next two.
+
+    If at most WIDE_REACH = 5 bits differ, there is a segment from which l segments differ in at most l * 5 / 8 bits: the
+    first in none, the first three in one together, which leaves three of those four halves whole.
+    """
+    keys = []
+    for k in range(8):
+        first, *halves = [F.shiftrightunsigned(fp, (8 * k + low) % 64).bitwiseAND(F.lit((1 << bits) - 1)) for low, bits in ((0, 8), (8, 4), (12, 4), (16, 4), (20, 4))]
+        for out in range(4):
+            key = F.lit(4 * k + out)
+            for part, bits in ((first, 8), *((h, 4) for i, h in enumerate(halves) if i != out)):
+                key = F.shiftleft(key, bits) + part
+            keys.append(key)
+    return F.array(*keys)
+
+
+def candidates(nodes: DataFrame, paired: int = PAIRED) -> DataFrame:
+    """Pairs (a, b), a < b, of nodes whose fingerprints differ in at most WIDE_REACH bits, to be checked by the caller.
+
+    nodes: node, fp; several nodes may have one fingerprint. Keys with more than `paired` members give pairs with the least
+    member only, so rows stay linear; what that leaves out is the caller's to complete.
+    """
+    at_key = Window.partitionBy("key")
+    keyed = nodes.select("node", "fp", F.explode(wide_keys(F.col("fp"))).alias("key"))
+    met = stored(keyed.withColumn("n", F.count(F.lit(1)).over(at_key)).withColumn("centre", F.min(F.struct("node", "fp")).over(at_key)).where("n > 1"), "simhash-wide")
+    near = lambda x, y: F.bit_count(F.col(x).bitwiseXOR(F.col(y))) <= WIDE_REACH
+    few, many = met.where(F.col("n") <= paired), met.where(F.col("n") > paired)
+    left = few.select("key", F.col("fp").alias("f1"), F.col("node").alias("a"))
+    right = few.select(F.col("key").alias("k2"), F.col("fp").alias("f2"), F.col("node").alias("b"))
+    pairs = left.join(right, (F.col("key") == F.col("k2")) & (F.col("a") < F.col("b")) & near("f1", "f2")).select("a", "b")
+    hung = many.where((F.col("node") != F.col("centre.node")) & near("fp", "centre.fp")).select(F.col("centre.node").alias("a"), F.col("node").alias("b"))
+    out = stored(pairs.union(hung).distinct(), "simhash-candidates")
+    discard(met)
+    return out
+
+
 def near_duplicates(docs: DataFrame, width: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, fp (signed long), component_id: the least doc_id that links of at most two differing bits reach, and group:
     the component's least fingerprint.

@@ -420,6 +420,46 @@ def test_near_copies_around_and_beside_a_centre(spark):
     assert got == want and len({c for _, c in want}) > 20 and max(map([c for _, c in want].count, {c for _, c in want})) > 20
 
 
+def test_stage_takes_its_first_pairs_from_simhash(spark, monkeypatch):
+    """Before, the stage had no SimHash step: its pairs came from shingles alone."""
+    from capsule_engine.llm import near_copies
+
+    draw = random.Random(4)
+    fps = [draw.getrandbits(64) for _ in range(30)]
+    fps += [f ^ sum(1 << b for b in draw.sample(range(64), n)) for f in fps for n in (0, 1, 3, 5, 5, 6)]
+    nodes = spark.createDataFrame([(k, f - (1 << 64) if f >> 63 else f) for k, f in enumerate(fps)], "node long, fp long")
+    want = {(a, b) for b in range(len(fps)) for a in range(b) if (fps[a] ^ fps[b]).bit_count() <= simhash.WIDE_REACH}
+    assert {(r["a"], r["b"]) for r in simhash.candidates(nodes).collect()} == want and len(want) > 200
+    crowd = spark.createDataFrame([(k, 0) for k in range(200)], "node long, fp long")
+    assert sorted((r["a"], r["b"]) for r in simhash.candidates(crowd).collect()) == [(0, k) for k in range(1, 200)]
+
+    base = [f"w{k}" for k in range(400)]
+    texts = [" ".join(base[:k] + [f"x{k}"] + base[k + 1 :]) for k in range(0, 400, 20)]
+    asked, held = [], near_copies.candidates
+    monkeypatch.setattr(near_copies, "candidates", lambda nodes: asked.append(held(nodes)) or asked[-1])
+    got = near_copies.near_duplicates(spark.createDataFrame(rows(texts), DOCS)).collect()
+    assert len({r["component_id"] for r in got}) == 1 and asked[0].count() > 0
+
+
+def test_long_texts_that_share_a_key_are_told_apart_by_sketches(spark):
+    """Before, sets of some thousand shingles filled their sketches, none was ruled out, and whole sets went beside each pair."""
+    from capsule_engine.llm import near_copies
+
+    rng = np.random.default_rng(8)
+    draw = lambda n: rng.integers(0, 2**63, n).astype(np.uint64) * np.uint64(2)
+    table = []
+    for n, m, both in ((4000, 4000, 0), (4000, 4000, 2000), (20000, 18000, 100), (1500, 1700, 10), (1500, 1700, 1440), (4000, 4100, 3650), (700, 860, 694), (20000, 20000, 17800)):
+        a, b = draw(n), draw(m - both)
+        pair = [np.unique(x) for x in (a, np.concatenate([a[:both], b]))]
+        v = max(near_copies.level_of(len(s)) for s in pair)
+        sides = [next(w for w in near_copies.views(s, 0.8) if w["level"] == v) for s in pair]
+        table.append((both / (n + m - both) >= 0.8, *((len(s), w["level"], w["sketch"].tolist()) for s, w in zip(pair, sides))))
+    side = "struct<size: long, level: int, sketch: array<long>>"
+    pairs = spark.createDataFrame(table, f"same boolean, x {side}, y {side}")
+    got = pairs.select("same", near_copies.few_bits("x", "y", 0.8).alias("kept")).collect()
+    assert [r["kept"] for r in got] == [r["same"] for r in got] and sum(r["same"] for r in got) == 4
+
+
 def test_sketches_never_rule_out_a_similar_pair():
     from capsule_engine.llm import near_copies
 
