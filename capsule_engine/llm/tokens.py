@@ -105,30 +105,33 @@ class WordEncoder:
         kept = self.kept
         held = kept.get  # doesn't ask for buffers
         ends = self.stops
-        waiting: list[tuple[bytearray, str, bytes]] = []
-        plain: dict[str, bytes] = {}
-        odd: dict[str, bytes] = {}
+        waiting: dict[str, list] = {}  # buffers and tails by stem, in turn
+        odd: dict[str, bytearray] = {}
         for w, buffer in new.items():
-            stem, tail = w, b""
-            if w[-1] in ends:
-                stem, tail = w[:-1], ends[w[-1]]
-            if stem.isalpha() and (stem.isascii() or _PLAIN.fullmatch(stem)):
-                stem = stem.lower()
-                if ids := held(stem):
-                    buffer += ids
+            tail = ends.get(w[-1])
+            stem = w if tail is None else w[:-1]
+            if not (stem.isalpha() and (stem.isascii() or _PLAIN.fullmatch(stem))):
+                odd[w] = buffer
+                continue
+            stem = stem.lower()
+            if ids := held(stem):
+                buffer += ids
+                if tail is not None:
                     buffer += tail
-                    continue
-                plain[stem] = b""
+            elif stem in waiting:
+                waiting[stem] += (buffer, tail)
             else:
-                stem, tail = w, b""
-                odd[stem] = b""
-            waiting.append((buffer, stem, tail))
-        plain.update(zip(plain, self._encode_plain(list(plain))))
-        odd.update(zip(odd, self._encode(list(odd))))
-        plain.update(odd)
-        for buffer, stem, tail in waiting:
-            buffer += plain[stem]
-            buffer += tail
+                waiting[stem] = [buffer, tail]
+        for ids, (buffer, tail, *more) in zip(self._encode_plain(list(waiting)), waiting.values()):
+            buffer += ids
+            if tail is not None:
+                buffer += tail
+            for buffer, tail in zip(more[::2], more[1::2]):
+                buffer += ids
+                if tail is not None:
+                    buffer += tail
+        for ids, buffer in zip(self._encode(list(odd)), odd.values()):
+            buffer += ids
         # most new words never come again: while there is much room all are kept, later those that come a second time
         if len(kept) + len(new) <= CACHE_WORDS // 2:
             kept.update((w, bytes(x)) for w, x in new.items())
