@@ -336,3 +336,25 @@ def test_language_stage_uses_its_prediction(spark, sf):
     foreign = spark.createDataFrame([(10**6, "これは日本語の文章です。とても長い文章です。", None, "x", 20), (10**6 + 1, "это русский текст о погоде", None, "x", 20)], docs.schema)
     kept = corpus_pipeline.drop_unknown_language(spark, docs.union(foreign).withColumn("score", docs.doc_id), sf)
     assert kept.where("doc_id >= 1000000").count() == 0 and kept.columns[-1] == "score"
+
+
+def test_chroma_votes_are_counted_in_blocks_and_no_meeting_is_a_row(spark, monkeypatch):
+    """Before, every meeting of a query with a recording at a key was a row of a join."""
+    import pyarrow as pa
+
+    rng = np.random.default_rng(6)
+    draw = lambda n: np.repeat(rng.integers(0, 3, n) * 2**20 + rng.integers(0, 2, n), rng.integers(1, 4, n))
+    given = [[(k, c) for k, c in enumerate(pa.array([draw(m).tolist() for _ in range(n)], pa.list_(pa.int64())))] for n, m in ((9, 12), (40, 30))]
+    keys = [[chroma.votes_of(c.values.to_numpy()) for _, c in side] for side in given]
+    want = Counter((q, r, int(b - a)) for q, x in enumerate(keys[0]) for r, y in enumerate(keys[1]) for k, a in zip(*x) for g, b in zip(*y) if k == g)
+    monkeypatch.setattr(chroma, "MEETINGS", 700)
+    got = {}
+    for asked in chroma._posted(iter(given[0]), 60):
+        for own in chroma._posted(iter(given[1]), 200):
+            for pair, offset, hits in zip(*(x.tolist() for x in chroma._hits(asked, own))):
+                got[asked.rows[pair // len(own.rows)][0], own.rows[pair % len(own.rows)][0], offset] = hits
+    assert got == {(q, r, o): sum(want[q, r, o + d] for d in (-1, 0, 1)) for q, r, o in want} and len(want) > 2000
+
+    prints = spark.createDataFrame([(k, draw(30).tolist()) for k in range(60)], "rec_id long, codes array<long>")
+    asks = spark.createDataFrame([(k, draw(12).tolist()) for k in range(5)], "rec_id long, codes array<long>")
+    assert "q_key" not in chroma.align(prints, asks)._jdf.queryExecution().toString()
