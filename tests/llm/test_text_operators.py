@@ -469,3 +469,27 @@ def test_sketches_never_rule_out_a_similar_pair():
         b = np.unique(np.concatenate([a[: n - n // 10], rng.integers(0, 2**63, n // 10).astype(np.uint64)]))
         bits = np.bitwise_count(near_copies.sketch(a).view("<u8") ^ near_copies.sketch(b).view("<u8")).sum()
         assert bits <= len(np.setxor1d(a, b)) and len(near_copies.sketch(a)) == near_copies.SKETCH
+
+
+def test_copies_far_from_their_group_are_not_paired_at_its_keys(spark, monkeypatch):
+    """Before, each copy changed by over a fifth was held against its whole group at every key: 2,554 pairs of whole sets here, now 306."""
+    from pyspark.sql import functions as F
+
+    from capsule_engine.llm import near_copies
+
+    draw, texts = random.Random(11), []
+    for n in [2] * 20 + [8] * 40 + [9] * 10:
+        words = [f"w{k}" for k in range(300)]
+        for at in draw.sample(range(0, 300, 5), n):
+            words[at] = f"x{draw.random()}"
+        texts.append(" ".join(words))
+    texts += [texts[30].replace(" w299", " y"), texts[40] + " and more"]  # links that only this step can find
+    compared, held = [], near_copies.agreed
+    monkeypatch.setattr(near_copies, "agreed", lambda docs, pairs, *more: compared.append(pairs.count()) or held(docs, pairs, *more))
+    monkeypatch.setattr(near_copies, "candidates", lambda nodes: nodes.select(nodes.node.alias("a"), nodes.node.alias("b")).limit(0))
+    monkeypatch.setattr(near_copies, "frequent", lambda *_: (np.empty(0, np.uint64), np.empty(0, np.int64)))  # the sample has missed the group
+    monkeypatch.setattr(near_copies, "few_bits", lambda *_: F.lit(True))  # without help from sketches
+    got = sorted((r["doc_id"], r["component_id"]) for r in near_copies.near_duplicates(spark.createDataFrame(rows(texts), DOCS)).collect())
+    want = brute_near_copies(list(enumerate(texts, rows(texts)[0][0])))
+    assert [c for _, c in got] == want and 40 < len(set(want)) < len(texts)
+    assert compared[-1] < 500
