@@ -210,3 +210,29 @@ def test_the_exact_walk_query_refuses_no_size(spark, sf, monkeypatch):
 
     monkeypatch.setattr(baselines, "EXACT", 10)
     assert queries()["exact_walk_bits"](spark, sf).count() == 1000
+
+
+def test_medoids_without_all_pairs(spark):
+    # every pair of members was held against each other, so time grew with the square of a capsule
+    from capsule_engine.operators import representatives as r
+
+    rng = np.random.default_rng(3)
+    bits = np.concatenate([rng.random((700, 2, 40)) < 0.3, (np.arange(1400) % 3 == 0).reshape(1, 1400)[:, :80].reshape(1, 2, 40) ^ (rng.random((700, 2, 40)) < 0.1)])
+    words = (bits * (1 << np.arange(40))).sum(2)
+    words[5:9] = 0  # empty ones, and copies
+    words[900:905] = words[899]
+    rows = spark.createDataFrame([(0 if i % 7 else 1, i, int(a), int(b)) for i, (a, b) in enumerate(words)], "cap long, oid long, hi long, lo long")
+    calls = spark.sparkContext.accumulator(0)
+    got = {x.cap: (x.medoid, round(x.sum_d, 6)) for x in r.medoid_exact(rows, D.metered(D.space("jaccard_bits"), calls)).collect()}
+    payload = {"hi": words[:, 0], "lo": words[:, 1]}
+    d = D.space("jaccard_bits").block(payload, payload)
+    for cap in (0, 1):
+        at = np.array([i for i in range(1400) if (i % 7 == 0) == cap])
+        sums = np.round(d[np.ix_(at, at)].sum(1), 9)
+        assert got[cap] == (at[sums.argmin()], round(sums.min(), 6))
+        v = D.space("jaccard_bits").sums
+        for part in (at, at[words[at].any(1)][:1], at[~words[at].any(1)]):
+            if len(part):
+                lo, hi = v.bounds(payload, v.moments({c: x[part] for c, x in payload.items()}))
+                assert (lo <= d[:, part].sum(1)).all() and (d[:, part].sum(1) <= hi).all()
+    assert calls.value < 1200 * 1200 / 2
